@@ -8,13 +8,15 @@ Each document is the set of 64-bit hashes of its distinct word n-grams.
   the XOR of two sketches is the sketch of the symmetric difference.
 * Pigeonhole per size band (powers of two, of the smaller set): similarity >= t allows at
   most ``D = (1-t)/(1+t) * (a+b)`` differing tokens, so of ``m > D`` pieces at least
-  ``m - D`` agree.  Pieces are ordered by content (most tokens first); the first agreeing
-  piece is among the first ``D + 1`` of both sets, so only those are join keys.
-* Candidates: within a bucket of one key every node meets the smallest and the largest
-  node only.  Once these links are verified, buckets that still hold more than one
-  component bring together nodes of *different* components.  Two nodes of one component
-  need no further check, so a group of g near copies costs about g checks, and no link
-  between components is missed.
+  ``m - D`` agree.  Pieces are ordered by what they hold and how many nodes hold it, the rarest
+  first; the first agreeing piece is among the first ``D + 1`` of both sets, so only those
+  are join keys, and pieces that a single node holds are none at all.  A set with
+  ``D + 1`` such pieces has no partner.  Passages that many documents share make frequent
+  pieces, which come last.
+* Candidates: within a bucket of one key every node meets a few pivots only.  Once these
+  links are verified, buckets that still hold more than one component bring together nodes of
+  *different* components.  Two nodes of one component need no further check, so a group of g
+  near copies costs about g checks, and no link between components is missed.
 * Verification: the Hamming distance of one-bit-per-token parity sketches bounds the
   symmetric difference from below; pairs that pass are checked on the whole sets.
 
@@ -33,16 +35,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import blocks as bl
 from . import textkit as tk
 from .components import connected_components
 from .scratch import Scratch
 
-#: Extra pieces beyond the pigeonhole's need, so that pieces with few tokens are not keys.
-SLACK = 1.15
-#: A worker remembers this many sets whose keys it has given already.
-REMEMBERED = 200_000
-
-_SKETCH = "doc_id bigint, n_shingles bigint, node bigint, keys array<bigint>"
+#: Pieces for each one that the pigeonhole needs: more leave more room to skip frequent ones.
+SLACK = 1.5
 
 
 def shingle_sets(chunk: tk.Chunk, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -88,8 +87,11 @@ def _differing(t: Fraction, total: np.ndarray) -> np.ndarray:
     return total * rate.numerator // rate.denominator
 
 
-def _keys_in_band(grams: np.ndarray, counts: np.ndarray, band: np.ndarray, most: np.ndarray, t: Fraction) -> tuple[np.ndarray, np.ndarray]:
-    """Join keys of each set for its given size band; ``most`` differing tokens each."""
+def _pieces_in_band(grams: np.ndarray, counts: np.ndarray, band: np.ndarray, needed: np.ndarray, t: Fraction) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Key, set and emptiness of the pieces of each set in its given size band.
+
+    Empty pieces are listed only for sets with fewer than ``needed`` others.
+    """
     top = (np.int64(2) << band) - 1  # largest size in the band
     widest = _differing(t, top + top * t.denominator // t.numerator)
     pieces = np.ceil((widest + 1) * SLACK).astype(np.int64) + 1
@@ -98,97 +100,120 @@ def _keys_in_band(grams: np.ndarray, counts: np.ndarray, band: np.ndarray, most:
     at = np.ones(len(grams), bool)
     at[1:] = (piece[1:] != piece[:-1]) | (owner[1:] != owner[:-1])
     at = np.flatnonzero(at)
-    parity = np.bitwise_xor.reduceat(grams, at)
-    held = np.diff(np.append(at, len(grams)))
     whose, which = owner[at], piece[at]
-    key = tk.mix(parity ^ tk.mix((which << np.uint64(6)) + band[whose].astype(np.uint64) + np.uint64(1)))
-    full = np.bincount(whose, minlength=len(counts))
-    needed = most + 1
-    lacking = np.flatnonzero(full < needed)
-    if len(lacking):  # too few pieces with tokens: the empty ones are keys as well
-        more_who, more_which = [], []
-        for d in lacking:
-            rest = np.setdiff1d(np.arange(pieces[d], dtype=np.uint64), which[whose == d])
-            more_who.append(np.full(len(rest), d))
-            more_which.append(rest)
-        who, what = np.concatenate(more_who), np.concatenate(more_which)
-        key = np.concatenate([key, tk.mix(tk.mix((what << np.uint64(6)) + band[who].astype(np.uint64) + np.uint64(1)))])
-        whose = np.concatenate([whose, who])
-        held = np.concatenate([held, np.zeros(len(who), np.int64)])
-        full = np.bincount(whose, minlength=len(counts))
-    order = np.lexsort((key, -held, whose))
-    whose, key = whose[order], key[order]
-    first = np.concatenate([[0], np.cumsum(full)])[:-1]
-    keep = np.arange(len(key)) - first[whose] < needed[whose]
-    return key[keep], whose[keep]
-
-
-def join_keys(grams: np.ndarray, counts: np.ndarray, t: Fraction) -> tuple[np.ndarray, np.ndarray]:
-    """All join keys of each set and how many each has."""
-    size = counts.astype(np.int64)
-    if not len(grams):
-        return np.zeros(0, np.uint64), np.zeros(len(counts), np.int64)
-    band = np.zeros(len(size), np.int64)
-    band[size > 0] = np.floor(np.log2(size[size > 0])).astype(np.int64)
-    largest = size * t.denominator // t.numerator
-    key, whose = _keys_in_band(grams, counts, band, _differing(t, size + largest), t)
-    below = (np.int64(1) << band) - 1  # largest size of the band below
-    smallest = -(-size * t.numerator // t.denominator)
-    lower = np.flatnonzero((size > 0) & (smallest <= below) & (band > 0))
-    if len(lower):
-        starts = np.concatenate([[0], np.cumsum(counts)])
-        part = np.concatenate([grams[starts[d] : starts[d + 1]] for d in lower])
-        k2, w2 = _keys_in_band(part, counts[lower], band[lower] - 1, _differing(t, size[lower] + below[lower]), t)
-        key, whose = np.concatenate([key, k2]), np.concatenate([whose, lower[w2]])
-        order = np.argsort(whose, kind="stable")
-        key, whose = key[order], whose[order]
-    return key, np.bincount(whose, minlength=len(counts))
-
-
-def _sketcher(k: int, t: Fraction):
+    name = lambda who, what: tk.mix((what << np.uint64(6)) + band[who].astype(np.uint64) + np.uint64(1))
+    key = tk.mix(np.bitwise_xor.reduceat(grams, at) ^ name(whose, which))
+    lacking = np.flatnonzero(np.bincount(whose, minlength=len(counts)) < needed)
+    rest = [np.setdiff1d(np.arange(pieces[d], dtype=np.uint64), which[whose == d]) for d in lacking]
+    if not rest:
+        return key, whose, np.zeros(len(key), bool)
+    who, what = np.repeat(lacking, [len(r) for r in rest]), np.concatenate(rest)
+    return np.concatenate([key, tk.mix(name(who, what))]), np.concatenate([whose, who]), np.arange(len(key) + len(who)) >= len(key)
+
+
+class Pieces:
+    """Pieces of the sets of a block, each in the band of its size and, where a partner may be smaller, in the one below."""
+
+    def __init__(self, grams: np.ndarray, counts: np.ndarray, t: Fraction):
+        size = counts.astype(np.int64)
+        self.key, self.list, self.empty = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, bool)
+        self.needed, self.set = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        some = np.flatnonzero(size > 0)
+        if not len(some):
+            return
+        size, starts = size[some], np.concatenate([[0], np.cumsum(counts)])
+        band = np.floor(np.log2(size)).astype(np.int64)
+        below = (np.int64(1) << band) - 1  # largest size of the band below
+        lower = np.flatnonzero((-(-size * t.numerator // t.denominator) <= below) & (band > 0))
+        part = np.concatenate([grams[starts[d] : starts[d + 1]] for d in some[lower]]) if len(lower) else grams[:0]
+        needed = _differing(t, size + size * t.denominator // t.numerator) + 1
+        needed_below = _differing(t, size[lower] + below[lower]) + 1
+        one = _pieces_in_band(grams, size, band, needed, t)
+        two = _pieces_in_band(part, size[lower], band[lower] - 1, needed_below, t) if len(lower) else (self.key, self.list, self.empty)
+        self.key, self.empty = np.concatenate([one[0], two[0]]), np.concatenate([one[2], two[2]])
+        self.list = np.concatenate([one[1], two[1] + len(size)])
+        self.needed, self.set = np.concatenate([needed, needed_below]), np.concatenate([some, some[lower]])
+
+    def join_keys(self, held: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Keys and their sets; ``held`` says how many nodes hold each piece (0: this one alone)."""
+        order = np.lexsort((self.key, held, self.empty, self.list))
+        lists = self.list[order]
+        first = np.searchsorted(lists, np.arange(len(self.needed)))
+        rank = np.arange(len(order)) - first[lists]
+        take = order[(rank < self.needed[lists]) & (held[order] > 0)]
+        return self.key[take], self.set[self.list[take]]
+
+
+def _names(k: int):
+    """Rows (doc_id, n_shingles, node, block, place) of blocks."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: set[int] = set()
-        for batch in batches:
-            ids = batch.column(0)
-            for chunk in tk.chunks(batch.column(1)):
-                grams, counts = shingle_sets(chunk, k)
-                nodes = node_ids(grams, counts)
-                fresh = np.zeros(len(counts), bool)
-                for i, (x, c) in enumerate(zip(nodes.tolist(), counts.tolist(), strict=True)):
-                    if c and x not in seen:
-                        fresh[i] = True
-                        if len(seen) < REMEMBERED:
-                            seen.add(x)
-                keys, each = join_keys(grams[np.repeat(fresh, counts)], counts[fresh], t)
-                per = np.zeros(len(counts), np.int64)
-                per[fresh] = each
-                yield pa.record_batch(
-                    [ids.slice(chunk.lo, chunk.hi - chunk.lo), pa.array(counts, pa.int64()), pa.array(tk.signed(nodes), pa.int64(), mask=counts == 0), tk.lists(tk.signed(keys), per, pa.int64())],
-                    names=["doc_id", "n_shingles", "node", "keys"],
-                )
+        for block, ids, sizes, body in bl.rows_of(batches, ("block", "ids", "sizes", "body")):
+            _, chunk = bl.unpack(sizes, body)
+            grams, counts = shingle_sets(chunk, k)
+            ids = np.frombuffer(ids, np.int64)
+            yield pa.record_batch(
+                [pa.array(ids, mask=ids == bl.NO_ID), pa.array(counts, pa.int64()), pa.array(tk.signed(node_ids(grams, counts)), pa.int64(), mask=counts == 0), pa.array([block] * len(ids)), pa.array(np.arange(len(ids)), pa.int32())],
+                names=["doc_id", "n_shingles", "node", "block", "place"],
+            )
+
+    return run
+
+
+def _chosen(sizes: bytes, body: bytes, places: list[int] | None, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sets of the texts of a block that stand for their nodes."""
+    _, chunk = bl.unpack(sizes, body)
+    grams, counts = shingle_sets(chunk, k)
+    mine = np.zeros(len(counts), bool)
+    mine[places or []] = True
+    return grams[np.repeat(mine, counts)], counts[mine]
+
+
+def _sender(k: int, t: Fraction, slices: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for block, sizes, body, places in bl.rows_of(batches, ("block", "sizes", "body", "places")):
+            values, count = np.unique(Pieces(*_chosen(sizes, body, places, k), t).key, return_counts=True)
+            yield bl.entries(block, values, np.minimum(count, 255).astype(np.uint8), slices)
+
+    return run
+
+
+def _holders(hashes: np.ndarray, extras: list[bytes]) -> np.ndarray:
+    """0 for a piece of one node, else 1 + log2 of how many nodes hold it."""
+    _, group = np.unique(hashes, return_inverse=True)
+    count = np.bincount(group, np.frombuffer(b"".join(extras), np.uint8))
+    return np.where(count > 1, 1 + np.floor(np.log2(np.maximum(count, 1))), 0)[group]
+
+
+def _chooser(k: int, t: Fraction, slices: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for sizes, body, places, answers in bl.rows_of(batches, ("sizes", "body", "places", "answers")):
+            grams, counts = _chosen(sizes, body, places, k)
+            found = Pieces(grams, counts, t)
+            values, place = np.unique(found.key, return_inverse=True)
+            key, mine = found.join_keys(bl.answers_to(values, answers, slices)[place])
+            yield pa.record_batch([pa.array(tk.signed(key)), pa.array(tk.signed(node_ids(grams, counts)[mine]))], names=["key", "node"])
 
     return run
 
 
 def _setter(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for chunk in tk.chunks(batch.column(1)):
-                grams, counts = shingle_sets(chunk, k)
-                size = chunk.hi - chunk.lo
-                # one bit a token: the parity of the tokens that share it; 64 * 2^j bits for about one bit a token
-                words, each = [], np.zeros(size, np.int64)
-                at = np.concatenate([[0], np.cumsum(counts)])
-                for d in range(size):
-                    own = grams[at[d] : at[d + 1]]
-                    slots = 1 << max(0, int(max(1, counts[d]) - 1).bit_length() - 6)
-                    bits = np.bincount((own & np.uint64(64 * slots - 1)).astype(np.int64), minlength=64 * slots) & 1
-                    words.append(np.packbits(bits.astype(np.uint8), bitorder="little").view(np.int64))
-                    each[d] = slots
-                yield pa.record_batch(
-                    [batch.column(0).slice(chunk.lo, size), tk.lists(np.concatenate(words) if words else np.zeros(0, np.int64), each, pa.int64()), tk.lists(tk.signed(grams), counts, pa.int64())],
-                    names=["node", "sketch", "tokens"],
-                )
+        for sizes, body, places in bl.rows_of(batches, ("sizes", "body", "places")):
+            grams, counts = _chosen(sizes, body, places, k)
+            at = np.concatenate([[0], np.cumsum(counts)])
+            # one bit a token, the parity of the tokens that share it; 64 * 2^j bits, about one for each token
+            words, each = [], np.zeros(len(counts), np.int64)
+            for d in range(len(counts)):
+                slots = 1 << max(0, int(counts[d] - 1).bit_length() - 6)
+                bits = np.bincount((grams[at[d] : at[d + 1]] & np.uint64(64 * slots - 1)).astype(np.int64), minlength=64 * slots) & 1
+                words.append(np.packbits(bits.astype(np.uint8), bitorder="little").view(np.int64))
+                each[d] = slots
+            nodes = node_ids(grams, counts)
+            yield pa.record_batch(
+                [pa.array(tk.signed(nodes)), tk.lists(np.concatenate(words) if words else np.zeros(0, np.int64), each, pa.int64()), tk.lists(tk.signed(grams), counts, pa.int64())],
+                names=["node", "sketch", "tokens"],
+            )
 
     return run
 
@@ -214,25 +239,39 @@ def _verified(pairs: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
     return both.where(ok).select("a", "b")
 
 
+def _pairs(rows: DataFrame, *others: str) -> DataFrame:
+    """Unordered pairs of the node and each of the other columns, without repeats."""
+    made = rows.select(F.explode(F.array(*(F.struct(F.greatest("node", o).alias("a"), F.least("node", o).alias("b")) for o in others))).alias("p")).select("p.*")
+    return made.where("a <> b").distinct()
+
+
 def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", n: int = 5, threshold: str = "0.8", scratch: Scratch | None = None) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_shingles, component_id (smallest id reachable by links)."""
     spark, t = docs.sparkSession, Fraction(threshold)
     scratch = scratch or Scratch(spark, "parity")
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    sketched = scratch.keep(texts.mapInArrow(_sketcher(n, t), _SKETCH), "sketches")
-    rows = sketched.select("doc_id", "n_shingles", "node")
+    blocks = scratch.keep(texts.mapInArrow(bl.pack, bl.BLOCK_DDL), "blocks")
+    named = scratch.keep(blocks.select("block", "ids", "sizes", "body").mapInArrow(_names(n), "doc_id bigint, n_shingles bigint, node bigint, block string, place int"), "names")
+    rows = named.select("doc_id", "n_shingles", "node")
+    total = named.agg(F.sum("n_shingles")).first()[0] or 0
+    slices = int(max(1, total * 9 // 2 // bl.SLICE_BYTES))
+
+    # one text stands for each node
+    stands = named.where("node is not null").groupBy("node").agg(F.min(F.struct("block", "place")).alias("at")).select("node", "at.*")
+    places = stands.groupBy("block").agg(F.collect_list("place").alias("places"))
+    chosen, chosen_path = scratch.write(blocks.join(places, "block").select("block", "sizes", "body", "places"), "chosen")
+    holders = bl.answered(chosen.mapInArrow(_sender(n, t, slices), bl.ENTRY_DDL), _holders)
+    keys = chosen.join(holders, "block", "left").select("sizes", "body", "places", "answers").mapInArrow(_chooser(n, t, slices), "key bigint, node bigint")
+    keys = scratch.keep(keys, "keys")
 
-    keys = sketched.where(F.size("keys") > 0).select("node", F.explode("keys").alias("key"))
     ends = keys.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
     buckets = scratch.keep(keys.join(ends, "key").distinct(), "buckets")
-    stars = buckets.select(F.explode(F.array(F.struct(F.col("node").alias("a"), F.col("low").alias("b")), F.struct(F.col("node").alias("a"), F.col("high").alias("b")))).alias("p"))
-    stars = stars.select("p.*").where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    stars = scratch.keep(stars, "stars")
+    stars = scratch.keep(_pairs(buckets, "low", "high"), "stars")
 
-    wanted = buckets.select("node").distinct()
-    one_text = rows.where("doc_id is not null").groupBy("node").agg(F.min("doc_id").alias("doc_id")).join(wanted, "node")
-    sets = texts.join(one_text, "doc_id").select("node", "text").mapInArrow(_setter(n), "node bigint, sketch array<bigint>, tokens array<bigint>")
-    sets = scratch.keep(sets.dropDuplicates(["node"]), "sets")
+    wanted = stands.join(buckets.select("node").distinct(), "node").groupBy("block").agg(F.collect_list("place").alias("places"))
+    sets = chosen.drop("places").join(wanted, "block").select("sizes", "body", "places").mapInArrow(_setter(n), "node bigint, sketch array<bigint>, tokens array<bigint>")
+    sets = scratch.keep(sets, "sets")
+    scratch.drop(chosen_path)
 
     links = scratch.keep(_verified(stars, sets, t), "links")
     near = connected_components(links.select(F.col("a").alias("u"), F.col("b").alias("v")), scratch)
@@ -241,9 +280,9 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     labelled = buckets.join(near.withColumnRenamed("component", "c"), "node", "left").select("key", "node", F.coalesce("c", "node").alias("c"))
     split = labelled.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1"), F.count("*").alias("held")).where("c0 < c1 and held > 2")
     open_ = scratch.keep(labelled.join(split.select("key"), "key"), "open")
-    left, right = open_.select("key", F.col("node").alias("a"), F.col("c").alias("ca")), open_.select("key", F.col("node").alias("b"), F.col("c").alias("cb"))
     if not open_.take(1):
         return component_ids(rows, near)
+    left, right = open_.select("key", F.col("node").alias("a"), F.col("c").alias("ca")), open_.select("key", F.col("node").alias("b"), F.col("c").alias("cb"))
     across = left.join(right, "key").where("a > b and ca <> cb").select("a", "b").distinct().join(stars, ["a", "b"], "left_anti")
     more = scratch.keep(_verified(across, sets, t), "links")
     near = connected_components(links.unionAll(more).select(F.col("a").alias("u"), F.col("b").alias("v")), scratch)

@@ -25,43 +25,21 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import blocks as bl
 from . import textkit as tk
 from .scratch import Scratch
 
 #: Words of an anchor.
 ANCHOR_WORDS = 5
-#: Bytes of entries that one slice of the hash space should hold.
-SLICE_BYTES = 8_000_000
-
-_BLOCK = "block string, n_words bigint, ids binary, sizes binary, body binary"
-_NO_ID = np.iinfo(np.int64).max
-
-
-def _packer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    import uuid
-
-    tag, k, squeeze = uuid.uuid4().hex, 0, zstandard.ZstdCompressor(level=1)
-    for batch in batches:
-        ids = batch.column(0).fill_null(_NO_ID).to_numpy(zero_copy_only=False).astype(np.int64)
-        for chunk in tk.chunks(batch.column(1)):
-            n = len(tk.words(chunk).starts)
-            yield pa.record_batch(
-                [[f"{tag}-{k}"], [n], [ids[chunk.lo : chunk.hi].tobytes()], [chunk.offsets.tobytes()], [squeeze.compress(chunk.data.tobytes())]],
-                schema=pa.schema([("block", pa.string()), ("n_words", pa.int64()), ("ids", pa.binary()), ("sizes", pa.binary()), ("body", pa.binary())]),
-            )
-            k += 1
 
 
 class _Block:
     def __init__(self, ids: bytes, sizes: bytes, body: bytes, length: int):
         self.ids = np.frombuffer(ids, np.int64)
-        self.raw = zstandard.ZstdDecompressor().decompress(body) if len(body) else b""
-        offsets = np.frombuffer(sizes, np.int64)
-        self.chunk = tk.Chunk(0, len(self.ids), np.frombuffer(self.raw, np.uint8), offsets)
+        self.raw, self.chunk = bl.unpack(sizes, body)
         self.words = tk.words(self.chunk)
         self.hash = tk.word_hashes(self.chunk, self.words)
         self.length = length
@@ -81,75 +59,34 @@ class _Block:
         return np.unique(least[self.windows], return_inverse=True)
 
 
-def _slices(values: np.ndarray, n: int) -> np.ndarray:
-    """Where each of n equal slices of the hash space starts in sorted hashes."""
-    edges = (np.arange(n + 1, dtype=object) * (1 << 64) // n)[1:-1].astype(np.uint64)
-    return np.concatenate([[0], np.searchsorted(values, edges), [len(values)]])
+def _in_other_blocks(hashes: np.ndarray, extras: list[bytes]) -> np.ndarray:
+    _, group, count = np.unique(hashes, return_inverse=True, return_counts=True)
+    return count[group] > 1
 
 
-_ENTRY = pa.schema([("slice", pa.int32()), ("block", pa.string()), ("hashes", pa.binary()), ("owners", pa.binary())])
-
-
-def _entries(block: str, hashes: np.ndarray, owners: np.ndarray | None, n: int) -> pa.RecordBatch:
-    at = _slices(hashes, n)
-    full = np.flatnonzero(np.diff(at))
-    return pa.record_batch(
-        [
-            pa.array(full, pa.int32()),
-            pa.array([block] * len(full), pa.string()),
-            pa.array([hashes[at[i] : at[i + 1]].tobytes() for i in full], pa.binary()),
-            pa.array([b"" if owners is None else owners[at[i] : at[i + 1]].tobytes() for i in full], pa.binary()),
-        ],
-        schema=_ENTRY,
-    )
+def _in_smaller_document(hashes: np.ndarray, extras: list[bytes]) -> np.ndarray:
+    values, group = np.unique(hashes, return_inverse=True)
+    owner = np.concatenate([np.frombuffer(x, np.int64) for x in extras])
+    low = np.full(len(values), bl.NO_ID)
+    np.minimum.at(low, group, owner)
+    return low[group] < owner
 
 
 def _seeder(length: int, slices: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for block, ids, sizes, body in zip(*(batch.column(c).to_pylist() for c in ("block", "ids", "sizes", "body")), strict=True):
-                yield _entries(block, _Block(ids, sizes, body, length).anchors()[0], None, slices)
+        for block, ids, sizes, body in bl.rows_of(batches, ("block", "ids", "sizes", "body")):
+            yield bl.entries(block, _Block(ids, sizes, body, length).anchors()[0], None, slices)
 
     return run
 
 
-_ANSWER = pa.schema([("block", pa.string()), ("slice", pa.int32()), ("bits", pa.binary())])
-
-
-def _answers(key: tuple, table: pa.Table) -> pa.Table:
-    """One bit for each entry of each block: also held by another block (no owners), or by a smaller document."""
-    blocks = table.column("block").to_pylist()
-    parts = [np.frombuffer(x, np.uint64) for x in table.column("hashes").to_pylist()]
-    owners = [np.frombuffer(x, np.int64) for x in table.column("owners").to_pylist()]
-    sizes = [len(x) for x in parts]
-    hashes = np.concatenate(parts)
-    values, group, count = np.unique(hashes, return_inverse=True, return_counts=True)
-    if sum(map(len, owners)):
-        owner = np.concatenate(owners)
-        low = np.full(len(values), _NO_ID)
-        np.minimum.at(low, group, owner)
-        bit = low[group] < owner
-    else:
-        bit = count[group] > 1
-    at = np.concatenate([[0], np.cumsum(sizes)])
-    return pa.table([blocks, [key[0].as_py()] * len(blocks), [np.packbits(bit[a:b]).tobytes() for a, b in zip(at[:-1], at[1:], strict=True)]], schema=_ANSWER)
-
-
-def _bits(answers: list, hashes: np.ndarray, n: int) -> np.ndarray:
-    at, out = _slices(hashes, n), np.zeros(len(hashes), bool)
-    for x in answers or []:
-        i = x["slice"]
-        out[at[i] : at[i + 1]] = np.unpackbits(np.frombuffer(x["bits"], np.uint8), count=at[i + 1] - at[i]).astype(bool)
-    return out
-
-
 class _Matched(_Block):
     """A block whose shared anchors are known: the windows to be extended, and their hashes."""
 
     def __init__(self, ids, sizes, body, length, seeds, slices):
         super().__init__(ids, sizes, body, length)
         anchors, chosen = self.anchors()
-        shared = _bits(seeds, anchors, slices)
+        shared = bl.answers_to(anchors, seeds, slices) > 0
         if len(self.windows):  # shared inside the block: by windows of two documents
             whose = self.words.owner()[self.windows]
             low, high = np.full(len(anchors), len(self.ids)), np.full(len(anchors), -1)
@@ -163,7 +100,7 @@ class _Matched(_Block):
         else:
             self.seeded, self.owner, self.window_hash = self.windows, np.zeros(0, np.int64), np.zeros(0, np.uint64)
         self.values, self.group = np.unique(self.window_hash, return_inverse=True)
-        self.low = np.full(len(self.values), _NO_ID)
+        self.low = np.full(len(self.values), bl.NO_ID)
         np.minimum.at(self.low, self.group, self.owner)
 
 
@@ -172,10 +109,9 @@ _JOINED = ("block", "ids", "sizes", "body", "seeds")
 
 def _extender(length: int, seed_slices: int, slices: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for block, ids, sizes, body, seeds in zip(*(batch.column(c).to_pylist() for c in _JOINED), strict=True):
-                m = _Matched(ids, sizes, body, length, seeds, seed_slices)
-                yield _entries(block, m.values, m.low, slices)
+        for block, ids, sizes, body, seeds in bl.rows_of(batches, _JOINED):
+            m = _Matched(ids, sizes, body, length, seeds, seed_slices)
+            yield bl.entries(block, m.values, m.low, slices)
 
     return run
 
@@ -186,29 +122,28 @@ _RESULT_DDL = "doc_id bigint, n_words bigint, n_removed bigint, kept_sha256 stri
 
 def _remover(length: int, seed_slices: int, slices: int, with_text: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for _, ids, sizes, body, seeds, smaller in zip(*(batch.column(c).to_pylist() for c in (*_JOINED, "smaller")), strict=True):
-                m = _Matched(ids, sizes, body, length, seeds, seed_slices)
-                known = np.where(_bits(smaller, m.values, slices), np.iinfo(np.int64).min, m.low)
-                hit = m.seeded[(known[m.group] < m.owner) & (m.owner != _NO_ID)]
-                cover = np.zeros(len(m.words.starts) + 1, np.int64)
-                np.add.at(cover, hit, 1)
-                np.add.at(cover, hit + length, -1)
-                covered = np.cumsum(cover[:-1]) > 0
-                rows = []
-                for d in range(len(m.ids)):
-                    a, b = int(m.words.first[d]), int(m.words.first[d + 1])
-                    tokens, gone = m.raw[m.chunk.offsets[d] : m.chunk.offsets[d + 1]].split(), covered[a:b]
-                    removed = int(gone.sum())
-                    if removed:
-                        edges = np.flatnonzero(np.diff(np.concatenate([[0], gone.astype(np.int8), [0]])))
-                        spans = ",".join(f"{x}:{y}" for x, y in edges.reshape(-1, 2))
-                        tokens = [w for w, g in zip(tokens, gone.tolist(), strict=True) if not g]
-                    else:
-                        spans = ""
-                    kept = b" ".join(tokens)
-                    rows.append((None if m.ids[d] == _NO_ID else int(m.ids[d]), b - a, removed, hashlib.sha256(kept).hexdigest(), spans, kept.decode("utf-8", "replace") if with_text else None))
-                yield pa.record_batch([pa.array(x, f.type) for x, f in zip(zip(*rows, strict=True), _RESULT, strict=True)], schema=_RESULT)
+        for _, ids, sizes, body, seeds, smaller in bl.rows_of(batches, (*_JOINED, "smaller")):
+            m = _Matched(ids, sizes, body, length, seeds, seed_slices)
+            known = np.where(bl.answers_to(m.values, smaller, slices) > 0, np.iinfo(np.int64).min, m.low)
+            hit = m.seeded[(known[m.group] < m.owner) & (m.owner != bl.NO_ID)]
+            cover = np.zeros(len(m.words.starts) + 1, np.int64)
+            np.add.at(cover, hit, 1)
+            np.add.at(cover, hit + length, -1)
+            covered = np.cumsum(cover[:-1]) > 0
+            rows = []
+            for d in range(len(m.ids)):
+                a, b = int(m.words.first[d]), int(m.words.first[d + 1])
+                tokens, gone = m.raw[m.chunk.offsets[d] : m.chunk.offsets[d + 1]].split(), covered[a:b]
+                removed = int(gone.sum())
+                if removed:
+                    edges = np.flatnonzero(np.diff(np.concatenate([[0], gone.astype(np.int8), [0]])))
+                    spans = ",".join(f"{x}:{y}" for x, y in edges.reshape(-1, 2))
+                    tokens = [w for w, g in zip(tokens, gone.tolist(), strict=True) if not g]
+                else:
+                    spans = ""
+                kept = b" ".join(tokens)
+                rows.append((None if m.ids[d] == bl.NO_ID else int(m.ids[d]), b - a, removed, hashlib.sha256(kept).hexdigest(), spans, kept.decode("utf-8", "replace") if with_text else None))
+            yield pa.record_batch([pa.array(x, f.type) for x, f in zip(zip(*rows, strict=True), _RESULT, strict=True)], schema=_RESULT)
 
     return run
 
@@ -223,19 +158,16 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark, "repeats")
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    blocks, blocks_path = scratch.write(texts.mapInArrow(_packer, _BLOCK), "blocks")
+    blocks, blocks_path = scratch.write(texts.mapInArrow(bl.pack, bl.BLOCK_DDL), "blocks")
     n_words = blocks.agg(F.sum("n_words")).first()[0] or 0
-    entry = "slice int, block string, hashes binary, owners binary"
-    answer = "block string, slice int, bits binary"
-    seed_slices = int(max(1, n_words * 8 // 4 // SLICE_BYTES))
-    slices = int(max(1, n_words * 16 // 2 // SLICE_BYTES))
-    answered = lambda entries: entries.groupBy("slice").applyInArrow(_answers, answer)
-    gathered = lambda answers, name: answers.groupBy("block").agg(F.collect_list(F.struct("slice", "bits")).alias(name))
-
+    seed_slices = int(max(1, n_words * 8 // 4 // bl.SLICE_BYTES))
+    slices = int(max(1, n_words * 16 // 2 // bl.SLICE_BYTES))
     bare = blocks.select("block", "ids", "sizes", "body")
-    seeds, seeds_path = scratch.write(gathered(answered(bare.mapInArrow(_seeder(length, seed_slices), entry)), "seeds"), "seeds")
+    sent = bare.mapInArrow(_seeder(length, seed_slices), bl.ENTRY_DDL)
+    seeds, seeds_path = scratch.write(bl.answered(sent, _in_other_blocks).withColumnRenamed("answers", "seeds"), "seeds")
     seeded = scratch.keep(bare.join(seeds, "block", "left").select(*_JOINED), "seeded")
     scratch.drop(blocks_path)
     scratch.drop(seeds_path)
-    smaller = scratch.keep(gathered(answered(seeded.mapInArrow(_extender(length, seed_slices, slices), entry)), "smaller"), "smaller")
+    sent = seeded.mapInArrow(_extender(length, seed_slices, slices), bl.ENTRY_DDL)
+    smaller = scratch.keep(bl.answered(sent, _in_smaller_document).withColumnRenamed("answers", "smaller"), "smaller")
     return seeded.join(smaller, "block", "left").select(*_JOINED, "smaller").mapInArrow(_remover(length, seed_slices, slices, with_text), _RESULT_DDL)
