@@ -36,7 +36,7 @@ class GridSpec:
         return cls(order, (float(r["x0"]), float(r["y0"])), tuple(float(b - a) / top or 1.0 for a, b in ((r["x0"], r["x1"]), (r["y0"], r["y1"]))))
 
     def cell_of(self, c: str, rounding: str = "nearest") -> Column:
-        axis = 0 if c.startswith("x") or "x" in c.split("_")[-1] else 1
+        axis = 0 if c.split("_")[-1].startswith("x") else 1
         at = F.col(c) if self.origin[axis] == 0 and self.cell[axis] == 1 else (F.col(c) - self.origin[axis]) / self.cell[axis]
         at = F.floor(at + 0.5) if rounding == "nearest" else F.floor(at)
         return F.greatest(F.lit(0), F.least(F.lit((1 << self.order) - 1), at)).cast("long")
