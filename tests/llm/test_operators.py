@@ -1,0 +1,317 @@
+"""Each operator against a brute-force version, and nulls, empty tables, repeats and clashing columns."""
+
+import hashlib
+import math
+import random
+import re
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from boxcurve.llm import compression_bands as cb
+from boxcurve.llm import entropy_mix as em
+from boxcurve.llm import host_paths as hp
+from boxcurve.llm import language_id as li
+from boxcurve.llm import ordinal_quality as oq
+from boxcurve.llm import parity_join as pj
+from boxcurve.llm import personal_data as pd_
+from boxcurve.llm import seed_extend as se
+from boxcurve.llm import template_leaks as tl
+from boxcurve.llm import warc
+from boxcurve.llm.components import connected_components
+from boxcurve.llm.scratch import Scratch
+
+DOCS = "doc_id bigint, text string, lang string, source string, n_chars bigint, node string, size string, key string"
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+VOCABULARY = [a + b for a in "ba ce di fo gu la me ni po ru".split() for b in "ta se ki no vu ra le mi do".split()]
+
+
+def prose(seed, n):
+    r = random.Random(seed)
+    return " ".join(r.choice(VOCABULARY) for _ in range(n))
+
+
+def edited(text, at, n=1):
+    w = text.split()
+    for i in range(n):
+        w[(at + 7 * i) % len(w)] = f"new{at}x{i}"
+    return " ".join(w)
+
+
+def corpus():
+    base, other = prose(1, 120), prose(2, 60)
+    texts = [base, base, base.upper(), edited(base, 10), edited(base, 50, 2), edited(base, 90, 9), other, other + " tail end words", prose(3, 30), "one two", "one two", "", None, " \t\n ", "x" * 5000, prose(4, 40) + " " + base, "é ü ñ"]
+    rows = [(i, t, "en" if i % 2 else None, None if i == 3 else f"s{i % 3}", 1, "a", "b", "c") for i, t in enumerate(texts)]
+    return rows + [(6, other, "en", "s0", 1, "a", "b", "c"), (None, base, "en", "s0", None, "a", "b", "c")]
+
+
+@pytest.fixture(scope="module")
+def docs(spark):
+    return spark.createDataFrame(corpus(), DOCS).repartition(3)
+
+
+@pytest.fixture(scope="module")
+def nothing(spark):
+    return spark.createDataFrame([], DOCS)
+
+
+def lowered(t):
+    return WORD.findall("".join(c.lower() if "A" <= c <= "Z" else c for c in t or ""))
+
+
+def test_jaccard_components(spark, docs, nothing):
+    sets = {}
+    for i, t, *_ in corpus():
+        w = lowered(t)
+        sets[i] = {tuple(w[j : j + 5]) for j in range(len(w) - 4)} if len(w) >= 5 else ({tuple(w)} if w else set())
+    ids = [i for i in sets if i is not None]
+    root = {i: i for i in ids}
+
+    def find(x):
+        return x if root[x] == x else find(root[x])
+
+    for a in ids:
+        for b in ids:
+            if a < b and sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+                x, y = sorted((find(a), find(b)))
+                root[y] = x
+    got = pj.ngram_jaccard_components(docs).collect()
+    assert len(got) == len(corpus())
+    for r in got:
+        assert r["n_shingles"] == len(sets[r["doc_id"]])
+        assert r["component_id"] == (find(r["doc_id"]) if r["doc_id"] is not None else 0)
+    assert pj.ngram_jaccard_components(nothing).count() == 0
+
+
+def test_no_pair_is_missed_at_the_edge():
+    """Whatever two sets that are similar enough, they share a join key."""
+    from fractions import Fraction
+
+    t, rng = Fraction("0.8"), np.random.default_rng(5)
+    for n in (1, 2, 5, 9, 16, 31, 33, 64, 120, 257):
+        for _ in range(12):
+            a = np.unique(rng.integers(0, 1 << 64, n, dtype=np.uint64))
+            gone = rng.integers(0, max(1, n // 9) + 1)
+            b = np.unique(np.concatenate([a[gone:], rng.integers(0, 1 << 64, int(rng.integers(0, max(1, n // 9) + 1)), dtype=np.uint64)]))
+            common = len(np.intersect1d(a, b))
+            if not len(b) or 10 * common < 8 * (len(a) + len(b) - common) or np.array_equal(a, b):
+                continue
+            counts = np.array([len(a), len(b)])
+            found = pj.Pieces(np.concatenate([a, b]), counts, t)
+            _, where, held = np.unique(found.key, return_inverse=True, return_counts=True)
+            key, mine = found.join_keys(np.where(held[where] > 1, 1, 0))
+            assert set(key[mine == 0].tolist()) & set(key[mine == 1].tolist())
+
+
+def test_components(spark):
+    r = random.Random(1)
+    edges = [(r.randrange(200), r.randrange(200)) for _ in range(150)] + [(900 + i, 901 + i) for i in range(40)]
+    root = {x: x for e in edges for x in e}
+
+    def find(x):
+        return x if root[x] == x else find(root[x])
+
+    for a, b in edges:
+        x, y = sorted((find(a), find(b)))
+        root[y] = x
+    got = connected_components(spark.createDataFrame(edges, "u bigint, v bigint"), Scratch(spark, "test")).collect()
+    linked = {x for a, b in edges if a != b for x in (a, b)}
+    assert {r["node"]: r["component"] for r in got} == {x: find(x) for x in linked} and len(got) == len(linked)
+    assert connected_components(spark.createDataFrame([], "u bigint, v bigint"), Scratch(spark, "test")).count() == 0
+
+
+def test_substring_dedup(docs, nothing):
+    words = {}
+    for i, t, *_ in corpus():
+        words.setdefault(i, WORD.findall(t or ""))
+    first = {}
+    for i in sorted(x for x in words if x is not None):
+        for j in range(len(words[i]) - 12):
+            first.setdefault(tuple(words[i][j : j + 13]), i)
+    for r in se.remove_repeats(docs, with_text=True).collect():
+        w = words[r["doc_id"]]
+        gone = [False] * len(w)
+        for j in range(len(w) - 12):
+            if r["doc_id"] is not None and first[tuple(w[j : j + 13])] < r["doc_id"]:
+                gone[j : j + 13] = [True] * 13
+        kept = " ".join(x for x, g in zip(w, gone, strict=True) if not g)
+        assert (r["n_words"], r["n_removed"], r["kept_sha256"], r["kept_text"]) == (len(w), sum(gone), hashlib.sha256(kept.encode()).hexdigest(), kept)
+    assert se.remove_repeats(nothing).count() == 0
+
+
+def test_compression_bands(spark, docs, nothing):
+    rows = {r["doc_id"]: r for r in cb.compression_bands(docs).where("doc_id is not null").collect()}
+    for i, t, *_ in corpus():
+        if i is None:
+            continue
+        t = t or ""
+        w = WORD.findall(t)
+        grams = [tuple(w[j : j + 3]) for j in range(len(w) - 2)]
+        covered = {k for j, g in enumerate(grams) if grams.count(g) > 1 for k in (j, j + 1, j + 2)}
+        row = rows[i]
+        assert (row["n_words"], row["word_chars"], row["n_symbols"], row["n_repeat_words"]) == (len(w), sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", t)), len(covered))
+    r = random.Random(1)
+    noise = "".join(r.choice("0123456789abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ!?") for _ in range(9000))
+    noise = " ".join(noise[i : i + 9] for i in range(0, 9000, 9))
+    lines = "a b\nc\n\na b\nc\n x \na b"
+    more = spark.createDataFrame([(1, noise), (2, prose(5, 300)), (3, (prose(6, 30) + " ") * 40), (4, lines)], "doc_id bigint, text string")
+    got = {r["doc_id"]: r for r in cb.compression_bands(more).collect()}
+    assert [got[i]["kept"] for i in (1, 2, 3)] == [False, True, False] and got[4]["n_dup_lines"] == 3
+    assert not got[1]["base_failed"] and cb.compression_bands(nothing).count() == 0
+
+
+def test_warc_round_trip_and_salvage(spark):
+    big = "<p>" + prose(1, 400) + "</p>"
+    rows = [(1, "http://a/1", big, 0), (2, "http://a/2", big, 0), (3, None, "small", 0), (4, "http://a/4", "small", 0), (5, "x", None, 0), (6, "y", "é" * 600, 0), (None, "z", big, 0)]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, html string, digest int")
+    got = {r["page_id"]: r for r in warc.round_trip(pages, with_payload=True).where("kind = 'record'").collect()}
+    for i, _, html, _ in rows:
+        raw = (html or "").encode()
+        assert (got[i]["payload_bytes"], got[i]["payload_digest"]) == (len(raw), hashlib.sha1(raw).hexdigest())
+    assert (got[1]["record_type"], got[1]["refers_to"], got[2]["record_type"], got[2]["refers_to"]) == ("revisit", 2, "response", None)
+    assert got[3]["record_type"] == got[4]["record_type"] == "response"
+    members = [warc.gzip_member(warc.record_bytes(i, "u", f"body {i}".encode() * 50, hashlib.sha1(f"body {i}".encode() * 50).hexdigest(), 1, None)) for i in range(6)]
+    damaged = bytearray(b"".join(members))
+    at = len(members[0]) + len(members[1]) // 2
+    damaged[at] ^= 0xFF
+    plain = warc.record_bytes(9, "u", b"tail", hashlib.sha1(b"tail").hexdigest(), 4, None)
+    whole = bytes(damaged) + b"rubbish" + plain + members[5][: len(members[5]) // 2]
+    seen = list(warc.read_archive(whole))
+    pages_found = [warc._page(x[3]["head"]["warc-record-id"]) for x in seen if x[0] == "record"]
+    assert pages_found == [0, 2, 3, 4, 5, 9]
+    assert [x[0] for x in seen].count("gap") == 3 and sum(x[2] - x[1] for x in seen) == len(whole)
+    assert warc.round_trip(pages.limit(0)).count() == 0
+
+
+BASE = {
+    "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+",
+    "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)",
+    "card": r"[0-9]([\x20-]?[0-9])+",
+    "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
+}
+
+
+def luhn(d):
+    return sum(int(c) if i % 2 == 0 else sum(divmod(2 * int(c), 10)) for i, c in enumerate(reversed(d))) % 10 == 0
+
+
+def base_spans(t):
+    out = []
+    for kind, p in BASE.items():
+        for m in re.finditer(p, t):
+            digits = re.sub(r"[^0-9]", "", m[0])
+            ok = {"email": True, "ip": kind == "ip" and all(int(x) <= 255 for x in m[0].split(".")), "card": 16 <= len(digits) <= 19 and luhn(digits), "phone": 8 <= len(digits) <= 15}[kind]
+            if ok:
+                out.append(f"{kind}:{m.start()}:{m.end()}")
+    return out
+
+
+def test_personal_data(spark, docs, nothing):
+    r = random.Random(4)
+    bits = ["a.b@c.de", "x@y", "a@b.c%d@e.f", "1.2.3.4", "1.2.3.4.5", "300.1.1.1", "0000012.1.1.1", "4111 1111 1111 1111", "4111-1111-1111-1112", "4111111111111111", "+1 (017) 555-7713", "+49 30 1", "é€😀", "word", "12 34", "\n", "..", "@", "+", "9" * 30, "call 555-123-4567", "IBAN GB82 WEST 1234 5698 7654 32", "GB82WEST12345698765431", "a" * 200]
+    texts = [" ".join(r.choice(bits) for _ in range(12)) for _ in range(150)] + ["".join(r.choice(bits) for _ in range(8)) for _ in range(150)] + ["1 2" * 20000, None, ""]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    found = pd_.find_personal_data(df)
+    for row in pd_.digest(found).collect():
+        want = base_spans(texts[row["doc_id"]] or "")
+        assert row["base_sha256"] == hashlib.sha256(",".join(want).encode()).hexdigest(), texts[row["doc_id"]]
+        assert set(want) <= set(row["spans"].split(","))
+    text = "mail a.b@c.de or call 555-123-4567, IBAN GB82 WEST 1234 5698 7654 32, no 555-123-4567 here"
+    one = pd_.find_personal_data(spark.createDataFrame([(1, text)], "doc_id bigint, text string"))
+    assert one.select(pd_.redacted()).first()[0] == "mail <EMAIL> or call <LOCALPHONE>, IBAN <IBAN>, no 555-123-4567 here"
+    assert pd_.digest(pd_.find_personal_data(nothing)).count() == 0 and pd_.digest(pd_.find_personal_data(docs)).count() == len(corpus())
+
+
+def test_decontamination(spark, nothing):
+    item = "If Anna buys 3 kg of apples for 12 dollars and then sells all of the apples for 20 dollars, how much money does Anna make from the sale"
+    changed = item.replace("Anna", "Peter").replace("12", "40").replace("20", "95").replace("3 kg", "7 kg")
+    broken = item.replace("Anna", "Peter", 1).replace("12", "40").replace("sale", "sale of Maria")
+    items = spark.createDataFrame([(1, item, "x"), (2, prose(9, 40), "x"), (3, "tiny", "x"), (4, None, "x")], "item_id bigint, text string, window string")
+    rows = [(1, f"{prose(1, 50)}. {item} {prose(2, 50)}"), (2, f"{prose(3, 20)} {changed}\n{prose(4, 9)}"), (3, f"{prose(5, 20)} {broken}"), (4, prose(6, 80)), (5, prose(9, 40).upper()), (6, None), (None, item), (7, " ".join(item.split()[:8]))]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {(r["doc_id"], r["item_id"]): (r["n_changed"], r["reparameterised"]) for r in tl.find_leaks(docs, items).collect()}
+    assert set(got) == {(1, 1), (2, 1), (5, 2)} and got[1, 1] == (0, False) and got[2, 1][1]
+    assert tl.find_leaks(nothing, items).count() == 0 and tl.find_leaks(docs, items.limit(0)).count() == 0
+    plan = tl.find_leaks(docs, items)._jdf.queryExecution().executedPlan().toString()
+    assert not re.search("Python|Arrow|Pandas", plan)
+
+
+def test_main_text(spark):
+    page = lambda body: f"<!DOCTYPE html><html><head><title>t</title><style>p{{}}</style></head><body><nav><a href=/>home</a></nav><div class='ad'>buy</div>{body}<footer>&copy; x</footer></body></html>"
+    long = prose(1, 60)
+    rows = [
+        (1, "http://h.x/1", page(f"<article><h1>A &amp; B</h1><p><b>{long}<br><p>x\n  y</p><script>var t='</p>';</script><aside>side</aside><form>f</form></article><section id=comments><p>nice post</p></section>")),
+        (2, "http://h.x/2", page(f"<article><h1>C</h1><p>{long}")),
+        (3, "http://i.x/3", f"<body><div class='post-12'><p>{long}</p></div><div class='sidebar'>{prose(2, 99)}</div>"),
+        (4, None, None),
+        (5, "http://h.x/5", "no tags &lt;here&gt; &#233;"),
+        (6, "http://h.x/6", "<p>cut <a hr"),
+    ]
+    pages = spark.createDataFrame([(*r, "p", 1) for r in rows], "page_id bigint, url string, html string, path string, salt int")
+    got = {r["page_id"]: r["text"] for r in hp.extract_main_text(pages).collect()}
+    assert got[1] == f"A & B {long} x y" and got[2] == f"C {long}" and got[3] == long
+    assert got[4] == "" and got[5] == "no tags <here> é" and got[6] == "cut"
+    assert hp.extract_main_text(pages.limit(0)).count() == 0
+    assert hp.host_of("HTTPS://u@Ab.c:80/x") == "ab.c" and hp.host_of("x") == ""
+
+
+def test_mixing(spark, docs, nothing):
+    assert em.reshared_targets([100, 100, 100], [5, 2, 1], 1.5, 2) == pytest.approx([200, 500 / 3, 250 / 3])
+    assert em.reshared_targets([10, 1000], [5, 1], 1.5, 2) == pytest.approx([20, 1495.0]) and em.reshared_targets([], [], 1.5, 2) == []
+    r = random.Random(2)
+    rows = [(i, prose(i, 1 + int(r.expovariate(1 / 30))), f"s{i % 7}" if i % 3 else "hot") for i in range(1500)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, source string")
+    got = em.mix_sources(df).collect()
+    again = em.mix_sources(df.repartition(7)).collect()
+    assert {x["doc_id"]: x["taken"] for x in got} == {x["doc_id"]: x["taken"] for x in again}
+    for s in {x["source"] for x in got}:
+        mine = [x for x in got if x["source"] == s]
+        assert sum(x["taken"] for x in mine) == pytest.approx(mine[0]["target"], rel=0.03) and all(x["taken"] <= 2 * x["size"] for x in mine)
+    odd = em.mix_sources(docs).collect()
+    assert len(odd) == len(corpus()) and all(x["taken"] <= 2 * x["size"] for x in odd) and em.mix_sources(nothing).count() == 0
+
+
+def test_balance_of_two_margins(spark):
+    cells = spark.createDataFrame([("a", "x", 10), ("a", "y", 30), ("b", "x", 40), ("b", "y", 20)], "s string, l string, mass bigint")
+    goals = {"s": {"a": 60.0, "b": 30.0}, "l": {"x": 50.0, "y": 40.0}}
+    tilt = em.balance(cells, ["s", "l"], goals)
+    rate = {(r["s"], r["l"]): r["mass"] * math.exp(tilt["s"][r["s"]] + tilt["l"][r["l"]]) for r in cells.collect()}
+    for k, (m, want) in enumerate(goals.items()):
+        for c, goal in want.items():
+            assert sum(v for key, v in rate.items() if key[k] == c) == pytest.approx(goal, rel=1e-6), (m, c)
+
+
+def test_language_id(spark, nothing):
+    tongues = {"aa": "the and of is with that this", "ab": "the und of ist with das this", "zz": "ñoque llozo ción gañe íes óna"}
+    r = random.Random(3)
+    rows = [(i, " ".join(r.choice(tongues[k].split()) for _ in range(30)), k) for i in range(240) for k in [r.choice(sorted(tongues))]]
+    df = spark.createDataFrame([*rows, (900, None, "aa"), (901, "123 !!", "aa"), (902, "ция", None), (903, "", None)], "doc_id bigint, text string, lang string")
+    got = {x["doc_id"]: x for x in li.identify(df).collect()}
+    held = [(i, k) for i, _, k in rows if got[i]["held_out"]]
+    assert len(held) > 40 and sum(got[i]["lang_pred"] == k for i, k in held) >= 0.97 * len(held)
+    assert [got[i]["lang_pred"] for i in (900, 901, 903)] == ["und"] * 3 and got[902]["lang_pred"] in tongues
+    assert all(0 <= x["score"] <= 1 for x in got.values()) and li.identify(nothing).count() == 0
+    assert {x["lang_pred"] for x in li.identify(df.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
+
+
+def test_ordinal_quality(spark, docs, nothing):
+    r = random.Random(5)
+    rows, labels = [], []
+    for i in range(500):
+        text, grade = prose(i, 60), i % 3
+        if grade == 0:
+            text += " scum scum vile"
+        if grade == 1:
+            text = " ".join(w + r.choice(["***", "$$$", "###"]) for w in text.split())
+        rows.append((i, text))
+        if i % 5:
+            labels.append((i, int(grade == 2), int(grade == 0)))
+    df = spark.createDataFrame([*rows, (900, None), (901, "")], "doc_id bigint, text string")
+    graded = oq.grades_of(spark.createDataFrame([*labels, (900, None, None), (None, 1, 0)], "doc_id bigint, quality int, toxic int"))
+    got = {x["doc_id"]: x for x in oq.score(df, oq.fit(df, graded)).collect()}
+    unseen = [i for i in range(500) if i % 5 == 0]
+    assert sum(got[i]["kept"] == (i % 3 == 2) for i in unseen) >= 0.95 * len(unseen)
+    means = [np.mean([got[i]["expected_grade"] for i in unseen if i % 3 == g]) for g in range(3)]
+    assert means[0] < means[1] < means[2] and got[900]["expected_grade"] is not None
+    assert oq.score(docs, None).where("kept").count() == len(corpus()) and oq.score(nothing, oq.fit(nothing, graded)).count() == 0
