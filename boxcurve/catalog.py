@@ -532,7 +532,7 @@ def math_set(spark, sf_dir):
 @query
 def date_axis(spark, sf_dir):
     orders = tables.load(spark, sf_dir, "orders")
-    return orders.select("o_orderkey", bx._days("o_orderdate").alias("day"), F.year("o_orderdate").cast("long").alias("y"), F.month("o_orderdate").cast("long").alias("m"), F.expr("unix_micros(o_orderdate) div 1000000").alias("s")).groupBy("y", "m").agg(F.count("*").alias("n"), F.sum("day").alias("days"), F.max("s").alias("latest"))
+    return orders.select("o_orderkey", bx._days("o_orderdate").alias("day"), F.year("o_orderdate").cast("long").alias("y"), F.month("o_orderdate").cast("long").alias("m"), F.expr("timestampdiff(second, timestamp_ntz'1970-01-01 00:00:00', cast(o_orderdate as timestamp_ntz))").alias("s")).groupBy("y", "m").agg(F.count("*").alias("n"), F.sum("day").alias("days"), F.max("s").alias("latest"))
 
 
 @query
@@ -628,7 +628,7 @@ def stream_tumbling_extent(spark, sf_dir):
 
 @query
 def batch_tumbling_extent(spark, sf_dir):
-    return sb.tumbling_extent(bx.event_points(spark, sf_dir)).select("user_id", F.expr("unix_micros(start) div 1000000").alias("start_s"), *BOX, "n")
+    return sb.tumbling_extent(bx.event_points(spark, sf_dir), late=None).select("user_id", F.expr("timestampdiff(second, timestamp_ntz'1970-01-01 00:00:00', cast(start as timestamp_ntz))").alias("start_s"), *BOX, "n")
 
 
 @query

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import time
 from collections.abc import Callable
 from statistics import mean
@@ -50,6 +51,7 @@ def bytes_moved(candidates: DataFrame, key: str) -> DataFrame:
     return candidates.groupBy("qid").agg(F.sum(F.octet_length(key)).cast("long").alias("key_bytes"))
 
 
-def files_read(df: DataFrame) -> int:
-    """Files that the scans of a plan list after pruning."""
-    return len(df.inputFiles())
+def shards_read(df: DataFrame) -> set[int]:
+    """Shards that the scans of a plan are left with after pruning by literals."""
+    found = re.findall(r"PartitionFilters: \[[^\]]*shard#\d+ (?:IN \(|= )([\d,]+)", df._jdf.queryExecution().executedPlan().toString())
+    return {int(x) for part in found for x in part.split(",")}

@@ -82,7 +82,8 @@ def line_boxes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def event_points(spark: SparkSession, sf_dir: str) -> DataFrame:
-    seconds = F.expr("unix_micros(ts) div 1000000 - 1704067200")
+    # not by way of an instant, so the session's time zone does not matter
+    seconds = F.expr("timestampdiff(second, timestamp_ntz'2024-01-01 00:00:00', cast(ts as timestamp_ntz))")
     return load(spark, sf_dir, "events").select("event_id", "user_id", "ts", "event_type", "props", seconds.alias("x"), _cents(F.col("value")).alias("y"))
 
 

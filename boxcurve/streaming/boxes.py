@@ -23,7 +23,7 @@ from ..sources.tables import SCHEMAS
 
 def events_stream(spark: SparkSession, sf_dir: str, *, files_per_trigger: int = 16) -> DataFrame:
     """The events table as a stream of points (user_id, ts, event_type, x seconds, y cents)."""
-    raw = spark.readStream.schema(SCHEMAS["events"]).option("maxFilesPerTrigger", files_per_trigger).parquet(f"{sf_dir}/events.parquet")
+    raw = spark.readStream.schema(SCHEMAS["events"]).option("maxFilesPerTrigger", files_per_trigger).parquet(f"{sf_dir}/events.parque[t]")  # a pattern: the table may be one file
     return points(raw)
 
 
@@ -35,9 +35,9 @@ def _extent(df: DataFrame, *by) -> DataFrame:
     return df.groupBy(*by).agg(F.min("x").alias("xmin"), F.min("y").alias("ymin"), F.max("x").alias("xmax"), F.max("y").alias("ymax"), F.count("*").alias("n"))
 
 
-def tumbling_extent(stream: DataFrame, length: str = "1 day", late: str = "1 day") -> DataFrame:
-    """A box for each user and window."""
-    return _extent(stream.withWatermark("ts", late), "user_id", F.window("ts", length).alias("w")).select("user_id", F.col("w.start").alias("start"), *BOX, "n")
+def tumbling_extent(stream: DataFrame, length: str = "1 day", late: str | None = "1 day") -> DataFrame:
+    """A box for each user and window; without ``late`` for batches."""
+    return _extent(stream.withWatermark("ts", late) if late else stream, "user_id", F.window("ts", length).alias("w")).select("user_id", F.col("w.start").alias("start"), *BOX, "n")
 
 
 def sliding_extent(stream: DataFrame, length: str = "2 days", slide: str = "1 day", late: str = "1 day") -> DataFrame:
