@@ -1,57 +1,5 @@
-"""Intermediate tables in the folder that the cluster shares.
+"""Intermediate tables in the folder that the cluster shares; see ``boxcurve.plans.scratch``."""
 
-``spark.checkpoint.dir`` names that folder.  Only where it is unset (tests on one
-machine) a temporary folder is made and remembered in the session.
-"""
+from ..plans.scratch import Scratch, shared_dir
 
-from __future__ import annotations
-
-import atexit
-import shutil
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-
-_own: dict[str, str] = {}
-
-
-def shared_dir(spark: SparkSession) -> str:
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    app = spark.sparkContext.applicationId
-    if app not in _own:
-        _own[app] = tempfile.mkdtemp(prefix="boxcurve-")
-        atexit.register(shutil.rmtree, _own[app], True)
-    return f"file://{_own[app]}"
-
-
-class Scratch:
-    """Writes DataFrames as Parquet under one fresh folder and drops them when asked.
-
-    A written table cuts the lineage: executors that are lost later do not force the
-    steps before it to run again.
-    """
-
-    def __init__(self, spark: SparkSession, name: str):
-        self.spark = spark
-        self.root = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-        self.count = 0
-
-    def path(self, name: str) -> str:
-        self.count += 1
-        return f"{self.root}/{self.count:03d}-{name}"
-
-    def write(self, df: DataFrame, name: str) -> tuple[DataFrame, str]:
-        path = self.path(name)
-        df.write.mode("overwrite").parquet(path)
-        return self.spark.read.schema(df.schema).parquet(path), path
-
-    def keep(self, df: DataFrame, name: str) -> DataFrame:
-        return self.write(df, name)[0]
-
-    def drop(self, path: str | None = None) -> None:
-        jvm = self.spark.sparkContext._jvm
-        p = jvm.org.apache.hadoop.fs.Path(path or self.root)
-        p.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+__all__ = ["Scratch", "shared_dir"]
