@@ -14,11 +14,13 @@ Each document is the set of 64-bit hashes of its distinct word n-grams.
   ``D + 1`` such pieces has no partner.  Passages that many documents share make frequent
   pieces, which come last.
 * Candidates: within a bucket of one key every node meets a few pivots only.  Once these
-  links are verified, buckets that still hold more than one component bring together nodes of
-  *different* components.  Two nodes of one component need no further check, so a group of g
-  near copies costs about g checks, and no link between components is missed.
-* Verification: the Hamming distance of one-bit-per-token parity sketches bounds the
-  symmetric difference from below; pairs that pass are checked on the whole sets.
+  links are verified, buckets that still hold more than one component try other pivots, and
+  in the end bring together nodes of *different* components.  Two nodes of one component need
+  no further check, so a group of g near copies costs about g checks, and no link between
+  components is missed.
+* Verification: the Hamming distance of one-bit-per-token parity sketches of ``SKETCH_WORDS``
+  64-bit words bounds the symmetric difference from below; it is a condition of the last join.
+  Pairs that pass are checked on the whole sets.
 
 Nulls: a null text is an empty text; an empty text has no set and is linked with nothing;
 a null id keeps its row.  Repeated rows and ties are rows of the same node.  Columns other
@@ -29,10 +31,11 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from fractions import Fraction
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import blocks as bl
@@ -42,6 +45,9 @@ from .scratch import Scratch
 
 #: Pieces for each one that the pigeonhole needs: more leave more room to skip frequent ones.
 SLACK = 1.5
+SKETCH_WORDS = 16
+#: Rounds of further pivots before components meet in full.
+PIVOT_ROUNDS = 1
 
 
 def shingle_sets(chunk: tk.Chunk, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -201,23 +207,27 @@ def _setter(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for sizes, body, places in bl.rows_of(batches, ("sizes", "body", "places")):
             grams, counts = _chosen(sizes, body, places, k)
-            at = np.concatenate([[0], np.cumsum(counts)])
-            # one bit a token, the parity of the tokens that share it; 64 * 2^j bits, about one for each token
-            words, each = [], np.zeros(len(counts), np.int64)
-            for d in range(len(counts)):
-                slots = 1 << max(0, int(counts[d] - 1).bit_length() - 6)
-                bits = np.bincount((grams[at[d] : at[d + 1]] & np.uint64(64 * slots - 1)).astype(np.int64), minlength=64 * slots) & 1
-                words.append(np.packbits(bits.astype(np.uint8), bitorder="little").view(np.int64))
-                each[d] = slots
+            # one bit a token, the parity of the tokens that share it
+            wide = 64 * SKETCH_WORDS
+            owner = np.repeat(np.arange(len(counts)), counts)
+            bits = np.bincount(owner * wide + (grams % np.uint64(wide)).astype(np.int64), minlength=len(counts) * wide) & 1
+            sketch = np.packbits(bits.astype(np.uint8), bitorder="little").view(np.int64)
             nodes = node_ids(grams, counts)
             yield pa.record_batch(
-                [pa.array(tk.signed(nodes)), tk.lists(np.concatenate(words) if words else np.zeros(0, np.int64), each, pa.int64()), tk.lists(tk.signed(grams), counts, pa.int64())],
+                [pa.array(tk.signed(nodes)), tk.lists(sketch, np.full(len(counts), SKETCH_WORDS), pa.int64()), tk.lists(tk.signed(grams), counts, pa.int64())],
                 names=["node", "sketch", "tokens"],
             )
 
     return run
 
 
+def _near(size_a: Column, size_b: Column, a: list[Column], b: list[Column], t: Fraction) -> Column:
+    """What sizes and sketches allow."""
+    n, d = t.numerator, t.denominator
+    differ = reduce(lambda x, y: x + y, (F.bit_count(x.bitwiseXOR(y)) for x, y in zip(a, b, strict=True)))
+    return (F.least(size_a, size_b) * d >= F.greatest(size_a, size_b) * n) & (differ * (n + d) <= (size_a + size_b) * (d - n))
+
+
 def _verified(pairs: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
     """Pairs ``(a, b)`` of nodes whose sets are similar enough."""
     n, d = t.numerator, t.denominator
@@ -225,18 +235,27 @@ def _verified(pairs: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
     two = sets.select(F.col("node").alias("b"), F.col("sketch").alias("sb"), F.col("tokens").alias("tb"))
     both = pairs.join(one, "a").join(two, "b")
     size_a, size_b = F.size("ta").cast("long"), F.size("tb").cast("long")
-    near = (F.least(size_a, size_b) * d >= F.greatest(size_a, size_b) * n)
-    # the larger sketch folds onto the smaller: the bits that fall together are XORed
-    folds = "transform(sequence(0, size({s}) - 1), i -> aggregate(sequence(i, size({l}) - 1, size({s})), 0L, (x, j) -> x ^ {l}[j]))"
-    differ = F.expr(
-        "aggregate(zip_with("
-        f"if(size(sa) <= size(sb), sa, {folds.format(s='sb', l='sa')}), "
-        f"if(size(sb) <= size(sa), sb, {folds.format(s='sa', l='sb')}), (x, y) -> bit_count(x ^ y)), 0, (x, y) -> x + y)"
-    )
-    passes = near & (differ * (n + d) <= (size_a + size_b) * (d - n))
+    words = range(SKETCH_WORDS)
+    passes = _near(size_a, size_b, [F.col("sa")[i] for i in words], [F.col("sb")[i] for i in words], t)
     common = F.size(F.array_intersect("ta", "tb")).cast("long")
-    ok = F.when(passes, common * (n + d) >= (size_a + size_b) * n).otherwise(False)
-    return both.where(ok).select("a", "b")
+    return both.where(F.when(passes, common * (n + d) >= (size_a + size_b) * n).otherwise(False)).select("a", "b")
+
+
+def _labelled(buckets: DataFrame, near: DataFrame) -> DataFrame:
+    """Rows (key, node, c) of the buckets that hold several components."""
+    named = buckets.select("key", "node").join(near.withColumnRenamed("component", "c"), "node", "left").select("key", "node", F.coalesce("c", "node").alias("c"))
+    split = named.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1"), F.count("*").alias("held")).where("c0 < c1 and held > 2")
+    return named.join(split.select("key"), "key")
+
+
+def _across(open_: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
+    """Pairs of nodes of different components that share a bucket and whose sketches allow a link."""
+    sketched = sets.select("node", F.size("tokens").cast("long").alias("size"), *(F.col("sketch")[i].alias(f"w{i}") for i in range(SKETCH_WORDS)))
+    rows = open_.join(sketched, "node")
+    side = lambda x: rows.select("key", *(F.col(c).alias(f"{c}_{x}") for c in ("node", "c", "size", *(f"w{i}" for i in range(SKETCH_WORDS)))))
+    words = lambda x: [F.col(f"w{i}_{x}") for i in range(SKETCH_WORDS)]
+    met = side("a").join(side("b"), "key")
+    return met.where((F.col("node_a") > F.col("node_b")) & (F.col("c_a") != F.col("c_b")) & _near(F.col("size_a"), F.col("size_b"), words("a"), words("b"), t)).select(F.col("node_a").alias("a"), F.col("node_b").alias("b")).distinct()
 
 
 def _pairs(rows: DataFrame, *others: str) -> DataFrame:
@@ -250,7 +269,7 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     spark, t = docs.sparkSession, Fraction(threshold)
     scratch = scratch or Scratch(spark, "parity")
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    blocks = scratch.keep(texts.mapInArrow(bl.pack, bl.BLOCK_DDL), "blocks")
+    blocks, blocks_path = scratch.write(texts.mapInArrow(bl.pack, bl.BLOCK_DDL), "blocks")
     named = scratch.keep(blocks.select("block", "ids", "sizes", "body").mapInArrow(_names(n), "doc_id bigint, n_shingles bigint, node bigint, block string, place int"), "names")
     rows = named.select("doc_id", "n_shingles", "node")
     total = named.agg(F.sum("n_shingles")).first()[0] or 0
@@ -260,6 +279,7 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     stands = named.where("node is not null").groupBy("node").agg(F.min(F.struct("block", "place")).alias("at")).select("node", "at.*")
     places = stands.groupBy("block").agg(F.collect_list("place").alias("places"))
     chosen, chosen_path = scratch.write(blocks.join(places, "block").select("block", "sizes", "body", "places"), "chosen")
+    scratch.drop(blocks_path)
     holders = bl.answered(chosen.mapInArrow(_sender(n, t, slices), bl.ENTRY_DDL), _holders)
     keys = chosen.join(holders, "block", "left").select("sizes", "body", "places", "answers").mapInArrow(_chooser(n, t, slices), "key bigint, node bigint")
     keys = scratch.keep(keys, "keys")
@@ -274,19 +294,22 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     scratch.drop(chosen_path)
 
     links = scratch.keep(_verified(stars, sets, t), "links")
-    near = connected_components(links.select(F.col("a").alias("u"), F.col("b").alias("v")), scratch)
-
-    # buckets that still hold several components: their nodes meet across components
-    labelled = buckets.join(near.withColumnRenamed("component", "c"), "node", "left").select("key", "node", F.coalesce("c", "node").alias("c"))
-    split = labelled.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1"), F.count("*").alias("held")).where("c0 < c1 and held > 2")
-    open_ = scratch.keep(labelled.join(split.select("key"), "key"), "open")
-    if not open_.take(1):
-        return component_ids(rows, near)
-    left, right = open_.select("key", F.col("node").alias("a"), F.col("c").alias("ca")), open_.select("key", F.col("node").alias("b"), F.col("c").alias("cb"))
-    across = left.join(right, "key").where("a > b and ca <> cb").select("a", "b").distinct().join(stars, ["a", "b"], "left_anti")
-    more = scratch.keep(_verified(across, sets, t), "links")
-    near = connected_components(links.unionAll(more).select(F.col("a").alias("u"), F.col("b").alias("v")), scratch)
-
+    joined = lambda links: connected_components(links.select(F.col("a").alias("u"), F.col("b").alias("v")), scratch)
+    near = joined(links)
+    for turn in range(PIVOT_ROUNDS + 1):
+        open_ = scratch.keep(_labelled(buckets, near), "open")
+        if not open_.take(1):
+            break
+        if turn < PIVOT_ROUNDS:  # one other pivot for each bucket, drawn by hash, so that the buckets of a group have many
+            drawn = F.struct(F.xxhash64("node", "key", F.lit(turn)).alias("h"), "node", "c")
+            pivots = open_.groupBy("key").agg(F.min(drawn).alias("p")).select("key", F.col("p.node").alias("pivot"), F.col("p.c").alias("pc"))
+            pairs = _pairs(open_.join(pivots, "key").where("c <> pc"), "pivot")
+        else:
+            pairs = _across(open_, sets, t)
+        fresh = scratch.keep(pairs.join(stars, ["a", "b"], "left_anti"), "pairs")
+        links = links.unionAll(scratch.keep(_verified(fresh, sets, t), "links"))
+        stars = stars.unionAll(fresh)
+        near = joined(links)
     return component_ids(rows, near)
 
 
