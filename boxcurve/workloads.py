@@ -131,7 +131,8 @@ def one_query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def results(spark: SparkSession, sf_dir: str, curve: str = "hilbert", k: int = 10, rows: int = 20) -> DataFrame:
     """qid, id, dist2, dist, rnk of the 600 queries."""
-    return probe.topk_batch(box_index(spark, sf_dir, "order", curve), q600(spark, sf_dir), k, rows=rows)
+    make = lambda: Scratch(spark, "results").keep(probe.topk_batch(box_index(spark, sf_dir, "order", curve), q600(spark, sf_dir), k, rows=rows), curve)
+    return _once(spark, sf_dir, ("results", curve, k, rows), make)
 
 
 def mismatch_report(spark: SparkSession, sf_dir: str) -> DataFrame:
