@@ -1,6 +1,6 @@
 """Language ID by hierarchical discrimination.
 
-Level 1: language families, found by merging languages whose n-gram profiles are close, are
+Level 1: language families, found by pairing languages whose n-gram profiles are each other's nearest, are
 told apart by one-versus-rest linear support vector machines (a family may be one language).
 Level 2: inside a family one-versus-one linear support vector machines vote; the margin
 breaks ties.  Features are hashed byte n-grams (1 to 4 bytes) of the letters of the whole
@@ -28,8 +28,8 @@ from . import textkit as tk
 
 DIMS = 4096
 GRAMS = (1, 2, 3, 4)
-#: Languages whose profiles have at least this cosine form a family.
-FAMILY_COSINE = 0.75
+#: Two languages that are each other's nearest by profile, with at least this cosine, form a family.
+FAMILY_COSINE = 0.5
 
 
 @dataclass
@@ -84,14 +84,15 @@ def profiles(chunk: tk.Chunk) -> np.ndarray:
 def scores(chunk: tk.Chunk, model: Model) -> np.ndarray:
     texts, machines = len(chunk.offsets) - 1, model.weights.shape[1]
     total, count = np.zeros((texts, machines)), np.zeros(texts)
+    # one row of weights a slot, all machines side by side, and a row of zeros for what does not count
+    table = np.concatenate([model.weights, np.zeros((1, machines))])
     for slot, ok in _grams(chunk):
         bounds = np.minimum(chunk.offsets, len(slot))
         seen = np.concatenate([[0], np.cumsum(ok)])
         count += seen[bounds[1:]] - seen[bounds[:-1]]
-        slot = np.where(ok, slot, DIMS)
-        for m in range(machines):
-            sums = np.concatenate([[0.0], np.cumsum(np.append(model.weights[:, m], 0.0)[slot])])
-            total[:, m] += sums[bounds[1:]] - sums[bounds[:-1]]
+        some = np.flatnonzero(bounds[1:] > bounds[:-1])
+        if len(some) and machines:
+            total[some] += np.add.reduceat(table[np.where(ok, slot, DIMS)], bounds[:-1][some], axis=0)
     return total / np.maximum(count, 1)[:, None] + model.bias
 
 
@@ -122,11 +123,11 @@ def fit_profiles(x: np.ndarray, labels: list[str]) -> Model:
     mean = np.array([x[y == k].mean(0) for k in range(len(languages))]) if len(languages) else np.zeros((0, DIMS))
     centred = np.sqrt(mean)
     norm = centred / np.maximum(np.linalg.norm(centred, axis=1, keepdims=True), 1e-12)
-    family = list(range(len(languages)))
+    family, near = list(range(len(languages))), norm @ norm.T - 2 * np.eye(len(languages))
     for i in range(len(languages)):
-        for j in range(i):
-            if norm[i] @ norm[j] >= FAMILY_COSINE:
-                family = [family[j] if f == family[i] else f for f in family]
+        j = int(near[i].argmax())
+        if j < i and near[j].argmax() == i and near[i, j] >= FAMILY_COSINE:
+            family[i] = family[j]
     families = [[k for k in range(len(languages)) if family[k] == f] for f in sorted(set(family))]
     scale = 1.0 / (x.std(0) + 1e-3) if len(x) else np.ones(DIMS)
     scale /= np.sqrt((x * scale).var(0).sum() + 1e-9) if len(x) else 1.0
