@@ -24,7 +24,10 @@ from . import textkit as tk
 
 @dataclass(frozen=True)
 class Bands:
-    """(from this many bytes on, lowest ratio, highest ratio); the last line that applies holds."""
+    """(from this many bytes on, lowest ratio, highest ratio); the last line that applies holds.
+
+    ``rise`` lets the highest ratio of a whole text grow with each doubling of its bytes from that line on.
+    """
 
     whole: tuple[tuple[int, float, float], ...] = ((0, 0.0, 99.0), (200, 1.05, 3.0), (500, 1.2, 3.2), (1000, 1.4, 3.5), (4000, 1.5, 4.2), (16000, 1.5, 5.0))
     chunk: tuple[tuple[int, float, float], ...] = ((0, 0.0, 99.0), (512, 1.1, 4.0), (2048, 1.3, 5.0))
@@ -36,10 +39,17 @@ class Bands:
     least_words: int = 50
     most_repeat_percent: int = 50
     window: int = 3
+    rise: float = 0.0
+
+    def limits(self, table: tuple, sizes: np.ndarray, rise: float = 0.0) -> tuple[np.ndarray, np.ndarray]:
+        start = np.array([x[0] for x in table])
+        at = np.searchsorted(start, sizes, "right") - 1
+        grown = rise * np.log2(np.maximum(sizes, 1) / np.maximum(start[at], 1))
+        return np.array([x[1] for x in table])[at], np.array([x[2] for x in table])[at] + grown
+
 
-    def limits(self, table: tuple, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        at = np.searchsorted([x[0] for x in table], sizes, "right") - 1
-        return np.array([x[1] for x in table])[at], np.array([x[2] for x in table])[at]
+#: Limits for running prose: longer texts repeat more of themselves, about a tenth of a ratio for each doubling.
+PROSE = Bands(whole=((0, 0.0, 99.0), (256, 1.05, 2.0), (512, 1.2, 2.1), (1024, 1.4, 2.2), (4096, 1.5, 2.4)), chunk=((0, 0.0, 99.0), (512, 1.1, 2.6), (2048, 1.3, 3.0)), rise=0.1)
 
 
 def _per_text(mark: np.ndarray, offsets: np.ndarray) -> np.ndarray:
@@ -89,7 +99,7 @@ def ratios(text: bytes, rules: Bands, squeeze: zstandard.ZstdCompressor) -> tupl
     if not text:
         return 1.0, 0.0, False
     whole = len(text) / len(squeeze.compress(text))
-    low, high = rules.limits(rules.whole, np.array([len(text)]))
+    low, high = rules.limits(rules.whole, np.array([len(text)]), rules.rise)
     step = rules.chunk_bytes
     parts = [text[i : i + step] for i in range(0, len(text), step)]
     each = np.array([len(p) / len(squeeze.compress(p)) for p in parts]) if len(parts) > 1 else np.array([whole])

@@ -29,7 +29,7 @@ def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return compression_bands.compression_bands(_table(spark, sf_dir, "documents"))
+    return compression_bands.compression_bands(_table(spark, sf_dir, "documents"), rules=compression_bands.PROSE)
 
 
 def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
