@@ -3,7 +3,8 @@
 DataFrame expressions only.  Texts become tokens (runs of letters, numbers); numbers, names
 (capitalised words) and units become typed placeholders, other words are lower-cased.  Windows of
 ``WINDOW`` template tokens are hashed by doubling (pairs, then pairs of pairs) and joined with the
-windows of the benchmark.  For each document and item that share enough windows the slots are
+windows of the benchmark.  A second form of the template keeps names as lower-cased words, so that
+copies in capitals or in lower case are found too; by this form only unchanged values leak.  For each document and item that share enough windows the slots are
 compared: where the alignment puts a value of the item over a value of the document, equal
 values must meet equal values.  A consistent change is a re-parameterised question and counts
 as a leak; an inconsistent one does not.
@@ -43,54 +44,65 @@ def template(tokens: str) -> str:
     )
 
 
+def nameless(tokens: str, template: str) -> str:
+    """The template without placeholders for names."""
+    return f"transform({template}, (t, i) -> if(t = 2, xxhash64(lower({tokens}[i])), t))"
+
+
 def _paired(a: str, b: str, n: str, shift: int) -> str:
     return f"zip_with(slice({a}, 1, {n}), slice({b}, {shift + 1}, {n}), (x, y) -> xxhash64(x, y))"
 
 
-def with_windows(rows: DataFrame) -> DataFrame:
-    """Adds ``windows`` (hash of each window of ``template``); by doubling: 2, 4 and 4 + 2 tokens."""
-    one = rows.withColumn("pairs", F.expr(f"if(size(template) >= {WINDOW}, {_paired('template', 'template', 'size(template) - 1', 1)}, cast(array() as array<bigint>))"))
-    two = one.withColumn("fours", F.expr(f"if(size(pairs) >= 3, {_paired('pairs', 'pairs', 'size(pairs) - 2', 2)}, cast(array() as array<bigint>))"))
-    return two.withColumn("windows", F.expr(f"if(size(fours) >= 3, {_paired('fours', 'pairs', 'size(fours) - 2', 4)}, cast(array() as array<bigint>))")).drop("pairs", "fours")
+def with_windows(rows: DataFrame, template: str, out: str) -> DataFrame:
+    """Adds ``out`` (hash of each window of the template); by doubling: 2, 4 and 4 + 2 tokens."""
+    none = "cast(array() as array<bigint>)"
+    one = rows.withColumn("pairs", F.expr(f"if(size({template}) >= {WINDOW}, {_paired(template, template, f'size({template}) - 1', 1)}, {none})"))
+    two = one.withColumn("fours", F.expr(f"if(size(pairs) >= 3, {_paired('pairs', 'pairs', 'size(pairs) - 2', 2)}, {none})"))
+    return two.withColumn(out, F.expr(f"if(size(fours) >= 3, {_paired('fours', 'pairs', 'size(fours) - 2', 4)}, {none})")).drop("pairs", "fours")
 
 
 def _prepared(table: DataFrame, id_col: str, text_col: str) -> DataFrame:
     rows = table.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).where("id is not null")
-    return with_windows(rows.select("id", F.expr(tokens("text")).alias("tokens")).select("id", "tokens", F.expr(template("tokens")).alias("template")))
+    named = rows.select("id", F.expr(tokens("text")).alias("tokens")).select("id", "tokens", F.expr(template("tokens")).alias("template"))
+    both = named.withColumn("plain", F.expr(nameless("tokens", "template")))
+    return with_windows(with_windows(both, "template", "windows"), "plain", "plain_windows")
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", least_cover: float = 0.5) -> DataFrame:
     """One row for each document and item that leaks into it: doc_id, item_id, cover, n_slots, n_changed, reparameterised."""
     items = _prepared(benchmark, item_col, item_text_col).dropDuplicates(["id"])
     # a window says something if at least half of it are words
-    placed = items.select(F.col("id").alias("item_id"), "template", F.posexplode_outer("windows").alias("item_at", "window"))
-    spoken = placed.where(F.expr(f"size(filter(slice(template, item_at + 1, {WINDOW}), x -> x > 3 or x < 1)) * 2 >= {WINDOW}")).select("item_id", "item_at", "window")
-    total = spoken.groupBy("item_id").agg(F.count("*").alias("item_windows"))
+    forms = F.explode(F.array(*(F.struct(F.lit(k).alias("form"), F.col(t).alias("form_template"), F.col(w).alias("form_windows")) for k, t, w in ((0, "template", "windows"), (1, "plain", "plain_windows")))))
+    placed = items.select(F.col("id").alias("item_id"), forms.alias("f")).select("item_id", "f.form", "f.form_template", F.posexplode_outer("f.form_windows").alias("item_at", "window"))
+    spoken = placed.where(F.expr(f"size(filter(slice(form_template, item_at + 1, {WINDOW}), x -> x > 3 or x < 1)) * 2 >= {WINDOW}")).select("item_id", "form", "item_at", "window")
+    total = spoken.groupBy("item_id", "form").agg(F.count("*").alias("item_windows"))
     held = spoken.limit(MOST_BROADCAST + 1).count()
     small = (lambda d: F.broadcast(d)) if held <= MOST_BROADCAST else (lambda d: d)
 
     # the outer form: the optimiser would copy all of the expressions above into a filter on their size
-    seen = _prepared(docs, id_col, text_col).select(F.col("id").alias("doc_id"), F.posexplode_outer("windows").alias("doc_at", "window"))
-    hits = seen.join(small(spoken), "window").select("doc_id", "item_id", "item_at", (F.col("doc_at") - F.col("item_at")).alias("shift"))
-    lined = hits.groupBy("doc_id", "item_id", "shift").agg(F.count_distinct("item_at").alias("n"), F.sort_array(F.collect_set("item_at")).alias("item_ats"))
+    pairs = F.expr("zip_with(windows, plain_windows, (x, y) -> if(x = y, array(x), array(x, y)))")
+    seen = _prepared(docs, id_col, text_col).select(F.col("id").alias("doc_id"), F.posexplode_outer(pairs).alias("doc_at", "both")).select("doc_id", "doc_at", F.explode_outer("both").alias("window"))
+    hits = seen.join(small(spoken), "window").select("doc_id", "item_id", "form", "item_at", (F.col("doc_at") - F.col("item_at")).alias("shift"))
+    lined = hits.groupBy("doc_id", "item_id", "form", "shift").agg(F.count_distinct("item_at").alias("n"), F.sort_array(F.collect_set("item_at")).alias("item_ats"))
     # one alignment may be cut by an inserted word: the cover counts all, the slots use the best
-    best = lined.groupBy("doc_id", "item_id").agg(
+    best = lined.groupBy("doc_id", "item_id", "form").agg(
         F.size(F.array_distinct(F.flatten(F.collect_list("item_ats")))).alias("covered"), F.max_by(F.struct("shift", "item_ats"), F.struct(F.col("n"), -F.col("shift"))).alias("top")
     )
-    near = best.join(small(total), "item_id").withColumn("cover", F.col("covered") / F.col("item_windows")).where(F.col("cover") >= least_cover).select("doc_id", "item_id", "cover", "top")
+    near = best.join(small(total), ["item_id", "form"]).withColumn("cover", F.col("covered") / F.col("item_windows")).where(F.col("cover") >= least_cover).select("doc_id", "item_id", "form", "cover", "top")
 
     originals = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("doc_text"))
     asked = small(items.select(F.col("id").alias("item_id"), F.col("tokens").alias("item_tokens"), F.col("template").alias("item_template")))
     both = originals.join(near, "doc_id").join(asked, "item_id").withColumn("doc_tokens", F.expr(tokens("doc_text"))).drop("doc_text")
     at = f"array_distinct(flatten(transform(top.item_ats, p -> sequence(p, p + {WINDOW - 1}))))"
     slots = f"transform(filter({at}, p -> item_template[p] between 1 and 3), p -> named_struct('v', lower(item_tokens[p]), 'd', lower(get(doc_tokens, p + top.shift))))"
-    valued = both.withColumn("slots", F.expr(slots)).select("doc_id", "item_id", "cover", "slots")
+    valued = both.withColumn("slots", F.expr(slots)).select("doc_id", "item_id", "form", "cover", "slots")
     judged = valued.select(
         "doc_id",
         "item_id",
+        "form",
         F.round("cover", 6).alias("cover"),
         F.size("slots").cast("long").alias("n_slots"),
         F.expr("cast(size(filter(slots, s -> not (s.v <=> s.d))) as bigint)").alias("n_changed"),
         F.expr("size(array_distinct(slots)) = size(array_distinct(transform(slots, s -> s.v))) and forall(slots, s -> s.d is not null)").alias("consistent"),
     )
-    return judged.where("consistent").groupBy("doc_id", "item_id").agg(F.max("cover").alias("cover"), F.max("n_slots").alias("n_slots"), F.min("n_changed").alias("n_changed")).withColumn("reparameterised", F.col("n_changed") > 0)
+    return judged.where("consistent and (form = 0 or n_changed = 0)").groupBy("doc_id", "item_id").agg(F.max("cover").alias("cover"), F.max("n_slots").alias("n_slots"), F.min("n_changed").alias("n_changed")).withColumn("reparameterised", F.col("n_changed") > 0)

@@ -158,6 +158,9 @@ def test_compression_bands(spark, docs, nothing):
     more = spark.createDataFrame([(1, noise), (2, prose(5, 300)), (3, (prose(6, 30) + " ") * 40), (4, lines)], "doc_id bigint, text string")
     got = {r["doc_id"]: r for r in cb.compression_bands(more).collect()}
     assert [got[i]["kept"] for i in (1, 2, 3)] == [False, True, False] and got[4]["n_dup_lines"] == 3
+    low, high = cb.PROSE.limits(cb.PROSE.whole, np.array([10, 300, 600, 4096, 16384]), cb.PROSE.rise)
+    assert list(low) == [0.0, 1.05, 1.2, 1.5, 1.5] and high[2] == pytest.approx(2.1 + 0.1 * math.log2(600 / 512)) and high[3:] == pytest.approx([2.4, 2.6])
+    assert not cb.compression_bands(more, rules=cb.PROSE).where("doc_id = 3 and kept").count()
     assert not got[1]["base_failed"] and cb.compression_bands(nothing).count() == 0
 
 
@@ -228,10 +231,10 @@ def test_decontamination(spark, nothing):
     changed = item.replace("Anna", "Peter").replace("12", "40").replace("20", "95").replace("3 kg", "7 kg")
     broken = item.replace("Anna", "Peter", 1).replace("12", "40").replace("sale", "sale of Maria")
     items = spark.createDataFrame([(1, item, "x"), (2, prose(9, 40), "x"), (3, "tiny", "x"), (4, None, "x")], "item_id bigint, text string, window string")
-    rows = [(1, f"{prose(1, 50)}. {item} {prose(2, 50)}"), (2, f"{prose(3, 20)} {changed}\n{prose(4, 9)}"), (3, f"{prose(5, 20)} {broken}"), (4, prose(6, 80)), (5, prose(9, 40).upper()), (6, None), (None, item), (7, " ".join(item.split()[:8]))]
+    rows = [(1, f"{prose(1, 50)}. {item} {prose(2, 50)}"), (2, f"{prose(3, 20)} {changed}\n{prose(4, 9)}"), (3, f"{prose(5, 20)} {broken}"), (4, prose(6, 80)), (5, prose(9, 40).upper()), (6, None), (None, item), (7, " ".join(item.split()[:8])), (8, item.upper() + "!!"), (9, f"{prose(8, 30)} {item.lower()}")]
     docs = spark.createDataFrame(rows, "doc_id bigint, text string")
     got = {(r["doc_id"], r["item_id"]): (r["n_changed"], r["reparameterised"]) for r in tl.find_leaks(docs, items).collect()}
-    assert set(got) == {(1, 1), (2, 1), (5, 2)} and got[1, 1] == (0, False) and got[2, 1][1]
+    assert set(got) == {(1, 1), (2, 1), (5, 2), (8, 1), (9, 1)} and got[8, 1] == got[9, 1] == (0, False) and got[1, 1] == (0, False) and got[2, 1][1]
     assert tl.find_leaks(nothing, items).count() == 0 and tl.find_leaks(docs, items.limit(0)).count() == 0
     plan = tl.find_leaks(docs, items)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Arrow|Pandas", plan)
