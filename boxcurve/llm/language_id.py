@@ -196,7 +196,7 @@ def fit(train: DataFrame, *, text_col: str = "text", label_col: str = "lang", or
     return fit_profiles(x[filled], [r["label"] for r, ok in zip(got, filled, strict=True) if ok])
 
 
-def _predictor(model: Model):
+def _predictor(model: Model, carry: tuple[str, ...]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids, texts, rest = batch.column(0), batch.column(1), batch.column(2)
@@ -212,18 +212,23 @@ def _predictor(model: Model):
                     best, score = np.where(letters, best, len(model.languages)), np.where(letters, score, 0.0)
                 else:
                     best, score = np.zeros(len(letters), np.int64), np.zeros(len(letters))
-                yield pa.record_batch([ids.slice(chunk.lo, chunk.hi - chunk.lo), rest.slice(chunk.lo, chunk.hi - chunk.lo), pa.array(names[best].tolist(), pa.string()), pa.array(score, pa.float64())], names=["doc_id", "held_out", "lang_pred", "score"])
+                cut = lambda column: column.slice(chunk.lo, chunk.hi - chunk.lo)  # noqa: B023, E731
+                others = [cut(texts if c == "text" else batch.column(c)) for c in carry]
+                yield pa.record_batch([cut(ids), cut(rest), pa.array(names[best].tolist(), pa.string()), pa.array(score, pa.float64()), *others], names=["doc_id", "held_out", "lang_pred", "score", *carry])
 
     return run
 
 
-def predict(docs: DataFrame, model: Model, *, id_col: str = "doc_id", text_col: str = "text", held_out: str = "false") -> DataFrame:
-    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.expr(held_out).alias("held_out"))
-    return texts.mapInArrow(_predictor(model), "doc_id bigint, held_out boolean, lang_pred string, score double")
+def predict(docs: DataFrame, model: Model, *, id_col: str = "doc_id", text_col: str = "text", held_out: str = "false", carry: tuple[str, ...] = ()) -> DataFrame:
+    """Per document: doc_id, held_out, lang_pred, score and the columns to carry (``text`` is the text that was read)."""
+    others = [c for c in carry if c != "text"]
+    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.expr(held_out).alias("held_out"), *others)
+    kinds = "".join(f", `{c}` {texts.schema[c].dataType.simpleString()}" for c in carry)
+    return texts.mapInArrow(_predictor(model, carry), f"doc_id bigint, held_out boolean, lang_pred string, score double{kinds}")
 
 
-def identify(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", sample: int = 400) -> DataFrame:
+def identify(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", sample: int = 400, carry: tuple[str, ...] = ()) -> DataFrame:
     """Per document: doc_id, held_out, lang_pred, score.  Learns from documents with crc32(id) mod 3 other than 1."""
     held = f"coalesce(pmod(crc32(cast({id_col} as string)), 3) = 1, false)"
     model = fit(docs.where(~F.expr(held)), text_col=text_col, label_col=label_col, order_col=id_col, sample=sample)
-    return predict(docs, model, id_col=id_col, text_col=text_col, held_out=held)
+    return predict(docs, model, id_col=id_col, text_col=text_col, held_out=held, carry=carry)

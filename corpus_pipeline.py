@@ -21,12 +21,12 @@ LEAST_LANGUAGE_SCORE = 0.2
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents in a language that is known; ``lang`` becomes the predicted one."""
-    named = language_id.identify(docs).where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_LANGUAGE_SCORE)).select("doc_id", "lang_pred").dropDuplicates(["doc_id"])
-    return docs.drop("lang").join(named, "doc_id").select("doc_id", "text", F.col("lang_pred").alias("lang"), "source", "n_chars")
+    named = language_id.identify(docs, carry=("text", "source", "n_chars"))
+    return named.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_LANGUAGE_SCORE)).select("doc_id", "text", F.col("lang_pred").alias("lang"), "source", "n_chars")
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of linked documents the one with the smallest id stays."""
+    """Of each group of linked documents the one with the smallest id stays; rows without an id cannot be told apart and go."""
     groups = parity_join.ngram_jaccard_components(docs)
     first = groups.where("doc_id = component_id").select("doc_id").distinct()
     # rows that repeat an id are copies as well

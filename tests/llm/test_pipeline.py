@@ -1,7 +1,9 @@
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline as cp
 from boxcurve.llm import parity_join, personal_data, template_leaks
+from boxcurve.llm.scratch import Scratch
 
 
 def test_stages_in_turn(spark, sf):
@@ -28,6 +30,21 @@ def test_stages_in_turn(spark, sf):
     assert counts and max(counts.values()) <= 2 and set(counts) <= kept
 
 
+def test_odd_rows(spark, sf):
+    """Nulls, empty texts, repeated ids and extra columns pass through every stage."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").limit(60)
+    odd = spark.createDataFrame([(9001, None, None, None, None), (9002, "", "en", None, 0), (None, "the and of the", None, "a", 3), (9003, "the of and " * 9, "en", None, None), (9003, "the of and " * 9, "en", None, None)], docs.schema)
+    rows = docs.unionByName(odd).withColumns({"score": F.lit(1), "size": F.lit("x"), "copies": F.lit(2)})
+    for _, stage in cp.STAGES[:-1]:
+        rows = stage(spark, rows, sf)
+        assert rows.columns == docs.columns
+        rows = Scratch(spark, "odd").keep(rows, "stage")
+    kept = [r["doc_id"] for r in rows.collect()]
+    assert kept.count(9003) == 1 and not {None, 9001, 9002} & set(kept)
+    assert set(cp.STAGES[-1][1](spark, rows, sf).select("doc_id").toPandas()["doc_id"]) <= set(kept)
+    assert cp.STAGES[-1][1](spark, rows.limit(0), sf).count() == 0
+
+
 def test_names():
     assert cp.ORACLE_SQL is None and all(callable(f) for _, f in cp.STAGES)
 
