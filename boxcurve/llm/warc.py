@@ -5,9 +5,17 @@ record a member, of bounded size.  ``spark.read.format("binaryFile")`` gives the
 for files from elsewhere (``path``, ``content``).  Rows live in any store Spark can write.
 
 The reader checks each member (gzip CRC and length), version line, header, Content-Length and
-digests.  Where a check fails it looks for the next gzip magic that opens a valid member, or the
-next version line in plain text, goes on from there, and reports the bytes between as a
-quarantined gap with the reason.
+digests.  A member may hold any number of records.  Where a record fails, the reader looks for the
+next version line in the member's text and goes on from there.  Where a member fails (CRC, deflate
+data, cut end), what can be decoded of it is read in the same way, and the reader then looks for
+the next gzip magic or version line in the file.  After a CRC or deflate error only records that a
+digest confirms are taken, as any byte may be wrong; ``reason`` of a record from a failed member
+names the failure, as digests do not cover headers.
+
+What is passed over is reported as a gap with the reason.  ``start`` and ``end`` are offsets in the
+file; ``inner_start`` and ``inner_end`` are offsets in the member's text, null for plain text and
+for gaps that are not part of a member whose records are read, and ``inner_end`` is null where a
+failed member's text is lost to its end.
 
 Nulls: a null payload is empty, a null url is left out, a null page_id gives a record
 without one.  Payloads shorter than ``least_bytes`` are never revisits.  Of rows that repeat
@@ -32,6 +40,7 @@ _HTTP = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\n\r\n"
 _DATE = "2024-01-01T00:00:00Z"
 _MAGIC = b"\x1f\x8b\x08"
 _URN = "urn:page:"
+_CUT = "gzip: the member does not end"
 
 
 def _b32(hex_digest: str) -> str:
@@ -110,16 +119,26 @@ class _Bad(Exception):
     pass
 
 
-def _member(data: bytes, at: int) -> tuple[bytes, int]:
-    """The text of the gzip member at ``at`` and where it ends; zlib checks CRC and length."""
+def _member(data: bytes, at: int) -> tuple[bytes, int, str]:
+    """What can be decoded of the gzip member at ``at``, where that ends, and what is wrong; zlib checks CRC and length."""
+    view = memoryview(data)
     z = zlib.decompressobj(31)
     try:
-        raw = z.decompress(memoryview(data)[at:])
+        raw = z.decompress(view[at:])
+        return (raw, len(data) - len(z.unused_data), "") if z.eof else (raw, len(data), _CUT)
     except zlib.error as e:
-        raise _Bad(f"gzip: {e}") from None
-    if not z.eof:
-        raise _Bad("gzip: the member does not end")
-    return raw, len(data) - len(z.unused_data)
+        why = f"gzip: {e}"
+    # zlib gives nothing of a call that fails: shorter and shorter steps up to the byte that does
+    z, parts, step = zlib.decompressobj(31), [], 4096
+    while True:
+        held = z.copy()
+        try:
+            parts.append(z.decompress(view[at : at + step]))
+            at += step
+        except zlib.error:
+            if step == 1:
+                return b"".join(parts), at, why
+            z, step = held, step // 16 or 1
 
 
 def _record(raw: bytes, at: int) -> tuple[dict, int]:
@@ -144,6 +163,7 @@ def _record(raw: bytes, at: int) -> tuple[dict, int]:
         raise _Bad("Content-Length does not lead to the end of the record")
     block = raw[start:end]
     named = _hex(head.get("warc-block-digest"))
+    sure = bool(named)
     if named and hashlib.sha1(block).hexdigest() != named:
         raise _Bad("block digest differs")
     split = block.find(b"\r\n\r\n")
@@ -151,49 +171,95 @@ def _record(raw: bytes, at: int) -> tuple[dict, int]:
     named = _hex(head.get("warc-payload-digest"))
     if named and head.get("warc-type") == "response" and hashlib.sha1(payload).hexdigest() != named:
         raise _Bad("payload digest differs")
-    return {"head": head, "payload": payload}, end + 4
+    sure = sure or bool(named and head.get("warc-type") == "response")
+    return {"head": head, "payload": payload, "sure": sure, "note": None}, end + 4
 
 
-def read_archive(data: bytes) -> Iterator[tuple[str, int, int, object]]:
-    """``("record", start, end, record)`` and ``("gap", start, end, reason)`` in order; offsets are of the file."""
-    at, gap, reason = 0, None, ""
-    while at < len(data):
+def _records(raw: bytes, why: str) -> list[tuple[int, int | None, object]]:
+    """(start, end, record or reason of a gap) of a member's text in order; ``why`` tells what is wrong with the member."""
+    out, at, gap, reason = [], 0, None, ""
+    while at < len(raw):
         try:
-            found = []
-            if data[at : at + 3] == _MAGIC:
-                raw, end = _member(data, at)
-                inner = 0
-                while inner < len(raw):
-                    rec, inner = _record(raw, inner)
-                    found.append(rec)
-                if not found:
-                    raise _Bad("an empty member")
-            elif data[at : at + 5] == b"WARC/":
-                rec, end = _record(data, at)
-                found = [rec]
-            else:
-                raise _Bad("neither a gzip member nor a version line")
+            rec, end = _record(raw, at)
+            # a cut leaves the text before it as it was, other damage may have changed any of it
+            if why and why != _CUT and not rec["sure"]:
+                raise _Bad("no digest confirms this record of a failed member")
         except _Bad as e:
             if gap is None:
                 gap, reason = at, str(e)
-            steps = [p for p in (data.find(_MAGIC, at + 1), data.find(b"WARC/1.", at + 1)) if p >= 0]
-            at = min(steps, default=len(data))
+            at = raw.find(b"WARC/", at + 1)
+            at = len(raw) if at < 0 else at
             continue
         if gap is not None:
-            yield "gap", gap, at, reason
+            out.append((gap, at, reason))
             gap = None
-        for rec in found:
-            yield "record", at, end, rec
+        out.append((at, end, rec | {"note": why or None}))
         at = end
-    if gap is not None:
-        yield "gap", gap, len(data), reason
+    if why:
+        out.append((len(raw) if gap is None else gap, None, f"{why}; {reason}" if gap is not None else why))
+    elif gap is not None:
+        out.append((gap, at, reason))
+    return out
+
+
+def _shown(parts: list, start: int, end: int) -> Iterator[tuple]:
+    for a, b, x in parts:
+        yield "record" if isinstance(x, dict) else "gap", start, end, x, a, b
+
+
+def _told(data: bytes, lost: list[tuple[int, int, str, list]], end: int) -> Iterator[tuple]:
+    """What failed before ``end``: each entry goes up to the next one."""
+    for (start, decoded, reason, parts), stop in zip(lost, [*(x[0] for x in lost[1:]), end], strict=False):
+        if parts and decoded > stop:  # what follows a cut was decoded as if it were part of the member
+            raw, _, why = _member(memoryview(data)[:stop], start)
+            parts = _records(raw, why or reason)
+        yield from _shown(parts or [(None, None, reason)], start, stop)
+
+
+def read_archive(data: bytes) -> Iterator[tuple[str, int, int, object, int | None, int | None]]:
+    """``("record", start, end, record, inner_start, inner_end)`` and ``("gap", start, end, reason, inner_start, inner_end)`` in order."""
+    at, lost = 0, []  # start, end, reason and readable parts of what has failed since the last success
+    decoded, known = 0, []  # how far the last failed member was decoded, and its records
+    while at < len(data):
+        parts, why, end = [], "", at
+        try:
+            if data[at : at + 3] == _MAGIC:
+                raw, end, why = _member(data, at)
+                parts = _records(raw, why)
+                if not any(isinstance(x, dict) for *_, x in parts):
+                    raise _Bad(why or (parts[0][2] if parts else "an empty member"))
+            elif data[at : at + 5] == b"WARC/":
+                rec, end = _record(data, at)
+                parts = [(None, None, rec)]
+            else:
+                raise _Bad("neither a gzip member nor a version line")
+            if at < decoded and any(data[at:end] in text for text in known):  # a member that stores instead of compressing
+                why = ""
+                raise _Bad("read before")
+        except _Bad as e:
+            if not lost:
+                lost.append((at, end, str(e), []))
+            if end > at and not why:
+                at = end
+                continue
+        else:
+            if not why:
+                yield from _told(data, lost, at)
+                yield from _shown(parts, at, end)
+                at, lost, decoded = end, [], 0
+                continue
+            lost.append((at, end, why, parts))
+            decoded, known = end, [raw[a:b] for a, b, x in parts if isinstance(x, dict)]
+        steps = [p for p in (data.find(_MAGIC, at + 1), data.find(b"WARC/", at + 1)) if p >= 0]
+        at = min(steps, default=len(data))
+    yield from _told(data, lost, at)
 
 
 _SCHEMA = pa.schema(
     [("archive", pa.string()), ("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64()), ("reason", pa.string()), ("page_id", pa.int64()), ("url", pa.string())]
-    + [("payload_bytes", pa.int64()), ("payload_digest", pa.string()), ("record_type", pa.string()), ("refers_to", pa.int64()), ("payload", pa.binary())]
+    + [("payload_bytes", pa.int64()), ("payload_digest", pa.string()), ("record_type", pa.string()), ("refers_to", pa.int64()), ("payload", pa.binary()), ("inner_start", pa.int64()), ("inner_end", pa.int64())]
 )
-_DDL = "archive string, kind string, start bigint, `end` bigint, reason string, page_id bigint, url string, payload_bytes bigint, payload_digest string, record_type string, refers_to bigint, payload binary"
+_DDL = "archive string, kind string, start bigint, `end` bigint, reason string, page_id bigint, url string, payload_bytes bigint, payload_digest string, record_type string, refers_to bigint, payload binary, inner_start bigint, inner_end bigint"
 
 
 def _page(urn: str | None) -> int | None:
@@ -206,15 +272,15 @@ def _reader(with_payload: bool):
         for batch in batches:
             for i in range(batch.num_rows):
                 name, rows, size = batch.column(0)[i].as_py(), [], 0
-                for kind, start, end, got in read_archive(batch.column(1)[i].as_py() or b""):
+                for kind, start, end, got, *inner in read_archive(batch.column(1)[i].as_py() or b""):
                     if kind == "gap":
-                        rows.append((name, kind, start, end, got, *[None] * 7))
+                        rows.append((name, kind, start, end, got, *[None] * 7, *inner))
                     else:
                         head, payload = got["head"], got["payload"]
                         revisit = head.get("warc-type") == "revisit"
                         length = int(head["x-payload-length"]) if revisit and head.get("x-payload-length", "").isdigit() else len(payload)
                         digest = _hex(head.get("warc-payload-digest")) if revisit else hashlib.sha1(payload).hexdigest()
-                        rows.append((name, kind, start, end, None, _page(head.get("warc-record-id")), head.get("warc-target-uri"), length, digest, head.get("warc-type"), _page(head.get("warc-refers-to")), payload if with_payload and not revisit else None))
+                        rows.append((name, kind, start, end, got["note"], _page(head.get("warc-record-id")), head.get("warc-target-uri"), length, digest, head.get("warc-type"), _page(head.get("warc-refers-to")), payload if with_payload and not revisit else None, *inner))
                         size += len(payload) if with_payload else 0
                     if len(rows) >= 5000 or size >= 4_000_000:
                         yield pa.record_batch([pa.array(x, f.type) for x, f in zip(zip(*rows, strict=True), _SCHEMA, strict=True)], schema=_SCHEMA)

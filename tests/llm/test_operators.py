@@ -187,6 +187,54 @@ def test_warc_round_trip_and_salvage(spark):
     assert warc.round_trip(pages.limit(0)).count() == 0
 
 
+def test_warc_salvage_within_members(spark):
+    """Members of many records: one bad record, a bad CRC, a cut tail, damaged data."""
+    body = lambda i: (f"body {i} " + prose(i, 60)).encode()
+    texts = [warc.record_bytes(i, "u", body(i), hashlib.sha1(body(i)).hexdigest(), len(body(i)), None) for i in range(6)]
+    page = lambda x: warc._page(x[3]["head"]["warc-record-id"])
+    pages_of = lambda seen: [page(x) for x in seen if x[0] == "record"]
+    ends = [sum(map(len, texts[: i + 1])) for i in range(6)]
+    whole = b"".join(texts)
+    for level in (0, 1):
+        for old, new in ((b"WARC/1.1", b"WURC/1.1"), (b"Content-Length: ", b"Content-Length: 9"), (b"body 2", b"bady 2")):
+            seen = list(warc.read_archive(warc.gzip_member(texts[0], level) + warc.gzip_member(b"".join(texts[1:2] + [texts[2].replace(old, new)] + texts[3:]), level)))
+            assert pages_of(seen) == [0, 1, 3, 4, 5]
+            (gap,) = [x for x in seen if x[0] == "gap"]
+            longer = len(new) - len(old)
+            assert gap[1:3] == seen[-1][1:3] and gap[4:] == (len(texts[1]), len(texts[1]) + len(texts[2]) + longer)
+        one = warc.gzip_member(whole, level)
+        after = warc.gzip_member(texts[0], level) + texts[1]
+        crc = bytearray(one)
+        crc[-8] ^= 0xFF
+        seen = list(warc.read_archive(bytes(crc) + after))
+        assert pages_of(seen) == [0, 1, 2, 3, 4, 5, 0, 1] and all((x[3]["note"] or "").startswith("gzip") for x in seen if x[0] == "record" and x[1] == 0)
+        assert [x[1:3] + x[4:] for x in seen if x[0] == "gap"] == [(0, len(one), len(whole), None)]
+        for cut in (len(one) // 2, len(one) - 1):
+            held = sum(e <= len(warc.zlib.decompressobj(31).decompress(one[:cut])) for e in ends)
+            assert 1 < held
+            for tail, more in ((b"", []), (after, [0, 1])):
+                seen = list(warc.read_archive(one[:cut] + tail))
+                assert pages_of(seen) == [*range(held), *more]
+                assert {x[2] for x in seen if x[1] == 0} == {cut}
+                assert [x[4:] for x in seen if x[0] == "gap"] == [(ends[held - 1], None)]
+        for at in range(20, len(one), 97):
+            hit = bytearray(one)
+            hit[at] ^= 0x10
+            seen = list(warc.read_archive(bytes(hit) + after))
+            got = [x[3]["payload"] for x in seen if x[0] == "record"]
+            assert got[-2:] == [body(0), body(1)] and got[:-2] == sorted(set(got[:-2])) and set(got) <= set(map(body, range(6)))
+            assert all(x[3]["note"] for x in seen[:-2] if x[0] == "record") and seen[-3][0] == "gap"
+            assert level or len(got) >= 7
+    bare = [b"WARC/1.0\r\nWARC-Type: resource\r\nContent-Length: 4\r\n\r\nabc%d\r\n\r\n" % i for i in range(3)]
+    one = bytearray(warc.gzip_member(b"".join(bare)))
+    assert [x[0] for x in warc.read_archive(bytes(one[:-3]))] == ["record"] * 3 + ["gap"]
+    one[-8] ^= 0xFF
+    assert [x[0] for x in warc.read_archive(bytes(one))] == ["gap"]
+    files = spark.createDataFrame([("a", bytes(crc))], "path string, content binary")
+    rows = warc.read_archives(files).collect()
+    assert [r["page_id"] for r in rows if r["kind"] == "record"] == list(range(6)) and rows[-1]["kind"] == "gap" and rows[-1]["inner_start"] == len(whole)
+
+
 BASE = {
     "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+",
     "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)",
