@@ -9,6 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.positions import add_positions
 from .tables import load
 
 #: Published coordinate ranges that real footprints are rescaled to.
@@ -49,28 +50,40 @@ def _modulo(c: str, n: int) -> Column:
 LINE_ID = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "l_shipdate")
 
 
-def pseudo_boxes(spark: SparkSession, sf_dir: str, replica: int = 0) -> DataFrame:
+def pseudo_boxes(spark: SparkSession, sf_dir: str, replica: int | str = 0, *carry: str, lines: DataFrame | None = None) -> DataFrame:
     """Each order line as an integer box in [200, 240] x [900, 965], by modular arithmetic on its keys.
 
+    ``replica`` is a number, or a column of ``lines`` that numbers copies of a line.
+
     The id packs the rank-free identity of a line: its hash in 62 bits is taken over the six
     columns that are unique together, so no global numbering is needed.
     """
-    lines = load(spark, sf_dir, "lineitem")
+    lines = load(spark, sf_dir, "lineitem") if lines is None else lines
     q = F.col("l_quantity").cast("long")
     made = lines.select(
         *LINE_ID,
+        *carry,
         F.expr(f"pmod(l_orderkey + 11 * {replica}, 41)").alias("a"),
         F.expr(f"pmod(l_partkey * 7 + 11 * {replica}, 41)").alias("b"),
         F.expr(f"pmod(l_suppkey * 13 + l_linenumber * 29 + 11 * {replica}, 66)").alias("c"),
-        (F.pmod(q * 17 + F.col("l_orderkey") + 11 * replica, F.lit(66))).alias("d"),
+        (F.pmod(q * 17 + F.col("l_orderkey") + F.expr(f"11 * {replica}"), F.lit(66))).alias("d"),
     )
     md5 = F.md5(F.concat_ws("|", *(F.col(c).cast("string") for c in LINE_ID[:4]), _cents(F.col("l_extendedprice")).cast("string"), _days("l_shipdate").cast("string")))
     ident = F.conv(F.substring(md5, 1, 15), 16, 10).cast("long")
     return made.select(
-        (ident + replica).alias("id"), (F.least("a", "b") + 200).alias("xmin"), (F.least("c", "d") + 900).alias("ymin"), (F.greatest("a", "b") + 200).alias("xmax"), (F.greatest("c", "d") + 900).alias("ymax")
+        (ident + F.expr(f"{replica}")).alias("id"), (F.least("a", "b") + 200).alias("xmin"), (F.least("c", "d") + 900).alias("ymin"), (F.greatest("a", "b") + 200).alias("xmax"), (F.greatest("c", "d") + 900).alias("ymax"), *carry
     )
 
 
+def pseudo_ladder(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
+    """Pseudo boxes with ``place``: the lines in the order of their ids, then their replicas 1, 2, ... until there are ``n`` rows; sets of fewer rows are those with lower places."""
+    lines = load(spark, sf_dir, "lineitem")
+    copies = -(-n // max(1, lines.count()))
+    many = lines.withColumn("replica", F.explode(F.sequence(F.lit(0), F.lit(max(1, copies) - 1))))
+    made = pseudo_boxes(spark, sf_dir, "replica", "replica", lines=many)
+    return add_positions(made, ["replica", "id", *BOX], "place").where(F.col("place") < n).select("id", *BOX, "place")
+
+
 def line_boxes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Each line with its order: order day and ship day by price after discount and after tax (whole cents)."""
     lines, orders = load(spark, sf_dir, "lineitem"), load(spark, sf_dir, "orders")

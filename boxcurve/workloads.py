@@ -26,6 +26,8 @@ PUBLISHED = (315815.56, 233211.34, 316222.28, 233565.4)
 REGIONS = {1: (205, 905, 212, 915), 2: (215, 920, 225, 935), 3: (228, 940, 236, 955), 4: (202, 950, 238, 962)}
 ORDERS = {"order": 19, "vector": 19, "pseudo": 10}
 SETS: dict[str, Callable[[SparkSession, str], DataFrame]] = {"order": bx.order_boxes, "vector": bx.vector_boxes, "pseudo": bx.pseudo_boxes}
+#: Published sizes of the pseudo sets.
+LADDER = (100_000, 200_000, 400_000, 800_000, 1_200_000)
 KS = (10, 20, 40)
 FACTORS = (1, 2, 4)
 SHIFTS = (0, 5, 10, 20, 40)
@@ -48,6 +50,12 @@ def box_index(spark: SparkSession, sf_dir: str, name: str, curve: str) -> index.
     return _once(spark, sf_dir, ("index", name, curve), lambda: index.build(box_set(spark, sf_dir, name), GridSpec.identity(ORDERS[name]), curve, rows_per_shard=50_000))
 
 
+def ladder_index(spark: SparkSession, sf_dir: str, n: int, curve: str, most: int = max(LADDER)) -> index.BoxIndex:
+    """The index of the first n boxes of the pseudo ladder, which is made once for all sizes up to ``most``."""
+    boxes = _once(spark, sf_dir, ("ladder", most), lambda: Scratch(spark, "boxes").keep(bx.pseudo_ladder(spark, sf_dir, most), "ladder"))
+    return _once(spark, sf_dir, ("ladder index", most, n, curve), lambda: index.build(boxes.where(F.col("place") < n), GridSpec.identity(ORDERS["pseudo"]), curve, rows_per_shard=50_000))
+
+
 def drawn(boxes: DataFrame, n: int, turn: int = 0) -> DataFrame:
     """qid, q_box of the n boxes whose id hashes lowest: a sample that every engine can repeat."""
     return probe.as_queries(boxes.orderBy(F.pmod(F.col("id") * DRAW[0] + turn * DRAW[2], F.lit(DRAW[1])), "id").limit(n))
@@ -197,17 +205,28 @@ def key_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-def storage_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Bytes of stored tables (key text and box), three copies, by share of the pseudo set and index kind."""
+def key_bytes_ladder(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = LADDER) -> DataFrame:
+    """The two published indexes on each size of the pseudo ladder."""
+    parts = []
+    for n in sizes:
+        for curve, c in (("zorder", "base2"), ("hilbert", "base10")):
+            text = ladder_index(spark, sf_dir, n, curve, max(sizes)).rows.select(codec.encode(ORDERS["pseudo"], c).alias("text"))
+            parts.append(cost.key_length(text, "text").select(F.lit(curve).alias("curve"), F.lit(c).alias("codec"), "n", "key_bytes"))
+    return reduce(DataFrame.unionByName, parts)
+
+
+def storage_grid(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = LADDER) -> DataFrame:
+    """Bytes of stored tables (key text and box), three copies, by size of the pseudo ladder and index kind; the gain is over Z-order in base 2 at the same size."""
     out = []
     scratch = Scratch(spark, "storage")
-    for curve, c in (("zorder", "base2"), ("hilbert", "base10")):
-        rows = box_index(spark, sf_dir, "pseudo", curve).rows
-        text = rows.select(codec.encode(ORDERS["pseudo"], c).alias("key"), "id", *BOX)
-        _, path = scratch.write(text, f"{curve}-{c}")
-        out.append((curve, c, box_index(spark, sf_dir, "pseudo", curve).n, cost.storage(spark, path)))
-    base = next(b for curve, _, _, b in out if curve == "zorder")
-    return spark.createDataFrame([(*r, round(100 * (1 - r[3] / base), 3)) for r in out], "curve string, codec string, n bigint, stored_bytes bigint, gain_pct double")
+    for size in sizes:
+        for curve, c in (("zorder", "base2"), ("hilbert", "base10")):
+            one = ladder_index(spark, sf_dir, size, curve, max(sizes))
+            text = one.rows.select(codec.encode(ORDERS["pseudo"], c).alias("key"), "id", *BOX)
+            _, path = scratch.write(text, f"{curve}-{c}-{size}")
+            out.append((curve, c, one.n, cost.storage(spark, path)))
+    base = {n: b for curve, _, n, b in out if curve == "zorder"}
+    return spark.createDataFrame([(*r, round(100 * (1 - r[3] / base[r[2]]), 3)) for r in out], "curve string, codec string, n bigint, stored_bytes bigint, gain_pct double")
 
 
 def displacement_grid(spark: SparkSession, sf_dir: str) -> DataFrame:

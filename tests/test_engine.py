@@ -102,3 +102,23 @@ def test_overlapping_pairs(micro):
     got = {(r["a"], r["b"]) for r in windowq.overlapping_pairs(micro, 4, 4).collect()}
     meets = lambda m, n: m[1] <= n[3] and n[1] <= m[3] and m[2] <= n[4] and n[2] <= m[4]
     assert got == {(m[0], n[0]) for m in MICRO for n in MICRO if m[0] < n[0] and meets(m, n)}
+
+
+def test_ladder_of_sizes(spark, sf):
+    from boxcurve import workloads as wl
+    from boxcurve.sources import boxes as bx
+
+    n = spark.read.parquet(f"{sf}/lineitem.parquet").count()
+    sizes = (n // 2, n, 2 * n + 100)
+    rows = bx.pseudo_ladder(spark, sf, max(sizes)).orderBy("place").collect()
+    assert [r["place"] for r in rows] == list(range(max(sizes))) and len({r["id"] for r in rows}) == max(sizes)
+    for k in range(3):
+        want = sorted((tuple(r) for r in bx.pseudo_boxes(spark, sf, k).collect()))[: max(sizes) - k * n]
+        assert [tuple(r)[:5] for r in rows[k * n : (k + 1) * n]] == want
+    kinds = [("zorder", "base2", 40), ("hilbert", "base10", 13)]
+    got = [tuple(r) for r in wl.storage_grid(spark, sf, sizes).collect()]
+    assert [r[:3] for r in got] == [(c, e, s) for s in sizes for c, e, _ in kinds]
+    for a, b in zip(got[::2], got[1::2]):
+        assert a[4] == 0 and b[4] == round(100 * (1 - b[3] / a[3]), 3) and 0 < b[3] < a[3]
+    assert [tuple(r) for r in wl.key_bytes_ladder(spark, sf, sizes).collect()] == [(c, e, s, s * w) for s in sizes for c, e, w in kinds]
+    assert wl.LADDER == (100_000, 200_000, 400_000, 800_000, 1_200_000)
