@@ -43,7 +43,7 @@ def _pseudo(spark: SparkSession, sf_dir: str) -> DataFrame:
 # --- workloads
 for _name in (
     "accuracy_grid_m1 accuracy_grid_m2 accuracy_grid_m2_vector primelog_accuracy mismatch_report distance_error codec_grid key_bytes key_bytes_ladder storage_grid displacement_grid published_rectangle "
-    "shorten_recipe shorten_roundtrip probe_short_keys adaptive_probe adaptive_displacement probe_regions"
+    "shorten_recipe shorten_roundtrip probe_short_keys adaptive_probe adaptive_displacement probe_regions probe_regions_ladder"
 ).split():
     QUERIES[_name] = getattr(wl, _name)
 

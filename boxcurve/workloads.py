@@ -28,6 +28,8 @@ ORDERS = {"order": 19, "vector": 19, "pseudo": 10}
 SETS: dict[str, Callable[[SparkSession, str], DataFrame]] = {"order": bx.order_boxes, "vector": bx.vector_boxes, "pseudo": bx.pseudo_boxes}
 #: Published sizes of the pseudo sets.
 LADDER = (100_000, 200_000, 400_000, 800_000, 1_200_000)
+#: Published k of the probes by region.
+PROBE_KS = (100, 200, 400, 800, 1600, 3200, 6400, 12800)
 KS = (10, 20, 40)
 FACTORS = (1, 2, 4)
 SHIFTS = (0, 5, 10, 20, 40)
@@ -317,3 +319,9 @@ def region_queries(spark: SparkSession) -> DataFrame:
 
 def probe_regions(spark: SparkSession, sf_dir: str, k: int = 100) -> DataFrame:
     return probe.topk_batch(box_index(spark, sf_dir, "pseudo", "hilbert"), region_queries(spark), k)
+
+
+def probe_regions_ladder(spark: SparkSession, sf_dir: str, ks: tuple[int, ...] = PROBE_KS, sizes: tuple[int, ...] = LADDER) -> DataFrame:
+    """k, qid, id, dist2, dist, rnk: each region and k on the largest set of the pseudo ladder."""
+    one = ladder_index(spark, sf_dir, max(sizes), "hilbert", max(sizes))
+    return reduce(DataFrame.unionByName, [probe.topk_batch(one, region_queries(spark), k).select(F.lit(k).alias("k"), "qid", "id", "dist2", "dist", "rnk") for k in ks])

@@ -122,3 +122,28 @@ def test_ladder_of_sizes(spark, sf):
         assert a[4] == 0 and b[4] == round(100 * (1 - b[3] / a[3]), 3) and 0 < b[3] < a[3]
     assert [tuple(r) for r in wl.key_bytes_ladder(spark, sf, sizes).collect()] == [(c, e, s, s * w) for s in sizes for c, e, w in kinds]
     assert wl.LADDER == (100_000, 200_000, 400_000, 800_000, 1_200_000)
+
+
+def test_regions_by_k_and_size(spark, sf):
+    import bench
+    from boxcurve import workloads as wl
+    from boxcurve.operators import probe
+
+    sizes = (3000, 9000)
+    rows = wl.probe_regions_ladder(spark, sf, sizes=sizes).collect()
+    n = {(r["k"], r["qid"]): 0 for r in rows}
+    for r in rows:
+        n[r["k"], r["qid"]] += 1
+    assert set(n) == {(k, r) for k in (100, 200, 400, 800, 1600, 3200, 6400, 12800) for r in wl.REGIONS} and all(n[k, r] == k for k, r in n if k <= 800)
+    one = wl.ladder_index(spark, sf, 9000, "hilbert", 9000)
+    for k in (100, 1600):
+        want = [(r["id"], r["dist2"]) for r in probe.topk(one, wl.REGIONS[2], k).orderBy("rnk").collect()]
+        assert [(r["id"], r["dist2"]) for r in sorted(rows, key=lambda r: r["rnk"]) if (r["k"], r["qid"]) == (k, 2)] == want
+    seen, asked = {}, []
+    timed = wl.cost.time_probe
+    try:
+        wl.cost.time_probe = lambda query, repeats=25: asked.append(repeats) or 0.0
+        bench.latency(spark, seen, sf, sizes)
+    finally:
+        wl.cost.time_probe = timed
+    assert len(seen) == 2 * (4 * 8 + 2) + 2 and set(asked) == {25} and "probe_zorder_n3000_r1_k6400" in seen
