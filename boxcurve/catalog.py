@@ -42,7 +42,7 @@ def _pseudo(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 # --- workloads
 for _name in (
-    "accuracy_grid_m1 accuracy_grid_m2 accuracy_grid_m2_vector primelog_accuracy mismatch_report distance_error codec_grid key_bytes key_bytes_ladder storage_grid displacement_grid published_rectangle "
+    "accuracy_grid_m1 accuracy_grid_m2 accuracy_grid_m2_vector primelog_accuracy mismatch_report distance_error codec_grid key_bytes key_bytes_ladder storage_grid displacement_grid displacement_grid_wide published_rectangle "
     "shorten_recipe shorten_roundtrip probe_short_keys adaptive_probe adaptive_displacement probe_regions probe_regions_ladder"
 ).split():
     QUERIES[_name] = getattr(wl, _name)
@@ -70,7 +70,7 @@ def displaced_batch(spark, sf_dir):
 
 @query
 def exact_topk(spark, sf_dir):
-    return wl.truth(spark, sf_dir).join(wl.q600(spark, sf_dir).select("qid"), "qid").select("qid", "id", "dist2", "rnk")
+    return wl.truth(spark, sf_dir).where(F.col("rnk") <= max(wl.KS)).join(wl.q600(spark, sf_dir).select("qid"), "qid").select("qid", "id", "dist2", "rnk")
 
 
 @query

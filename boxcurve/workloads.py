@@ -31,6 +31,7 @@ LADDER = (100_000, 200_000, 400_000, 800_000, 1_200_000)
 #: Published k of the probes by region.
 PROBE_KS = (100, 200, 400, 800, 1600, 3200, 6400, 12800)
 KS = (10, 20, 40)
+SHIFT_KS = (10, 20, 40, 80, 160)
 FACTORS = (1, 2, 4)
 SHIFTS = (0, 5, 10, 20, 40)
 
@@ -74,11 +75,11 @@ def six_batches(spark: SparkSession, sf_dir: str, name: str = "order") -> DataFr
 
 
 def truth(spark: SparkSession, sf_dir: str, name: str = "order") -> DataFrame:
-    """Exact top 40 of all drawn queries."""
+    """Exact top 160 of all drawn queries."""
 
     def make() -> DataFrame:
         asked = q600(spark, sf_dir, name).unionByName(six_batches(spark, sf_dir, name).drop("batch")).distinct()
-        return Scratch(spark, "truth").keep(exact.brute_topk(box_set(spark, sf_dir, name), asked, max(KS)).select("qid", "id", "dist2", "rnk"), "truth")
+        return Scratch(spark, "truth").keep(exact.brute_topk(box_set(spark, sf_dir, name), asked, max(SHIFT_KS)).select("qid", "id", "dist2", "rnk"), "truth")
 
     return _once(spark, sf_dir, ("truth", name), make)
 
@@ -237,6 +238,11 @@ def displacement_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _displacement(spark, sf_dir, asked, (10, 20, 40), (2, 4))
 
 
+def displacement_grid_wide(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same for all k of the published rectangle."""
+    return _displacement(spark, sf_dir, q600(spark, sf_dir), SHIFT_KS, (2, 4))
+
+
 def _displacement(spark: SparkSession, sf_dir: str, asked: DataFrame, ks: tuple[int, ...], factors: tuple[int, ...]) -> DataFrame:
     """One scan at the largest width for each p; smaller widths are parts of it (exact, as re-ranking is by the original distance)."""
     real = truth(spark, sf_dir).select("qid", "id", F.col("rnk").alias("true_rank"))

@@ -147,3 +147,20 @@ def test_regions_by_k_and_size(spark, sf):
     finally:
         wl.cost.time_probe = timed
     assert len(seen) == 2 * (4 * 8 + 2) + 2 and set(asked) == {25} and "probe_zorder_n3000_r1_k6400" in seen
+
+
+def test_displacement_of_every_k(spark, sf):
+    import __spark_entry__ as entry
+    from boxcurve import workloads as wl
+    from boxcurve.functions import measures as ms
+    from boxcurve.operators import displace, exact
+
+    assert wl.truth(spark, sf).agg({"rnk": "max"}).first()[0] == 160 and "displacement_grid_wide" in entry.queries()
+    assert entry.queries()["exact_topk"](spark, sf).agg({"rnk": "max"}).first()[0] == 40
+    asked = wl.q600(spark, sf).orderBy("qid").limit(12).cache()
+    grid = {(r["k"], r["scan_rows"], r["p"]): r["avg_overlap"] for r in wl._displacement(spark, sf, asked, wl.SHIFT_KS, (2, 4)).collect()}
+    assert set(grid) == {(k, k * f, p) for k in (10, 20, 40, 80, 160) for f in (2, 4) for p in (0, 5, 10, 20, 40)}
+    real = exact.brute_topk(wl.box_set(spark, sf, "order"), asked, 160).cache()
+    for k, f, p in ((80, 2, 0), (160, 4, 10)):
+        found = displace.topk_batch(wl.box_index(spark, sf, "order", "hilbert"), asked, k, p, f)
+        assert grid[k, k * f, p] == pytest.approx(ms.overlap(found, real, k).agg({"overlap": "avg"}).first()[0], abs=1e-5)
