@@ -7,7 +7,9 @@ windows of the benchmark.  A second form of the template keeps names as lower-ca
 copies in capitals or in lower case are found too; by this form only unchanged values leak.  For each document and item that share enough windows the slots are
 compared: where the alignment puts a value of the item over a value of the document, equal
 values must meet equal values.  A consistent change is a re-parameterised question and counts
-as a leak; an inconsistent one does not.
+as a leak; an inconsistent one does not.  An item leaks as well when windows whose tokens are
+equal but for letter case reach the cover and at most one slot differs: a copy with one number
+mistyped.  Such a row has the cover of those windows and is not reparameterised.
 
 The benchmark is small; its windows are broadcast only while they number at most ``MOST_BROADCAST``
 (counted), else the join shuffles.  Items with fewer than ``WINDOW`` tokens have no template.
@@ -86,23 +88,34 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id",
     lined = hits.groupBy("doc_id", "item_id", "form", "shift").agg(F.count_distinct("item_at").alias("n"), F.sort_array(F.collect_set("item_at")).alias("item_ats"))
     # one alignment may be cut by an inserted word: the cover counts all, the slots use the best
     best = lined.groupBy("doc_id", "item_id", "form").agg(
-        F.size(F.array_distinct(F.flatten(F.collect_list("item_ats")))).alias("covered"), F.max_by(F.struct("shift", "item_ats"), F.struct(F.col("n"), -F.col("shift"))).alias("top")
+        F.size(F.array_distinct(F.flatten(F.collect_list("item_ats")))).alias("covered"), F.max_by(F.struct("shift", "item_ats"), F.struct(F.col("n"), -F.col("shift"))).alias("top"), F.collect_list(F.when(F.col("form") == 1, F.struct("shift", "item_ats"))).alias("lines")
     )
-    near = best.join(small(total), ["item_id", "form"]).withColumn("cover", F.col("covered") / F.col("item_windows")).where(F.col("cover") >= least_cover).select("doc_id", "item_id", "form", "cover", "top")
+    near = best.join(small(total), ["item_id", "form"]).withColumn("cover", F.col("covered") / F.col("item_windows")).where(F.col("cover") >= least_cover).select("doc_id", "item_id", "form", "cover", "top", "lines", "item_windows")
 
     originals = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("doc_text"))
     asked = small(items.select(F.col("id").alias("item_id"), F.col("tokens").alias("item_tokens"), F.col("template").alias("item_template")))
     both = originals.join(near, "doc_id").join(asked, "item_id").withColumn("doc_tokens", F.expr(tokens("doc_text"))).drop("doc_text")
     at = f"array_distinct(flatten(transform(top.item_ats, p -> sequence(p, p + {WINDOW - 1}))))"
     slots = f"transform(filter({at}, p -> item_template[p] between 1 and 3), p -> named_struct('v', lower(item_tokens[p]), 'd', lower(get(doc_tokens, p + top.shift))))"
-    valued = both.withColumn("slots", F.expr(slots)).select("doc_id", "item_id", "form", "cover", "slots")
+    # equal tokens make equal windows of the second form, so its alignments hold all of them
+    same = f"transform(slice(item_tokens, p + 1, {WINDOW}), x -> lower(x)) = transform(slice(doc_tokens, p + s.shift + 1, {WINDOW}), x -> lower(x))"
+    literal = f"size(array_distinct(flatten(transform(lines, s -> filter(s.item_ats, p -> {same}))))) / item_windows"
+    valued = both.withColumn("slots", F.expr(slots)).withColumn("literal", F.expr(literal)).select("doc_id", "item_id", "form", "cover", "literal", "slots")
     judged = valued.select(
         "doc_id",
         "item_id",
         "form",
         F.round("cover", 6).alias("cover"),
+        F.col("literal"),
         F.size("slots").cast("long").alias("n_slots"),
         F.expr("cast(size(filter(slots, s -> not (s.v <=> s.d))) as bigint)").alias("n_changed"),
         F.expr("size(array_distinct(slots)) = size(array_distinct(transform(slots, s -> s.v))) and forall(slots, s -> s.d is not null)").alias("consistent"),
     )
-    return judged.where("consistent and (form = 0 or n_changed = 0)").groupBy("doc_id", "item_id").agg(F.max("cover").alias("cover"), F.max("n_slots").alias("n_slots"), F.min("n_changed").alias("n_changed")).withColumn("reparameterised", F.col("n_changed") > 0)
+    alike = F.expr("consistent and (form = 0 or n_changed = 0)")
+    by = lambda f, c, other: F.coalesce(f(F.when(F.col("alike"), F.col(c))), f(other)).alias(c)
+    found = judged.withColumn("alike", alike).groupBy("doc_id", "item_id").agg(
+        by(F.max, "cover", F.round("literal", 6)), by(F.max, "n_slots", F.col("n_slots")), by(F.min, "n_changed", F.col("n_changed")),
+        F.coalesce(F.min(F.when(F.col("alike"), F.col("n_changed"))) > 0, F.lit(False)).alias("reparameterised"),
+        (F.max("alike") | (F.max("literal") >= least_cover) & (F.max("n_changed") <= 1)).alias("leaks"),
+    )
+    return found.where("leaks").drop("leaks")

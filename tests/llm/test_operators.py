@@ -274,6 +274,22 @@ def test_personal_data(spark, docs, nothing):
     assert pd_.digest(pd_.find_personal_data(nothing)).count() == 0 and pd_.digest(pd_.find_personal_data(docs)).count() == len(corpus())
 
 
+def test_copies_with_one_value_mistyped(spark):
+    item = "A train leaves the old station at 40 km per hour and passes a bridge after 40 minutes while the driver counts red lamps along the river before it stops near the Hill of Bern"
+    one = item.replace("40 minutes", "41 minutes")
+    unit = item.replace(" km ", " mm ")
+    cut = item.replace("counts red", "counts very red").replace("40 minutes", "41 minutes")
+    all_new = item.replace("40 km", "7 km").replace("40 minutes", "8 minutes").replace("driver counts red lamps along", "guard finds big trees beside")
+    texts = {1: item, 2: one, 3: unit, 4: one.lower(), 5: one.upper(), 6: cut, 7: item.replace("40", "55"), 8: all_new, 9: "before " + one + " after"}
+    rows = spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")
+    got = {r["doc_id"]: r for r in tl.find_leaks(rows, spark.createDataFrame([(1, item)], "item_id bigint, text string")).collect()}
+    assert set(got) == {1, 2, 3, 4, 5, 6, 7, 9}
+    assert {d: (r["n_changed"], r["reparameterised"]) for d, r in got.items() if d != 6} == {1: (0, False), 2: (1, False), 3: (1, True), 4: (1, False), 5: (1, False), 7: (2, True), 9: (1, False)}
+    words = [w.lower() for w in item.split()]
+    equal = sum(41 != x and words[p : p + 6] == one.lower().split()[p : p + 6] for p, x in enumerate(words[:-5]))
+    assert got[2]["cover"] == got[4]["cover"] == got[9]["cover"] == pytest.approx(equal / (len(words) - 5), abs=0.05) and not got[6]["reparameterised"]
+
+
 def test_decontamination(spark, nothing):
     item = "If Anna buys 3 kg of apples for 12 dollars and then sells all of the apples for 20 dollars, how much money does Anna make from the sale"
     changed = item.replace("Anna", "Peter").replace("12", "40").replace("20", "95").replace("3 kg", "7 kg")
