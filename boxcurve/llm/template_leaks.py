@@ -34,7 +34,7 @@ UNITS = (
 
 
 def tokens(text: str) -> str:
-    return rf"regexp_extract_all(coalesce({text}, ''), '[0-9]+(?:[.,][0-9]+)*|\\p{{L}}+', 0)"
+    return rf"regexp_extract_all(coalesce({text}, ''), '[0-9]++(?:[.,][0-9]++)*+|\\p{{L}}++', 0)"
 
 
 def template(tokens: str) -> str:

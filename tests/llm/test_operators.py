@@ -339,14 +339,39 @@ def test_mixing(spark, docs, nothing):
     assert len(odd) == len(corpus()) and all(x["taken"] <= 2 * x["size"] for x in odd) and em.mix_sources(nothing).count() == 0
 
 
-def test_balance_of_two_margins(spark):
-    cells = spark.createDataFrame([("a", "x", 10), ("a", "y", 30), ("b", "x", 40), ("b", "y", 20)], "s string, l string, mass bigint")
+@pytest.mark.parametrize("dense", [1000, 0])
+def test_balance_of_two_margins(spark, dense):
+    cells = spark.createDataFrame([("a", "x", 10), ("a", "y", 30), ("b", "x", 40), ("b", "y", 20), ("c", "y", 5)], "s string, l string, mass bigint")
     goals = {"s": {"a": 60.0, "b": 30.0}, "l": {"x": 50.0, "y": 40.0}}
-    tilt = em.balance(cells, ["s", "l"], goals)
-    rate = {(r["s"], r["l"]): r["mass"] * math.exp(tilt["s"][r["s"]] + tilt["l"][r["l"]]) for r in cells.collect()}
+    tables = {m: spark.createDataFrame(list(g.items()), "category string, target double") for m, g in goals.items()}
+    got = {(r["s"], r["l"]): r["mass"] * r["rate"] for r in em.balance(cells, ["s", "l"], tables, dense=dense).collect()}
+    assert got["c", "y"] == 0
     for k, (m, want) in enumerate(goals.items()):
         for c, goal in want.items():
-            assert sum(v for key, v in rate.items() if key[k] == c) == pytest.approx(goal, rel=1e-6), (m, c)
+            assert sum(v for key, v in got.items() if key[k] == c) == pytest.approx(goal, rel=1e-6), (m, c)
+
+
+def test_targets_of_many_sources(spark):
+    """Targets, rates and copies against a version that holds everything in one list."""
+    r = random.Random(8)
+    rows = [(i, " w" * r.choice([0, 1, 3, 3, 50, 400]), f"s{r.randrange(40)}" if r.random() < 0.6 else r.choice(["hot", None])) for i in range(3000)] + [(None, "a b", "hot"), (7, "a b", "hot"), (7, "a b", "hot")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, source string")
+    size = lambda t: len(WORD.findall(t or ""))
+    names = sorted({s for *_, s in rows}, key=lambda s: (s is None, (s or "").encode()))
+    mass = [sum(size(t) for _, t, s in rows if s == n) for n in names]
+    goals = dict(zip(names, em.reshared_targets(mass, [(5, 2, 1)[i % 3] for i in range(len(names))], 1.5, 2), strict=True))
+    want = {}
+    for n, m in zip(names, mass, strict=True):
+        rate = goals[n] / m if m else 0.0
+        share, mine = rate - math.floor(rate + 1e-12), sorted(((i, size(t)) for i, t, s in rows if s == n), key=lambda x: (-x[1], x[0] is not None, x[0] or 0))
+        for k, (i, z) in enumerate(mine, 1):
+            extra = math.floor(k * share + em.START) - math.floor((k - 1) * share + em.START)
+            want.setdefault((i, n, z), []).append(min(math.floor(rate + 1e-12) + extra, 2) * z if z else 0)
+    got = {}
+    for x in em.mix_sources(df).collect():
+        assert x["target"] == pytest.approx(goals[x["source"]], abs=1e-4) and x["source_size"] == mass[names.index(x["source"])]
+        got.setdefault((x["doc_id"], x["source"], x["size"]), []).append(x["taken"])
+    assert {k: sorted(v) for k, v in got.items()} == {k: sorted(v) for k, v in want.items()}
 
 
 def test_language_id(spark, nothing):
