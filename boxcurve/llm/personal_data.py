@@ -1,13 +1,14 @@
 """Personal data: patterns propose spans, checksums confirm them, nearby words adjust the score.
 
 DataFrame expressions only.  Matches come from ``regexp_extract_all`` and the gaps between
-them from ``split`` with the same pattern; running sums of their lengths give the spans in
-code points.  Patterns start only where a run of their characters starts (or where the last
+them from ``split`` with the same pattern; running sums of their lengths (by doubling, so that a text
+of many matches takes m log m steps) give the spans in code points.  Patterns start only where a run of their characters starts (or where the last
 match ended) and do not give characters back, so a text is read once.
 
 Kinds: email; ip (parts at most 255); card (16 to 19 digits, Luhn); phone (international,
-8 to 15 digits); and, added to these, iban (mod-97) and localphone (a national number that a
-nearby word such as "call" confirms).  Each span has a score; a context word within
+8 to 15 digits); and, added to these, iban (mod-97), localphone (a national number that a
+nearby word such as "call" confirms) and secret (a named value such as ``token = "..."``, and keys of
+well-known forms).  Each span has a score; a context word within
 ``CONTEXT`` characters before it raises it, and added kinds need ``ACCEPT``.
 
 Nulls: a null text is empty and has no spans; a null id keeps its row.  Repeated rows each get
@@ -22,7 +23,7 @@ from pyspark.sql import functions as F
 CONTEXT = 40
 ACCEPT = 0.5
 BASE = ("email", "ip", "card", "phone")
-KINDS = (*BASE, "iban", "localphone")
+KINDS = (*BASE, "iban", "localphone", "secret")
 
 #: A cheap test that a text may match, the pattern, the score of a valid match, context words.
 _NEEDS = {
@@ -32,6 +33,7 @@ _NEEDS = {
     "phone": r"\+[0-9]",
     "iban": "[A-Z]{2}[0-9]{2} ?[A-Z0-9]{4}",
     "localphone": "[0-9]{3}[ .-][0-9]{4}",
+    "secret": r"[=:]\s*[\"']?[A-Za-z0-9+/_.~-]{16}|AKIA|gh[pousr]_|BEGIN [A-Z ]*PRIVATE KEY|eyJ[A-Za-z0-9_-]{8}|sk-[A-Za-z0-9]{16}|xox[abprs]-",
 }
 
 _PATTERNS = {
@@ -41,8 +43,13 @@ _PATTERNS = {
     "phone": r"\+[0-9][ ().0-9-]+[0-9]",
     "iban": r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])",
     "localphone": r"(?<![0-9A-Za-z+().-])(?<!\+[0-9]{1,3}[ .-])\(?[0-9]{3}\)?[ .-][0-9]{3}[ .-][0-9]{4}(?![0-9A-Za-z])",
+    "secret": (
+        r"(?i:(?<![a-z0-9])(?:api|access|auth|secret|private|client)?[ _-]?(?:token|secret|password|passwd|pwd|passphrase|credential|apikey|key))\s{0,4}[=:]\s{0,4}[\"']?[A-Za-z0-9+/_.~-]{16,512}+=*+[\"']?"
+        r"|\bAKIA[0-9A-Z]{16}\b|\bgh[pousr]_[A-Za-z0-9]{36}\b|\bsk-[A-Za-z0-9]{20,128}+|\bxox[abprs]-[A-Za-z0-9-]{10,128}+|\beyJ[A-Za-z0-9_-]{8,4096}+\.[A-Za-z0-9_-]{8,4096}+\.[A-Za-z0-9_-]{8,4096}+"
+        r"|-----BEGIN [A-Z ]{0,32}PRIVATE KEY-----"
+    ),
 }
-_SCORES = {"email": 0.8, "ip": 0.6, "card": 0.9, "phone": 0.7, "iban": 0.9, "localphone": 0.4}
+_SCORES = {"email": 0.8, "ip": 0.6, "card": 0.9, "phone": 0.7, "iban": 0.9, "localphone": 0.4, "secret": 0.8}
 _WORDS = {
     "email": r"\b(?:e-?mail|mail|contact|write|address)\b",
     "ip": r"\b(?:ip|host|server|address|login|client)\b",
@@ -50,6 +57,7 @@ _WORDS = {
     "phone": r"\b(?:phone|telephone|tel|call|mobile|fax|contact)\b",
     "iban": r"\b(?:iban|bank|account|konto|compte|cuenta)\b",
     "localphone": r"\b(?:phone|telephone|tel|call|mobile|fax|contact|number)\b",
+    "secret": r"\b(?:token|secret|password|key|credential|login)\b",
 }
 
 
@@ -79,22 +87,40 @@ def _valid(kind: str, m: str) -> str:
     return "true"
 
 
+def _let(name: str, value: str, body: str, empty: str) -> str:
+    """``body`` with ``value`` worked out once and named."""
+    return f"aggregate(array({value}), {empty}, (_{name}, {name}) -> {body})"
+
+
+def _running(array: str, join: str, least: int) -> str:
+    """Running ``join(a, b)`` over an array of ints, by doubling: m log m steps, where adding to an array m times would copy it m times."""
+    shifted = f"slice(concat(array_repeat({least}, shiftleft(1, k)), x), 1, size(x))"
+    return f"aggregate(sequence(0, cast(ceil(log2(greatest(size({array}), 2))) as int) - 1), {array}, (x, k) -> zip_with(x, {shifted}, (a, b) -> {join}))"
+
+
+def _quote(x: str) -> str:
+    return "'" + x.replace("\\", "\\\\").replace("'", "\\'") + "'"
+
+
+_NO_SPANS = "cast(array() as array<struct<s: int, e: int, score: double>>)"
+
+
 def _spans(kind: str) -> Column:
-    """Spans of one kind in column ``text``: array<struct<s, e, score>>."""
-    quote = lambda x: "'" + x.replace("\\", "\\\\").replace("'", "\\'") + "'"
-    pattern = quote(_PATTERNS[kind])
-    empty = "cast(array() as array<struct<s: int, e: int, score: double>>)"
-    score = f"round(least(1.0D, {_SCORES[kind]}D + if(lower(substring(text, greatest(a.at + length(x.g) - {CONTEXT}, 0) + 1, least({CONTEXT}, a.at + length(x.g)))) rlike {quote(_WORDS[kind])}, 0.2D, 0.0D)), 2)"
-    span = f"named_struct('s', a.at + length(x.g), 'e', a.at + length(x.g) + length(x.m), 'score', {score})"
-    walked = (
-        f"aggregate(zip_with(split(text, {pattern}, -1), regexp_extract_all(text, {pattern}, 0), (g, m) -> named_struct('g', g, 'm', m)), "
-        f"named_struct('at', 0, 'found', {empty}), "
-        f"(a, x) -> named_struct('at', a.at + length(x.g) + coalesce(length(x.m), 0), 'found', if(x.m is not null and ({_valid(kind, 'x.m')}), concat(a.found, array({span})), a.found)), "
-        "a -> a.found)"
-    )
+    """Spans of one kind in column ``text``: array<struct<s, e, score>>.
+
+    The context of a match are the ``CONTEXT`` characters before it, as far as the match before the last one.
+    """
+    pattern = _quote(_PATTERNS[kind])
+    before = f"right(if(i > 0 and length(t.g[i]) < {CONTEXT}, concat(right(t.g[i - 1], {CONTEXT}), t.m[i - 1], t.g[i]), t.g[i]), {CONTEXT})"
+    score = f"round(least(1.0D, {_SCORES[kind]}D + if(lower({before}) rlike {_quote(_WORDS[kind])}, 0.2D, 0.0D)), 2)"
+    span = f"named_struct('s', e[i] - length(x), 'e', e[i], 'score', {score})"
+    found = f"filter(transform(t.m, (x, i) -> if({_valid(kind, 'x')}, {span}, null)), z -> z is not null)"
+    lengths = "zip_with(t.m, slice(t.g, 1, size(t.m)), (m, g) -> length(m) + length(g))"
+    ends = _let("l", lengths, _running("l", "a + b", 0), "cast(array() as array<int>)")
+    walked = _let("t", f"named_struct('g', split(text, {pattern}, -1), 'm', regexp_extract_all(text, {pattern}, 0))", _let("e", ends, found, _NO_SPANS), _NO_SPANS)
     if kind not in BASE:
         walked = f"filter({walked}, s -> s.score > {ACCEPT}D)"
-    return F.expr(f"if(text rlike {quote(_NEEDS[kind])}, {walked}, {empty})")
+    return F.expr(f"if(text rlike {_quote(_NEEDS[kind])}, {walked}, {_NO_SPANS})")
 
 
 def find_personal_data(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", carry: tuple[str, ...] = ()) -> DataFrame:
@@ -109,17 +135,27 @@ def _joined(kinds: tuple[str, ...], with_score: bool = False) -> Column:
 
 
 def digest(found: DataFrame) -> DataFrame:
-    """Per document: doc_id, a count for each kind, base_sha256, spans, scores."""
+    """Per document: doc_id, a count for each base kind, base_sha256, spans, a count for each other kind, n_spans (of all kinds), scores."""
+    count = lambda kinds: [F.size(f"pii_{k}").cast("long").alias(f"n_{k}") for k in kinds]
     return found.select(
-        "doc_id", *(F.size(f"pii_{k}").cast("long").alias(f"n_{k}") for k in KINDS), F.sha2(F.encode(_joined(BASE), "UTF-8"), 256).alias("base_sha256"), _joined(KINDS).alias("spans"), _joined(KINDS, True).alias("scores")
+        "doc_id", *count(BASE), F.sha2(F.encode(_joined(BASE), "UTF-8"), 256).alias("base_sha256"), _joined(KINDS).alias("spans"), *count(k for k in KINDS if k not in BASE),
+        sum((F.size(f"pii_{k}") for k in KINDS), F.lit(0)).cast("long").alias("n_spans"), _joined(KINDS, True).alias("scores"),
     )
 
 
+#: Characters of the pieces that a text is cut into before parts of it are taken.
+_PIECE = 256
+
+
 def redacted() -> Column:
     """``text`` with each span (overlapping spans of other kinds are one) replaced by ``<KIND>``."""
     every = "array_sort(concat(" + ", ".join(f"transform(pii_{k}, s -> named_struct('s', s.s, 'e', s.e, 'k', '{k.upper()}'))" for k in KINDS) + "))"
-    return F.expr(
-        f"if({' + '.join(f'size(pii_{k})' for k in KINDS)} = 0, text, aggregate({every}, named_struct('at', 0, 'out', cast(array() as array<string>)), "
-        "(a, s) -> named_struct('at', greatest(a.at, s.e), 'out', if(s.s >= a.at, concat(a.out, array(substring(text, a.at + 1, s.s - a.at), concat('<', s.k, '>'))), a.out)), "
-        "a -> concat(array_join(a.out, ''), substring(text, a.at + 1))))"
-    )
+    # a part of a text is looked up in its pieces: counting from the start of a long text for each span would not be linear
+    part = lambda a, b: f"substring(array_join(slice(c, {a} div {_PIECE} + 1, ({b}) div {_PIECE} - {a} div {_PIECE} + 1), ''), {a} % {_PIECE} + 1, {b} - {a})"
+    start = "if(i = 0, 0, r[i - 1])"
+    kept = f"transform(p, (s, i) -> if(s.s >= {start}, concat({part(start, 's.s')}, '<', s.k, '>'), ''))"
+    tail = f"array_join(slice(c, r[size(p) - 1] div {_PIECE} + 1, size(c)), '')"
+    body = f"concat(array_join({kept}, ''), substring({tail}, r[size(p) - 1] % {_PIECE} + 1))"
+    body = _let("r", _let("e", "transform(p, s -> s.e)", _running("e", "greatest(a, b)", 0), "cast(array() as array<int>)"), body, "''")
+    body = _let("c", f"concat(regexp_extract_all(text, '(?s).{{1,{_PIECE}}}', 0), array(''))", body, "''")
+    return F.expr(f"if({' + '.join(f'size(pii_{k})' for k in KINDS)} = 0, text, {_let('p', every, body, chr(39) * 2)})")
