@@ -11,10 +11,17 @@ as a leak; an inconsistent one does not.  An item leaks as well when windows who
 equal but for letter case reach the cover and at most one slot differs: a copy with one number
 mistyped.  Such a row has the cover of those windows and is not reparameterised.
 
+A window of a template says something if at least half of it are words.  Items that have no such window
+(tables of numbers, lists of names) are looked for by a third form, their tokens as they
+are but for letter case, of which every window counts.  Items with fewer than ``WINDOW`` tokens have no window:
+one leaks into a document that has the same tokens and no others.  Items without a token leak into nothing.
+
 The benchmark is small; its windows are broadcast only while they number at most ``MOST_BROADCAST``
-(counted), else the join shuffles.  Items with fewer than ``WINDOW`` tokens have no template.
+(counted), else the join shuffles.  Patterns never give characters back, so very long texts
+of any make are read once.
 
-Nulls: null texts are empty; rows with a null id cannot be named and are not reported.  Repeated
+Nulls: null texts are empty; rows with a null id cannot be named and are not reported.  Empty texts hold no item.
+Ties between alignments go to the smallest shift.  Repeated
 rows are reported once for each id and item; other columns are ignored; empty tables give no rows.
 """
 
@@ -63,32 +70,55 @@ def with_windows(rows: DataFrame, template: str, out: str) -> DataFrame:
     return two.withColumn(out, F.expr(f"if(size(fours) >= 3, {_paired('fours', 'pairs', 'size(fours) - 2', 4)}, {none})")).drop("pairs", "fours")
 
 
-def _prepared(table: DataFrame, id_col: str, text_col: str) -> DataFrame:
+#: Forms of an item: template, template with names as words, tokens as they are.
+FORMS = ((0, "template", "windows"), (1, "plain", "plain_windows"), (2, "literal", "literal_windows"))
+
+
+def _prepared(table: DataFrame, id_col: str, text_col: str, literal: bool) -> DataFrame:
     rows = table.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).where("id is not null")
     named = rows.select("id", F.expr(tokens("text")).alias("tokens")).select("id", "tokens", F.expr(template("tokens")).alias("template"))
     both = named.withColumn("plain", F.expr(nameless("tokens", "template")))
-    return with_windows(with_windows(both, "template", "windows"), "plain", "plain_windows")
+    made = with_windows(with_windows(both, "template", "windows"), "plain", "plain_windows")
+    return with_windows(made.withColumn("literal", F.expr("transform(tokens, x -> xxhash64(lower(x)))")), "literal", "literal_windows") if literal else made
+
+
+def _whole_items(docs: DataFrame, items: DataFrame, id_col: str, text_col: str, small) -> DataFrame:
+    """Documents that are one of the items too short for a window, word for word."""
+    low = "transform({}, x -> lower(x))"
+    asked = small(items.select(F.col("id").alias("item_id"), F.expr(low.format("tokens")).alias("item_words"), F.expr("size(filter(template, x -> x between 1 and 3))").cast("long").alias("n_slots")).withColumn("h", F.xxhash64("item_words")))
+    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.expr(low.format(tokens(f"cast(`{text_col}` as string)"))).alias("words")).where(f"doc_id is not null and size(words) between 1 and {WINDOW - 1}")
+    met = texts.withColumn("h", F.xxhash64("words")).join(asked, "h").where("words = item_words")
+    return met.select("doc_id", "item_id", F.lit(1.0).alias("cover"), "n_slots", F.lit(0).cast("long").alias("n_changed"), F.lit(False).alias("reparameterised")).distinct()
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", least_cover: float = 0.5) -> DataFrame:
     """One row for each document and item that leaks into it: doc_id, item_id, cover, n_slots, n_changed, reparameterised."""
-    items = _prepared(benchmark, item_col, item_text_col).dropDuplicates(["id"])
-    # a window says something if at least half of it are words
-    forms = F.explode(F.array(*(F.struct(F.lit(k).alias("form"), F.col(t).alias("form_template"), F.col(w).alias("form_windows")) for k, t, w in ((0, "template", "windows"), (1, "plain", "plain_windows")))))
-    placed = items.select(F.col("id").alias("item_id"), forms.alias("f")).select("item_id", "f.form", "f.form_template", F.posexplode_outer("f.form_windows").alias("item_at", "window"))
-    spoken = placed.where(F.expr(f"size(filter(slice(form_template, item_at + 1, {WINDOW}), x -> x > 3 or x < 1)) * 2 >= {WINDOW}")).select("item_id", "form", "item_at", "window")
+    every = _prepared(benchmark, item_col, item_text_col, True).dropDuplicates(["id"])
+    spoken_in = lambda t, p: f"size(filter(slice({t}, {p} + 1, {WINDOW}), x -> x > 3 or x < 1)) * 2 >= {WINDOW}"
+    says = f"size(windows) > 0 and exists(sequence(0, size(windows) - 1), p -> ({spoken_in('template', 'p')}) or ({spoken_in('plain', 'p')}))"
+    kind = F.expr(f"case when size(tokens) between 1 and {WINDOW - 1} then 'short' when {says} then 'worded' else 'wordless' end")
+    items = every.withColumn("kind", kind)
+    kinds = {r["kind"] for r in items.select("kind").distinct().collect()}  # three at most
+    wordless = "wordless" in kinds
+    used = FORMS if wordless else FORMS[:2]
+    forms = F.explode(F.array(*(F.struct(F.lit(k).alias("form"), F.col(t).alias("form_template"), F.col(w).alias("form_windows")) for k, t, w in used)))
+    placed = items.where("kind <> 'short'").select(F.col("id").alias("item_id"), "kind", forms.alias("f")).where("(f.form = 2) = (kind = 'wordless')")
+    placed = placed.select("item_id", "f.form", "f.form_template", F.posexplode_outer("f.form_windows").alias("item_at", "window"))
+    spoken = placed.where(F.expr(f"form = 2 or ({spoken_in('form_template', 'item_at')})")).where("window is not null").select("item_id", "form", "item_at", "window")
     total = spoken.groupBy("item_id", "form").agg(F.count("*").alias("item_windows"))
     held = spoken.limit(MOST_BROADCAST + 1).count()
     small = (lambda d: F.broadcast(d)) if held <= MOST_BROADCAST else (lambda d: d)
 
     # the outer form: the optimiser would copy all of the expressions above into a filter on their size
-    pairs = F.expr("zip_with(windows, plain_windows, (x, y) -> if(x = y, array(x), array(x, y)))")
-    seen = _prepared(docs, id_col, text_col).select(F.col("id").alias("doc_id"), F.posexplode_outer(pairs).alias("doc_at", "both")).select("doc_id", "doc_at", F.explode_outer("both").alias("window"))
+    pairs = "zip_with(windows, plain_windows, (x, y) -> if(x = y, array(x), array(x, y)))"
+    if wordless:  # a window without names and numbers is the same in all forms
+        pairs = f"zip_with({pairs}, literal_windows, (x, z) -> if(array_contains(x, z), x, concat(x, array(z))))"
+    seen = _prepared(docs, id_col, text_col, wordless).select(F.col("id").alias("doc_id"), F.posexplode_outer(F.expr(pairs)).alias("doc_at", "both")).select("doc_id", "doc_at", F.explode_outer("both").alias("window"))
     hits = seen.join(small(spoken), "window").select("doc_id", "item_id", "form", "item_at", (F.col("doc_at") - F.col("item_at")).alias("shift"))
     lined = hits.groupBy("doc_id", "item_id", "form", "shift").agg(F.count_distinct("item_at").alias("n"), F.sort_array(F.collect_set("item_at")).alias("item_ats"))
     # one alignment may be cut by an inserted word: the cover counts all, the slots use the best
     best = lined.groupBy("doc_id", "item_id", "form").agg(
-        F.size(F.array_distinct(F.flatten(F.collect_list("item_ats")))).alias("covered"), F.max_by(F.struct("shift", "item_ats"), F.struct(F.col("n"), -F.col("shift"))).alias("top"), F.collect_list(F.when(F.col("form") == 1, F.struct("shift", "item_ats"))).alias("lines")
+        F.size(F.array_distinct(F.flatten(F.collect_list("item_ats")))).alias("covered"), F.max_by(F.struct("shift", "item_ats"), F.struct(F.col("n"), -F.col("shift"))).alias("top"), F.collect_list(F.when(F.col("form") > 0, F.struct("shift", "item_ats"))).alias("lines")
     )
     near = best.join(small(total), ["item_id", "form"]).withColumn("cover", F.col("covered") / F.col("item_windows")).where(F.col("cover") >= least_cover).select("doc_id", "item_id", "form", "cover", "top", "lines", "item_windows")
 
@@ -118,4 +148,5 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id",
         F.coalesce(F.min(F.when(F.col("alike"), F.col("n_changed"))) > 0, F.lit(False)).alias("reparameterised"),
         (F.max("alike") | (F.max("literal") >= least_cover) & (F.max("n_changed") <= 1)).alias("leaks"),
     )
-    return found.where("leaks").drop("leaks")
+    leaks = found.where("leaks").drop("leaks")
+    return leaks.unionByName(_whole_items(docs, items.where("kind = 'short'"), id_col, text_col, small)) if "short" in kinds else leaks
