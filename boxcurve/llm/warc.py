@@ -19,7 +19,9 @@ failed member's text is lost to its end.
 
 Nulls: a null payload is empty, a null url is left out, a null page_id gives a record
 without one.  Payloads shorter than ``least_bytes`` are never revisits.  Of rows that repeat
-the response's page_id and payload each is a response.  Empty table: no archives, no rows.
+the response's page_id and payload each is a response; ties between equal payloads go to the largest page_id.
+Very long payloads are written and read whole: a record, and an archive, must fit one row (2 GB).
+Reading takes time in proportion to the archive.  Other columns are ignored, whatever their names.  Empty table: no archives, no rows.
 """
 
 from __future__ import annotations
@@ -41,6 +43,8 @@ _DATE = "2024-01-01T00:00:00Z"
 _MAGIC = b"\x1f\x8b\x08"
 _URN = "urn:page:"
 _CUT = "gzip: the member does not end"
+#: Bytes of a record's header; what is longer is no header.
+MOST_HEADER = 1 << 20
 
 
 def _b32(hex_digest: str) -> str:
@@ -120,16 +124,24 @@ class _Bad(Exception):
 
 
 def _member(data: bytes, at: int) -> tuple[bytes, int, str]:
-    """What can be decoded of the gzip member at ``at``, where that ends, and what is wrong; zlib checks CRC and length."""
-    view = memoryview(data)
+    """What can be decoded of the gzip member at ``at``, where that ends, and what is wrong; zlib checks CRC and length.
+
+    The decoder is fed growing pieces, since it copies what it was given beyond the member's end.
+    """
+    view, start, parts, step = memoryview(data), at, [], 4096
     z = zlib.decompressobj(31)
     try:
-        raw = z.decompress(view[at:])
-        return (raw, len(data) - len(z.unused_data), "") if z.eof else (raw, len(data), _CUT)
+        while at < len(data):
+            parts.append(z.decompress(view[at : at + step]))
+            at = min(at + step, len(data))
+            if z.eof:
+                return b"".join(parts), at - len(z.unused_data), ""
+            step = min(2 * step, 1 << 20)
+        return b"".join(parts), at, _CUT
     except zlib.error as e:
         why = f"gzip: {e}"
     # zlib gives nothing of a call that fails: shorter and shorter steps up to the byte that does
-    z, parts, step = zlib.decompressobj(31), [], 4096
+    z, parts, step, at = zlib.decompressobj(31), [], 1 << 16, start
     while True:
         held = z.copy()
         try:
@@ -145,7 +157,7 @@ def _record(raw: bytes, at: int) -> tuple[dict, int]:
     """The record of plain text at ``at`` and where it ends."""
     if raw[at : at + 5] != b"WARC/":
         raise _Bad("no version line")
-    cut = raw.find(b"\r\n\r\n", at)
+    cut = raw.find(b"\r\n\r\n", at, at + MOST_HEADER)
     if cut < 0:
         raise _Bad("the header does not end")
     lines = raw[at:cut].decode("utf-8", "replace").split("\r\n")
@@ -220,6 +232,7 @@ def read_archive(data: bytes) -> Iterator[tuple[str, int, int, object, int | Non
     """``("record", start, end, record, inner_start, inner_end)`` and ``("gap", start, end, reason, inner_start, inner_end)`` in order."""
     at, lost = 0, []  # start, end, reason and readable parts of what has failed since the last success
     decoded, known = 0, []  # how far the last failed member was decoded, and its records
+    ahead = dict.fromkeys((_MAGIC, b"WARC/"), -1)  # the next place of each, looked for once however many members fail
     while at < len(data):
         parts, why, end = [], "", at
         try:
@@ -250,8 +263,11 @@ def read_archive(data: bytes) -> Iterator[tuple[str, int, int, object, int | Non
                 continue
             lost.append((at, end, why, parts))
             decoded, known = end, [raw[a:b] for a, b, x in parts if isinstance(x, dict)]
-        steps = [p for p in (data.find(_MAGIC, at + 1), data.find(b"WARC/", at + 1)) if p >= 0]
-        at = min(steps, default=len(data))
+        for mark, place in ahead.items():
+            if place <= at:
+                found = data.find(mark, at + 1)
+                ahead[mark] = len(data) if found < 0 else found
+        at = min(ahead.values())
     yield from _told(data, lost, at)
 
 

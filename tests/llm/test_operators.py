@@ -235,6 +235,39 @@ def test_warc_salvage_within_members(spark):
     assert [r["page_id"] for r in rows if r["kind"] == "record"] == list(range(6)) and rows[-1]["kind"] == "gap" and rows[-1]["inner_start"] == len(whole)
 
 
+def test_warc_reader_is_linear():
+    """Twice the archive takes about twice the time: many small members, one large one, and many that fail."""
+    import time
+
+    body = lambda i: f"body {i} ".encode() * 90
+    one = [warc.gzip_member(warc.record_bytes(i, "u", body(i), hashlib.sha1(body(i)).hexdigest(), 1, None)) for i in range(400)]
+    broken = [m[:20] + bytes([m[20] ^ 0xFF]) + m[21:] for m in one]
+    for pieces in (one, broken):
+        took = []
+        for times in (10, 40):
+            data = b"".join(pieces) * times
+            began = time.perf_counter()
+            n = sum(1 for x in warc.read_archive(data) if x[0] == "record")
+            took.append(time.perf_counter() - began)
+            assert n == 400 * times or pieces is broken
+        assert took[1] < 9 * took[0] + 0.5
+    noise = random.Random(1).randbytes(30_000_000)
+    big = warc.gzip_member(warc.record_bytes(1, "u", noise, hashlib.sha1(noise).hexdigest(), 1, None), 0)
+    began = time.perf_counter()
+    assert [x[0] for x in warc.read_archive(big + one[0])] == ["record", "record"] and time.perf_counter() - began < 5
+
+
+def test_warc_of_old_versions_repeats_and_clashes(spark):
+    old = b"WARC/0.18\r\nWARC-Type: resource\r\nContent-Length: 4\r\n\r\nabcd\r\n\r\n"
+    assert [x[0] for x in warc.read_archive(b"junk" + old + b"junk" + warc.gzip_member(old))] == ["gap", "record", "gap", "record"]
+    big = "<p>" + prose(1, 400) + "</p>"
+    rows = [(1, "u", big, b"x", "n", "k"), (1, "u", big, b"x", "n", "k"), (2, None, big, None, None, None), (2, None, big, None, None, None), (3, "", None, b"", "", ""), (3, "", "x" * 3_000_000, b"", "", "")]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, html string, payload binary, n string, kind string")
+    got = sorted((r["page_id"], r["payload_bytes"], r["record_type"], r["refers_to"]) for r in warc.round_trip(pages).where("kind = 'record'").collect())
+    n = len(big)
+    assert got == sorted([(1, n, "revisit", 2), (1, n, "revisit", 2), (2, n, "response", None), (2, n, "response", None), (3, 0, "response", None), (3, 3_000_000, "response", None)], key=lambda x: x[:3])
+
+
 BASE = {
     "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+",
     "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)",
