@@ -1,17 +1,19 @@
 """Language ID by hierarchical discrimination.
 
-Level 1: language families, found by pairing languages whose n-gram profiles are each other's nearest, are
-told apart by one-versus-rest linear support vector machines (a family may be one language).
+Level 1: language families, found by merging languages by the mean cosine of their n-gram profiles
+(average linkage) as far as the widest drop in it, are told apart by one-versus-rest linear support vector machines (a family
+may be one language, or all).
 Level 2: inside a family one-versus-one linear support vector machines vote; the margin
 breaks ties.  Features are hashed byte n-grams (1 to 4 bytes) of the letters of the whole
 text, lower-cased in ASCII, as relative frequencies, so a score is a mean of weights and a text of any length is read in one pass.
 
-Training reads at most ``sample`` labelled texts for each language (smallest hash of the id
-first), the documented bound; prediction reads everything.
+Training reads at most ``sample`` labelled texts for each language (smallest hash of id and text
+first) and ``most`` of all languages, the documented bound; prediction reads everything.
 
-Nulls: a null text, or one without a letter, is ``und`` with score 0; rows with a null label
-are not learned from.  Without any labelled row everything is ``und``.  Repeated rows each
-get a row; other columns are ignored.
+Nulls: a null text, an empty one, or one without a letter, is ``und`` with score 0; rows with a null label
+are not learned from; a null id keeps its row.  Without any labelled row everything is ``und``.  Repeated rows each
+get a row, and count once in training; ties go to the language first in code point order; very long texts are read
+whole.  Other columns are ignored, whatever their names; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -28,8 +30,14 @@ from . import textkit as tk
 
 DIMS = 4096
 GRAMS = (1, 2, 3, 4)
-#: Two languages that are each other's nearest by profile, with at least this cosine, form a family.
+#: Languages of a family have at least this mean cosine.
 FAMILY_COSINE = 0.5
+#: A drop of the cosine from one merge to the next that ends the merging; without one all that reach FAMILY_COSINE are merged.
+FAMILY_DROP = 0.02
+#: Labels whose counts are broadcast.
+MOST_LABELS = 10_000
+#: Gathered weights that one step of scoring holds.
+GATHERED = 8_000_000
 
 
 @dataclass
@@ -84,15 +92,17 @@ def profiles(chunk: tk.Chunk) -> np.ndarray:
 def scores(chunk: tk.Chunk, model: Model) -> np.ndarray:
     texts, machines = len(chunk.offsets) - 1, model.weights.shape[1]
     total, count = np.zeros((texts, machines)), np.zeros(texts)
-    # one row of weights a slot, all machines side by side, and a row of zeros for what does not count
+    # one row of weights a slot, machines side by side, and a row of zeros for what does not count; as many machines at once as memory allows
     table = np.concatenate([model.weights, np.zeros((1, machines))])
+    wide = max(1, GATHERED // max(1, len(chunk.data)))
     for slot, ok in _grams(chunk):
         bounds = np.minimum(chunk.offsets, len(slot))
         seen = np.concatenate([[0], np.cumsum(ok)])
         count += seen[bounds[1:]] - seen[bounds[:-1]]
         some = np.flatnonzero(bounds[1:] > bounds[:-1])
-        if len(some) and machines:
-            total[some] += np.add.reduceat(table[np.where(ok, slot, DIMS)], bounds[:-1][some], axis=0)
+        at = np.where(ok, slot, DIMS)
+        for m in range(0, machines if len(some) else 0, wide):
+            total[some, m : m + wide] += np.add.reduceat(table[at, m : m + wide], bounds[:-1][some], axis=0)
     return total / np.maximum(count, 1)[:, None] + model.bias
 
 
@@ -117,18 +127,30 @@ def _machine(x: np.ndarray, y: np.ndarray, scale: np.ndarray, rounds: int = 60,
     return mean_w / half * scale, mean_b / half
 
 
+def families_of(near: np.ndarray, least: float = FAMILY_COSINE, drop: float = FAMILY_DROP) -> list[list[int]]:
+    """Average linkage on a matrix of cosines."""
+    groups = [[i] for i in range(len(near))]
+    steps, levels = [list(groups)], [1.0]
+    while len(groups) > 1:
+        link = np.array([[near[np.ix_(a, b)].mean() if i < j else -np.inf for j, b in enumerate(groups)] for i, a in enumerate(groups)])
+        i, j = np.unravel_index(link.argmax(), link.shape)
+        if link[i, j] < least:
+            break
+        levels.append(float(link[i, j]))
+        groups = [g for k, g in enumerate(groups) if k not in (i, j)] + [sorted(groups[i] + groups[j])]
+        steps.append(list(groups))
+    falls = [levels[k] - levels[k + 1] for k in range(1, len(levels) - 1)]
+    stop = 1 + int(np.argmax(falls)) if falls and max(falls) >= drop else len(steps) - 1
+    return sorted(steps[stop])
+
+
 def fit_profiles(x: np.ndarray, labels: list[str]) -> Model:
     languages = sorted(set(labels))
     y = np.array([languages.index(v) for v in labels], np.int64)
     mean = np.array([x[y == k].mean(0) for k in range(len(languages))]) if len(languages) else np.zeros((0, DIMS))
     centred = np.sqrt(mean)
     norm = centred / np.maximum(np.linalg.norm(centred, axis=1, keepdims=True), 1e-12)
-    family, near = list(range(len(languages))), norm @ norm.T - 2 * np.eye(len(languages))
-    for i in range(len(languages)):
-        j = int(near[i].argmax())
-        if j < i and near[j].argmax() == i and near[i, j] >= FAMILY_COSINE:
-            family[i] = family[j]
-    families = [[k for k in range(len(languages)) if family[k] == f] for f in sorted(set(family))]
+    families = families_of(norm @ norm.T)
     scale = 1.0 / (x.std(0) + 1e-3) if len(x) else np.ones(DIMS)
     scale /= np.sqrt((x * scale).var(0).sum() + 1e-9) if len(x) else 1.0
     columns, bias, pairs = [], [], []
@@ -171,18 +193,19 @@ def decide(z: np.ndarray, model: Model) -> tuple[np.ndarray, np.ndarray]:
     return best, np.minimum(sure, inner)
 
 
-def fit(train: DataFrame, *, text_col: str = "text", label_col: str = "lang", order_col: str = "doc_id", sample: int = 400) -> Model:
-    """Learn from at most ``sample`` texts of each label; the sample depends on ids alone."""
+def fit(train: DataFrame, *, text_col: str = "text", label_col: str = "lang", order_col: str = "doc_id", sample: int = 400, most: int = 20_000) -> Model:
+    """Learn from at most ``sample`` texts of each label and ``most`` of all; the sample depends on ids and texts alone."""
     from pyspark.sql import Window
 
     rows = train.where(F.col(label_col).isNotNull() & F.col(text_col).isNotNull())
-    some = rows.select(F.col(label_col).alias("label"), F.col(order_col).alias("at"), F.xxhash64(F.col(order_col)).alias("h"))
+    some = rows.select(F.col(label_col).cast("string").alias("label"), F.col(text_col).cast("string").alias("text"), F.col(order_col).cast("string").alias("at")).withColumn("h", F.xxhash64("at", "text"))
     low = some.groupBy("label").agg(F.count("*").alias("n"))
-    # thin by hash first (about twice the sample), so that no label's rows meet in one task
-    thin = some.join(F.broadcast(low), "label").where(F.col("n") * F.pmod("h", F.lit(1_000_000)) <= F.lit(2.0 * sample * 1_000_000) + F.lit(30_000_000))
-    picked = thin.withColumn("k", F.row_number().over(Window.partitionBy("label").orderBy("h", "at"))).where(F.col("k") <= sample)
-    ids = picked.select(F.col("at").alias(order_col)).distinct()
-    texts = rows.join(F.broadcast(ids), order_col).select(F.col(label_col).cast("string").alias("label"), F.col(text_col).cast("string").alias("text"), F.col(order_col).cast("string").alias("at"))
+    labels = low.limit(MOST_LABELS + 1).count()
+    sample = max(1, min(sample, most // max(labels, 1)))
+    # thin by hash first (about twice the sample), so that no label's rows meet in one task; rows that repeat another are one
+    counted = some.join(F.broadcast(low) if labels <= MOST_LABELS else low, "label")
+    thin = counted.where(F.col("n") * F.pmod("h", F.lit(1_000_000)) <= F.lit(2.0 * sample * 1_000_000) + F.lit(30_000_000)).groupBy("label", "h").agg(F.min("at").alias("at"), F.min("text").alias("text"))
+    texts = thin.withColumn("k", F.row_number().over(Window.partitionBy("label").orderBy("h"))).where(F.col("k") <= sample).select("label", "text", "at")
 
     def profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -190,7 +213,7 @@ def fit(train: DataFrame, *, text_col: str = "text", label_col: str = "lang", or
                 x = profiles(chunk)
                 yield pa.record_batch([batch.column(0).slice(chunk.lo, chunk.hi - chunk.lo), batch.column(2).slice(chunk.lo, chunk.hi - chunk.lo), pa.array([r.tobytes() for r in x], pa.binary())], names=["label", "at", "x"])
 
-    got = sorted(texts.mapInArrow(profile, "label string, at string, x binary").collect(), key=lambda r: (r["label"], r["at"] or ""))
+    got = sorted(texts.mapInArrow(profile, "label string, at string, x binary").collect(), key=lambda r: (r["label"], r["at"] or "", r["x"]))
     x = np.array([np.frombuffer(r["x"], np.float32) for r in got]) if got else np.zeros((0, DIMS), np.float32)
     filled = x.sum(1) > 0
     return fit_profiles(x[filled], [r["label"] for r, ok in zip(got, filled, strict=True) if ok])

@@ -452,6 +452,45 @@ def test_language_id(spark, nothing):
     assert {x["lang_pred"] for x in li.identify(df.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
 
 
+def test_language_families():
+    five = np.full((5, 5), 0.95) + np.diag([0.05] * 5)
+    assert li.families_of(five) == [[0, 1, 2, 3, 4]]
+    two = np.array([[1, 0.9, 0.6, 0.6, 0.3], [0.9, 1, 0.6, 0.6, 0.3], [0.6, 0.6, 1, 0.88, 0.3], [0.6, 0.6, 0.88, 1, 0.3], [0.3, 0.3, 0.3, 0.3, 1]])
+    assert li.families_of(two) == [[0, 1], [2, 3], [4]] and li.families_of(np.zeros((0, 0))) == [] and li.families_of(np.eye(2)) == [[0], [1]]
+
+
+def test_language_scores_by_hand():
+    """Machine scores against a loop over n-grams, with few and many machines at once, and a family of three told apart."""
+    import pyarrow as pa
+
+    common = "mano tera solu vinde karo pelim "
+    tongues = {"a": common + "the and that", "b": common + "der und das", "c": common + "le et ce", "z": "ñoque llozo ción gañe íes óna"}
+    r = random.Random(3)
+    made = [(" ".join(r.choice(tongues[k].split()) for _ in range(25)), k) for _ in range(320) for k in [r.choice(sorted(tongues))]]
+    (chunk,) = li.tk.chunks(pa.array([t for t, _ in made]))
+    x = li.profiles(chunk)
+    model = li.fit_profiles(x[:200], [k for _, k in made[:200]])
+    assert model.families == [[0, 1, 2], [3]] and len(model.pairs) == 3
+    z = li.scores(chunk, model)
+    assert z == pytest.approx(x @ model.weights + model.bias, abs=1e-4)
+    old, li.GATHERED = li.GATHERED, 1
+    try:
+        assert li.scores(chunk, model) == pytest.approx(z)
+    finally:
+        li.GATHERED = old
+    best, _ = li.decide(z[200:], model)
+    own = [(model.languages[b], k) for b, (_, k) in zip(best, made[200:], strict=True)]
+    assert sum(a == b for a, b in own if b != "z") >= 0.95 * sum(b != "z" for _, b in own)
+
+
+def test_language_id_of_odd_rows(spark):
+    """Rows that repeat, clashing columns and very long texts."""
+    rows = [(i % 5, "the and of is with " * 8, "aa", 1.5, "x") for i in range(60)] + [(100 + i, "llozo gañe íes óna " * 8, "zz", None, None) for i in range(40)] + [(7, "the and of " * 200_000, None, 0.1, "y"), (None, "", "aa", 1.0, "")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, score double, label string")
+    got = li.identify(df).collect()
+    assert len(got) == len(rows) and {x["lang_pred"] for x in got if x["doc_id"] == 7} == {"aa"} and [x["lang_pred"] for x in got if x["doc_id"] is None] == ["und"]
+
+
 def test_ordinal_quality(spark, docs, nothing):
     r = random.Random(5)
     rows, labels = [], []
