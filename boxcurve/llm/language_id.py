@@ -134,13 +134,12 @@ def families_of(near: np.ndarray, least: float = FAMILY_COSINE, drop: float = FA
     while len(groups) > 1:
         link = np.array([[near[np.ix_(a, b)].mean() if i < j else -np.inf for j, b in enumerate(groups)] for i, a in enumerate(groups)])
         i, j = np.unravel_index(link.argmax(), link.shape)
-        if link[i, j] < least:
-            break
         levels.append(float(link[i, j]))
         groups = [g for k, g in enumerate(groups) if k not in (i, j)] + [sorted(groups[i] + groups[j])]
         steps.append(list(groups))
-    falls = [levels[k] - levels[k + 1] for k in range(1, len(levels) - 1)]
-    stop = 1 + int(np.argmax(falls)) if falls and max(falls) >= drop else len(steps) - 1
+    last = sum(v >= least for v in levels) - 1  # merges that are allowed
+    falls = {k: levels[k] - levels[k + 1] for k in range(1, min(last, len(levels) - 2) + 1)}
+    stop = max(falls, key=falls.get) if falls and max(falls.values()) >= drop else last
     return sorted(steps[stop])
 
 

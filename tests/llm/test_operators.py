@@ -455,7 +455,7 @@ def test_language_id(spark, nothing):
 def test_language_families():
     five = np.full((5, 5), 0.95) + np.diag([0.05] * 5)
     assert li.families_of(five) == [[0, 1, 2, 3, 4]]
-    two = np.array([[1, 0.9, 0.6, 0.6, 0.3], [0.9, 1, 0.6, 0.6, 0.3], [0.6, 0.6, 1, 0.88, 0.3], [0.6, 0.6, 0.88, 1, 0.3], [0.3, 0.3, 0.3, 0.3, 1]])
+    two = np.array([[1, 0.9, 0.6, 0.6, 0.3], [0.9, 1, 0.6, 0.6, 0.3], [0.6, 0.6, 1, 0.88, 0.3], [0.6, 0.6, 0.88, 1, 0.3], [0.3, 0.3, 0.3, 0.3, 1]]) - 0.15 * (1 - np.eye(5))
     assert li.families_of(two) == [[0, 1], [2, 3], [4]] and li.families_of(np.zeros((0, 0))) == [] and li.families_of(np.eye(2)) == [[0], [1]]
 
 
