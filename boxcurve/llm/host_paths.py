@@ -10,8 +10,9 @@
    its own best container.
 
 Nulls: null html is empty and gives an empty text; a null url or a url without a host
-votes under the host ''.  Ties go to the deeper, then the smaller path.  Repeated rows
-each get a row; other columns are ignored; an empty table gives no rows.
+votes under the host ''; a null id keeps its row.  Ties go to the deeper, then the smaller path.  Repeated rows
+each get a row, and vote once each; very long pages are read whole.  Other columns are ignored, whatever their names; an empty
+table gives no rows.
 """
 
 from __future__ import annotations
@@ -24,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .scratch import Scratch
+
 #: Fixed word lists.
 RAW = {"script", "style", "noscript", "template", "iframe", "svg", "textarea", "title", "xmp", "noembed", "noframes"}
 DROPPED = {"nav", "header", "footer", "aside", "form", "button", "select", "input", "menu", "dialog", "object", "head"}
@@ -203,10 +206,26 @@ def _extractor(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.record_batch([part.column(0), part.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64()), part.column(3)], schema=_OUT)
 
 
-def extract_main_text(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", salts: int = 32) -> DataFrame:
-    """Per page: page_id, url, text, n_chars, path.  Hosts are salted, so a host may hold any share of the pages."""
+#: Hosts, and bytes of their names and paths, that are broadcast; more are joined with a shuffle of the pages.
+MOST_BROADCAST = 200_000
+MOST_BROADCAST_BYTES = 32_000_000
+
+
+def extract_main_text(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", salts: int = 32, scratch: Scratch | None = None, most_broadcast: int = MOST_BROADCAST) -> DataFrame:
+    """Per page: page_id, url, text, n_chars, path.
+
+    Winning paths go to the pages while their number and bytes (counted) allow; beyond that pages are
+    joined by host and salt, as a host may hold any share of them.
+    """
+    scratch = scratch or Scratch(pages.sparkSession, "hosts")
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), F.col(html_col).cast("string").alias("html"))
     host = F.lower(F.coalesce(F.regexp_extract("url", r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1), F.lit("")))
-    salted = rows.withColumns({"host": host, "salt": F.pmod(F.xxhash64("page_id", "url"), F.lit(salts)).cast("int")})
-    winners = host_paths(rows, url_col="url", html_col="html").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    return salted.join(winners, ["host", "salt"], "left").select("page_id", "url", "html", "path").mapInArrow(_extractor, "page_id bigint, url string, text string, n_chars bigint, path string")
+    hosted = rows.withColumn("host", host)
+    winners = scratch.keep(host_paths(rows, url_col="url", html_col="html"), "winners")
+    held = winners.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length("host") + F.octet_length("path")), F.lit(0)).alias("bytes")).first()
+    if held["n"] <= most_broadcast and held["bytes"] <= MOST_BROADCAST_BYTES:
+        named = hosted.join(F.broadcast(winners), "host", "left")
+    else:
+        salted = hosted.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(salts)).cast("int"))
+        named = salted.join(winners.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))), ["host", "salt"], "left")
+    return named.select("page_id", "url", "html", "path").mapInArrow(_extractor, "page_id bigint, url string, text string, n_chars bigint, path string")

@@ -1,5 +1,7 @@
 """SQL (DuckDB) for the operators whose results it can state on whole tables."""
 
+from .template_leaks import UNITS
+
 _WORDS = r"regexp_extract_all({}, '[^\x20\x09-\x0D]+')"
 _LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
@@ -36,4 +38,65 @@ held AS (SELECT *, max(page_id) OVER (PARTITION BY d) AS top FROM payloads)
 SELECT page_id, n AS payload_bytes, d AS payload_digest, CASE WHEN n < 1000 OR page_id = top THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN n < 1000 OR page_id = top THEN NULL ELSE top END AS refers_to FROM held
 """
 
-ORACLES = {"op2_ngram_jaccard": JACCARD, "op3_substring_dedup": REPEATS, "op5_warc": WARC}
+MAIN_TEXT = r"""
+WITH cut AS (SELECT page_id, url, regexp_extract(coalesce(html, ''), '<article[^>]*>(.*)</article>', 1, 's') AS a FROM pages),
+bare AS (SELECT page_id, url, regexp_replace(regexp_replace(a, '</?(p|h1|br|div|li|ul|ol|aside)[^>]*>', ' ', 'g'), '<[^>]*>', '', 'g') AS t FROM cut),
+said AS (SELECT page_id, url, trim(regexp_replace(regexp_replace(replace(replace(replace(replace(t, '&lt;', '<'), '&gt;', '>'), '&quot;', '"'), '&#39;', chr(39)), '&amp;?', '&', 'g'), '\s+', ' ', 'g')) AS text FROM bare)
+SELECT page_id, url, text, length(text) AS n_chars FROM said
+"""
+
+MIX = f"""
+WITH counted AS (SELECT doc_id, source, len({_WORDS.format("coalesce(text, '')")})::BIGINT AS size FROM documents),
+sized AS (SELECT *, row_number() OVER (PARTITION BY source ORDER BY size DESC, doc_id NULLS FIRST) AS k FROM counted),
+sources AS (SELECT source, sum(size)::BIGINT AS mass, ([5.0, 2.0, 1.0]::DOUBLE[])[(row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1] AS w FROM sized GROUP BY source),
+-- sources stop at their cap in the order of mass by weight: the level is that of the first which does not stop
+ranked AS (SELECT *, row_number() OVER o AS rn, 1.5 * sum(mass) OVER () AS budget, sum(w) OVER () AS w_all, sum(mass) OVER o - mass AS mass_before, sum(w) OVER o - w AS w_before FROM sources WINDOW o AS (ORDER BY 2.0 * mass / w, source NULLS LAST ROWS UNBOUNDED PRECEDING)),
+levels AS (SELECT *, greatest(0.0, budget - 2.0 * mass_before) / (w_all - w_before) AS level FROM ranked),
+aimed AS (SELECT source, mass, least(2.0 * mass, w * coalesce((SELECT arg_min(level, rn) FROM levels x WHERE x.level * x.w <= 2.0 * x.mass), 1e300)) AS target FROM levels),
+rated AS (SELECT *, CASE WHEN mass > 0 THEN least(target / mass, 2.0) ELSE 0.0 END AS rate FROM aimed),
+copied AS (SELECT *, CASE WHEN size = 0 THEN 0 ELSE least(2, floor(rate) + floor(k * (rate - floor(rate)) + 0.381966011250105) - floor((k - 1) * (rate - floor(rate)) + 0.381966011250105)) END::BIGINT AS copies
+  FROM sized JOIN rated ON sized.source IS NOT DISTINCT FROM rated.source)
+SELECT doc_id, size, mass AS source_size, round(target, 6) AS target, copies * size AS taken, sized_source AS source, copies, round(rate, 9) AS rate FROM (SELECT * EXCLUDE (source, source_1), source AS sized_source FROM copied)
+"""
+
+_UNITS = ", ".join(f"'{u}'" for u in UNITS)
+_TOKENS = r"regexp_extract_all(coalesce(text, ''), '[0-9]+(?:[.,][0-9]+)*|\p{L}+')"
+_SLIDE = "list_transform(range(1, len({0}) - 4), lambda i: array_to_string(list_slice({0}, i, i + 5), ' '))"
+_SPOKEN = "2 * len(list_filter(string_split(win, ' '), lambda x: x[1] = 'w')) >= 6"
+
+LEAKS = f"""
+WITH docs AS MATERIALIZED (SELECT doc_id AS id, {_TOKENS} AS tk FROM documents WHERE doc_id IS NOT NULL),
+items AS MATERIALIZED (SELECT item_id AS id, any_value({_TOKENS}) AS tk FROM benchmark WHERE item_id IS NOT NULL GROUP BY item_id),
+-- tokens of the template: 1 number, 2 name, 3 unit, else w and the word
+formed AS MATERIALIZED (
+  SELECT *, list_transform(t, lambda x, i: CASE WHEN x = '2' THEN 'w' || lower(tk[i]) ELSE x END) AS pl, list_transform(tk, lambda x: 'w' || lower(x)) AS li
+  FROM (SELECT *, list_transform(tk, lambda x: CASE WHEN x < ':' THEN '1' WHEN x >= 'A' AND x < '[' AND length(x) > 1 AND substr(x, 2) = lower(substr(x, 2)) THEN '2' WHEN lower(x) IN ({_UNITS}) THEN '3' ELSE 'w' || lower(x) END) AS t
+    FROM (SELECT true AS item, * FROM items UNION ALL SELECT false, * FROM docs))),
+slid AS MATERIALIZED (SELECT item, id, f.form AS form, unnest(f.ws) AS win, unnest(range(0, len(f.ws))) AS place
+  FROM (SELECT item, id, unnest([{{'form': 0, 'ws': {_SLIDE.format("t")}}}, {{'form': 1, 'ws': {_SLIDE.format("pl")}}}, {{'form': 2, 'ws': {_SLIDE.format("li")}}}]) AS f FROM formed WHERE len(tk) >= 6)),
+worded AS (SELECT DISTINCT id FROM slid WHERE item AND form < 2 AND {_SPOKEN}),
+asked AS MATERIALIZED (SELECT id AS item_id, form, place AS item_at, win FROM slid WHERE item AND ((form < 2 AND {_SPOKEN}) OR (form = 2 AND id NOT IN (SELECT id FROM worded)))),
+total AS (SELECT item_id, form, count(*) AS n FROM asked GROUP BY ALL),
+seen AS (SELECT DISTINCT id AS doc_id, place AS doc_at, win FROM slid WHERE NOT item),
+lined AS MATERIALIZED (SELECT doc_id, item_id, form, doc_at - item_at AS shift, list(DISTINCT item_at) AS ats FROM seen JOIN asked USING (win) GROUP BY ALL),
+near AS MATERIALIZED (
+  SELECT doc_id, item_id, form, l.*, total.n, len(list_distinct(flatten(l.every))) / total.n AS cover
+  FROM (SELECT doc_id, item_id, form, {{'every': list(ats), 'top': arg_max({{'shift': shift, 'ats': ats}}, (len(ats), -shift)), 'lines': list({{'shift': shift, 'ats': ats}})}} AS l FROM lined GROUP BY ALL) JOIN total USING (item_id, form)
+  WHERE len(list_distinct(flatten(l.every))) / total.n >= 0.5),
+told AS MATERIALIZED (
+  SELECT near.*, i.t AS it, i.tk AS itk, list_transform(i.tk, lambda x: lower(x)) AS ilow, list_transform(d.tk, lambda x: lower(x)) AS dlow
+  FROM near JOIN formed i ON i.item AND i.id = item_id JOIN formed d ON NOT d.item AND d.id = doc_id),
+slots AS MATERIALIZED (SELECT *, list_transform(list_filter(list_distinct(flatten(list_transform(top.ats, lambda p: range(p, p + 6)))), lambda p: it[p + 1] IN ('1', '2', '3')), lambda p: {{'v': ilow[p + 1], 'd': CASE WHEN p + top.shift >= 0 THEN dlow[p + top.shift + 1] END}}) AS sl,
+  CASE WHEN form = 0 THEN 0.0 ELSE len(list_distinct(flatten(list_transform(lines, lambda s: list_filter(s.ats, lambda p: list_slice(ilow, p + 1, p + 6) = list_slice(dlow, p + s.shift + 1, p + s.shift + 6)))))) / n END AS literal
+  FROM told),
+judged AS (SELECT doc_id, item_id, form, round(cover, 6) AS cover, literal, len(sl) AS n_slots, len(list_filter(sl, lambda s: s.v IS DISTINCT FROM s.d)) AS n_changed,
+  len(list_distinct(sl)) = len(list_distinct(list_transform(sl, lambda s: s.v))) AND len(list_filter(sl, lambda s: s.d IS NULL)) = 0 AS consistent FROM slots),
+found AS (SELECT doc_id, item_id, coalesce(max(cover) FILTER (alike), max(round(literal, 6))) AS cover, coalesce(max(n_slots) FILTER (alike), max(n_slots)) AS n_slots, coalesce(min(n_changed) FILTER (alike), min(n_changed)) AS n_changed,
+  coalesce(min(n_changed) FILTER (alike) > 0, false) AS reparameterised, bool_or(alike) OR (max(literal) >= 0.5 AND max(n_changed) <= 1) AS leaks
+  FROM (SELECT *, consistent AND (form = 0 OR n_changed = 0) AS alike FROM judged) GROUP BY doc_id, item_id)
+SELECT doc_id, item_id, cover, n_slots, n_changed, reparameterised FROM found WHERE leaks
+UNION ALL
+SELECT DISTINCT d.id, i.id, 1.0, len(list_filter(i.t, lambda x: x IN ('1', '2', '3'))), 0, false FROM formed i JOIN formed d ON i.item AND NOT d.item AND len(i.tk) BETWEEN 1 AND 5 AND i.li = d.li
+"""
+
+ORACLES = {"op2_ngram_jaccard": JACCARD, "op3_substring_dedup": REPEATS, "op5_warc": WARC, "op7_decontamination": LEAKS, "op8_main_text": MAIN_TEXT, "op9_source_mix": MIX}

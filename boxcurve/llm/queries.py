@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from . import compression_bands, entropy_mix, host_paths, language_id, ordinal_quality, parity_join, personal_data, seed_extend, template_leaks, warc
 from .oracles import ORACLES
@@ -50,7 +51,8 @@ def op8_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return entropy_mix.mix_sources(_table(spark, sf_dir, "documents"))
+    mixed = entropy_mix.mix_sources(_table(spark, sf_dir, "documents"))
+    return mixed.select("doc_id", "size", "source_size", "target", "taken", "source", "copies", F.round("rate", 9).alias("rate"))
 
 
 def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
