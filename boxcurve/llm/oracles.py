@@ -1,5 +1,7 @@
 """SQL (DuckDB) for the operators whose results it can state on whole tables."""
 
+from .personal_data import _PATTERNS, _SCORES, ACCEPT, BASE, CONTEXT
+from .personal_data import _WORDS as _WORDS_NEAR
 from .template_leaks import UNITS
 
 _WORDS = r"regexp_extract_all({}, '[^\x20\x09-\x0D]+')"
@@ -99,4 +101,45 @@ UNION ALL
 SELECT DISTINCT d.id, i.id, 1.0, len(list_filter(i.t, lambda x: x IN ('1', '2', '3'))), 0, false FROM formed i JOIN formed d ON i.item AND NOT d.item AND len(i.tk) BETWEEN 1 AND 5 AND i.li = d.li
 """
 
-ORACLES = {"op2_ngram_jaccard": JACCARD, "op3_substring_dedup": REPEATS, "op5_warc": WARC, "op7_decontamination": LEAKS, "op8_main_text": MAIN_TEXT, "op9_source_mix": MIX}
+#: Patterns without look-around; what look-around would exclude is dropped afterwards. A local phone number comes with the character before it.
+_PII = {
+    "email": (r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+", "true"),
+    "ip": (r"[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+", "len(list_filter(string_split(m, '.'), lambda p: length(ltrim(p, '0')) > 3 OR ('0' || left(ltrim(p, '0'), 3))::INT > 255)) = 0"),
+    "card": (r"[0-9](?:[ -]?[0-9])+", "length(digits) BETWEEN 16 AND 19 AND list_sum(list_transform(string_split(reverse(digits), ''), lambda c, i: CASE WHEN i % 2 = 1 THEN c::INT ELSE c::INT * 2 - CASE WHEN c::INT > 4 THEN 9 ELSE 0 END END)) % 10 = 0"),
+    "phone": (r"\+[0-9][ ().0-9-]+[0-9]", "length(digits) BETWEEN 8 AND 15"),
+    "iban": (r"\b[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?\b", "length(packed) BETWEEN 15 AND 34 AND list_reduce(list_transform(string_split(substr(packed, 5) || left(packed, 4), ''), lambda c: CASE WHEN c BETWEEN '0' AND '9' THEN c ELSE (ascii(c) - 55)::VARCHAR END), lambda a, c: ((a || c)::BIGINT % 97)::VARCHAR)::INT = 1"),
+    "localphone": (r"(?:^|[^0-9A-Za-z_+().-])\(?[0-9]{3}\)?[ .-][0-9]{3}[ .-][0-9]{4}\b", r"NOT regexp_matches(right(g, 5), '\+[0-9]{1,3}[ .-]$')"),
+    "secret": (_PATTERNS["secret"].replace("}+", "}").replace("*+", "*").replace("(?<![a-z0-9])", r"(?:\b|_)"), "true"),
+}
+
+
+def _pii() -> str:
+    quoted = lambda x: "'" + x.replace("'", "''") + "'"
+    parts = []
+    for n, (kind, (pattern, valid)) in enumerate(_PII.items()):
+        p = quoted(pattern)
+        body = f"""SELECT doc_id, {n} AS n, '{kind}' AS kind, list_zip(string_split_regex(text, {p}), regexp_extract_all(text, {p})) AS hits FROM texts WHERE regexp_matches(text, {p})"""
+        # a character that stands before the match belongs to the gap
+        lead = "CASE WHEN regexp_matches(h[2], '^[0-9(]') THEN 0 ELSE 1 END" if kind == "localphone" else "CASE WHEN h[2][1] = '_' THEN 1 ELSE 0 END" if kind == "secret" else "0"
+        parts.append(f"""SELECT doc_id, n, kind, i, g, m, ends, right(CASE WHEN i > 1 AND length(g) < {CONTEXT} THEN right(coalesce(pg, ''), {CONTEXT}) || pm || g ELSE g END, {CONTEXT}) AS before,
+  regexp_matches(lower(right(CASE WHEN i > 1 AND length(g) < {CONTEXT} THEN right(coalesce(pg, ''), {CONTEXT}) || pm || g ELSE g END, {CONTEXT})), {quoted(_WORDS_NEAR[kind])}) AS near, {_SCORES[kind]} AS base
+  FROM (SELECT *, sum(length(g) + length(m)) OVER w AS ends, lag(g) OVER w AS pg, lag(m) OVER w AS pm FROM (
+    SELECT doc_id, n, kind, i, h[1] || left(h[2], {lead}) AS g, substr(h[2], 1 + {lead}) AS m FROM (SELECT doc_id, n, kind, unnest(hits) AS h, unnest(range(1, len(hits) + 1)) AS i FROM ({body})) WHERE h[2] IS NOT NULL)
+    WINDOW w AS (PARTITION BY doc_id ORDER BY i))
+  WHERE {valid.replace("digits", "regexp_replace(m, '[^0-9]', '', 'g')").replace("packed", "replace(m, ' ', '')")}""")
+    told = "kind || ':' || (ends - length(m)) || ':' || ends"
+    every = f"string_agg({told}, ',' ORDER BY n, ends)"
+    counts = lambda kinds: ", ".join(f"coalesce(n_{k}, 0) AS n_{k}" for k in kinds)
+    return f"""
+WITH texts AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),
+proposed AS ({" UNION ALL ".join(parts)}),
+scored AS (SELECT *, round(least(1.0, base + CASE WHEN near THEN 0.2 ELSE 0.0 END), 2) AS score FROM proposed),
+kept AS (SELECT * FROM scored WHERE n < {len(BASE)} OR score > {ACCEPT}),
+joined AS (SELECT doc_id, {", ".join(f"count(*) FILTER (kind = '{k}') AS n_{k}" for k in _PII)}, string_agg({told}, ',' ORDER BY n, ends) FILTER (n < {len(BASE)}) AS base_spans, {every} AS spans,
+  string_agg({told} || ':' || printf('%.2f', score), ',' ORDER BY n, ends) AS scores, count(*) AS n_spans FROM kept GROUP BY doc_id)
+SELECT doc_id, {counts(BASE)}, sha256(coalesce(base_spans, '')) AS base_sha256, coalesce(spans, '') AS spans, {counts(k for k in _PII if k not in BASE)}, coalesce(n_spans, 0) AS n_spans, coalesce(scores, '') AS scores
+FROM texts LEFT JOIN joined USING (doc_id)
+"""
+
+
+ORACLES = {"op2_ngram_jaccard": JACCARD, "op3_substring_dedup": REPEATS, "op5_warc": WARC, "op6_personal_data": _pii(), "op7_decontamination": LEAKS, "op8_main_text": MAIN_TEXT, "op9_source_mix": MIX}

@@ -41,11 +41,11 @@ _PATTERNS = {
     "ip": r"(?:\G|(?<![0-9]))[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
     "card": r"[0-9](?:[ -]?[0-9])++",
     "phone": r"\+[0-9][ ().0-9-]+[0-9]",
-    "iban": r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])",
-    "localphone": r"(?<![0-9A-Za-z+().-])(?<!\+[0-9]{1,3}[ .-])\(?[0-9]{3}\)?[ .-][0-9]{3}[ .-][0-9]{4}(?![0-9A-Za-z])",
+    "iban": r"(?<![A-Za-z0-9_])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9_])",
+    "localphone": r"(?<![0-9A-Za-z_+().-])(?<!\+[0-9]{1,3}[ .-])\(?[0-9]{3}\)?[ .-][0-9]{3}[ .-][0-9]{4}(?![0-9A-Za-z_])",
     "secret": (
-        r"(?i:(?<![a-z0-9])(?:api|access|auth|secret|private|client)?[ _-]?(?:token|secret|password|passwd|pwd|passphrase|credential|apikey|key))\s{0,4}[=:]\s{0,4}[\"']?[A-Za-z0-9+/_.~-]{16,512}+=*+[\"']?"
-        r"|\bAKIA[0-9A-Z]{16}\b|\bgh[pousr]_[A-Za-z0-9]{36}\b|\bsk-[A-Za-z0-9]{20,128}+|\bxox[abprs]-[A-Za-z0-9-]{10,128}+|\beyJ[A-Za-z0-9_-]{8,4096}+\.[A-Za-z0-9_-]{8,4096}+\.[A-Za-z0-9_-]{8,4096}+"
+        r"(?i:(?<![a-z0-9])(?:(?:api|access|auth|secret|private|client)[ _-]?)?(?:token|secret|password|passwd|pwd|passphrase|credential|apikey|key))\s{0,4}[=:]\s{0,4}[\"']?[A-Za-z0-9+/_.~-]{16,}+=*+[\"']?"
+        r"|\bAKIA[0-9A-Z]{16}\b|\bgh[pousr]_[A-Za-z0-9]{36}\b|\bsk-[A-Za-z0-9]{20,}+|\bxox[abprs]-[A-Za-z0-9-]{10,}+|\beyJ[A-Za-z0-9_-]{8,}+\.[A-Za-z0-9_-]{8,}+\.[A-Za-z0-9_-]{8,}+"
         r"|-----BEGIN [A-Z ]{0,32}PRIVATE KEY-----"
     ),
 }
