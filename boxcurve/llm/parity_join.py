@@ -159,7 +159,7 @@ def _names(k: int):
             grams, counts = shingle_sets(chunk, k)
             ids = np.frombuffer(ids, np.int64)
             yield pa.record_batch(
-                [pa.array(ids, mask=ids == bl.NO_ID), pa.array(counts, pa.int64()), pa.array(tk.signed(node_ids(grams, counts)), pa.int64(), mask=counts == 0), pa.array([block] * len(ids)), pa.array(np.arange(len(ids)), pa.int32())],
+                [pa.array(ids, mask=ids == bl.NO_ID), pa.array(counts, pa.int64()), pa.array(tk.signed(node_ids(grams, counts)), pa.int64(), mask=counts == 0), pa.array([block] * len(ids), pa.int64()), pa.array(np.arange(len(ids)), pa.int32())],
                 names=["doc_id", "n_shingles", "node", "block", "place"],
             )
 
@@ -270,7 +270,7 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     scratch = scratch or Scratch(spark, "parity")
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     blocks, blocks_path = scratch.write(texts.mapInArrow(bl.pack, bl.BLOCK_DDL), "blocks")
-    named = scratch.keep(blocks.select("block", "ids", "sizes", "body").mapInArrow(_names(n), "doc_id bigint, n_shingles bigint, node bigint, block string, place int"), "names")
+    named = scratch.keep(blocks.select("block", "ids", "sizes", "body").mapInArrow(_names(n), "doc_id bigint, n_shingles bigint, node bigint, block bigint, place int"), "names")
     rows = named.select("doc_id", "n_shingles", "node")
     total = named.agg(F.sum("n_shingles")).first()[0] or 0
     slices = int(max(1, total * 9 // 2 // bl.SLICE_BYTES))

@@ -1,4 +1,4 @@
-"""Substring dedup by seed and extend (exact for windows of a fixed number of words).
+"""Substring dedup by seed and extend (exact for windows of a fixed number of words, which are compared by 128 bits of hash).
 
 * Blocks: texts are packed into compressed blocks of about 2 MB in the shared folder, so
   that later passes move blocks and not rows.
@@ -64,10 +64,25 @@ def _in_other_blocks(hashes: np.ndarray, extras: list[bytes]) -> np.ndarray:
     return count[group] > 1
 
 
+#: What goes with the first 64 bits of a window's hash: the other 64, and the smallest document of the block that holds it.
+_OWNED = np.dtype([("more", np.uint64), ("owner", np.int64)])
+
+
+def _distinct(hashes: np.ndarray, more: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Indices of distinct pairs in order, and for each pair which of them it is."""
+    order = np.lexsort((more, hashes))
+    a, b = hashes[order], more[order]
+    new = np.ones(len(order), bool)
+    new[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+    group = np.empty(len(order), np.int64)
+    group[order] = np.cumsum(new) - 1
+    return order[new], group
+
+
 def _in_smaller_document(hashes: np.ndarray, extras: list[bytes]) -> np.ndarray:
-    values, group = np.unique(hashes, return_inverse=True)
-    owner = np.concatenate([np.frombuffer(x, np.int64) for x in extras])
-    low = np.full(len(values), bl.NO_ID)
+    told = np.concatenate([np.frombuffer(x, _OWNED) for x in extras])
+    owner, (first, group) = told["owner"], _distinct(hashes, told["more"])
+    low = np.full(len(first), bl.NO_ID)
     np.minimum.at(low, group, owner)
     return low[group] < owner
 
@@ -96,12 +111,16 @@ class _Matched(_Block):
             take = shared[chosen]
             self.seeded = self.windows[take]
             self.owner = self.ids[whose[take]]
-            self.window_hash = tk.gram_hashes(self.hash, length)[self.seeded]
+            hashes, more = (tk.gram_hashes(self.hash, length, second)[self.seeded] for second in (False, True))
         else:
-            self.seeded, self.owner, self.window_hash = self.windows, np.zeros(0, np.int64), np.zeros(0, np.uint64)
-        self.values, self.group = np.unique(self.window_hash, return_inverse=True)
-        self.low = np.full(len(self.values), bl.NO_ID)
+            self.seeded, self.owner = self.windows, np.zeros(0, np.int64)
+            hashes, more = np.zeros(0, np.uint64), np.zeros(0, np.uint64)
+        first, self.group = _distinct(hashes, more)
+        self.values = hashes[first]
+        self.low = np.full(len(first), bl.NO_ID)
         np.minimum.at(self.low, self.group, self.owner)
+        self.extras = np.zeros(len(first), _OWNED)
+        self.extras["more"], self.extras["owner"] = more[first], self.low
 
 
 _JOINED = ("block", "ids", "sizes", "body", "seeds")
@@ -111,7 +130,7 @@ def _extender(length: int, seed_slices: int, slices: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for block, ids, sizes, body, seeds in bl.rows_of(batches, _JOINED):
             m = _Matched(ids, sizes, body, length, seeds, seed_slices)
-            yield bl.entries(block, m.values, m.low, slices)
+            yield bl.entries(block, m.values, m.extras, slices)
 
     return run
 
@@ -161,7 +180,7 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     blocks, blocks_path = scratch.write(texts.mapInArrow(bl.pack, bl.BLOCK_DDL), "blocks")
     n_words = blocks.agg(F.sum("n_words")).first()[0] or 0
     seed_slices = int(max(1, n_words * 8 // 4 // bl.SLICE_BYTES))
-    slices = int(max(1, n_words * 16 // 2 // bl.SLICE_BYTES))
+    slices = int(max(1, n_words * 24 // 2 // bl.SLICE_BYTES))
     bare = blocks.select("block", "ids", "sizes", "body")
     sent = bare.mapInArrow(_seeder(length, seed_slices), bl.ENTRY_DDL)
     seeds, seeds_path = scratch.write(bl.answered(sent, _in_other_blocks).withColumnRenamed("answers", "seeds"), "seeds")

@@ -123,10 +123,12 @@ def word_hashes(chunk: Chunk, found: Words, lower: bool = False) -> np.ndarray:
     return span_hashes(LOWER[chunk.data] if lower else chunk.data, found.starts, found.ends)
 
 
-def gram_hashes(h: np.ndarray, k: int) -> np.ndarray:
-    """Hash of the k words from each word on, whichever texts they belong to (length n-k+1)."""
+def gram_hashes(h: np.ndarray, k: int, second: bool = False) -> np.ndarray:
+    """Hash of the k words from each word on, whichever texts they belong to (length n-k+1); ``second`` gives another one, apart from the first."""
     n = max(0, len(h) - k + 1)
     out = np.zeros(n, _U)
+    if second:
+        h = mix(h ^ _U(0xA0761D6478BD642F))
     for j in range(k):
         out += h[j : j + n] * _GRAM[j % 64]
     return mix(out + _U(k))
