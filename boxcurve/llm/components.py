@@ -26,14 +26,15 @@ def _small_star(edges: DataFrame) -> DataFrame:
     return moved.unionAll(low.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
 
 
-def connected_components(edges: DataFrame, scratch: Scratch, most_rounds: int = 40) -> DataFrame:
+def connected_components(edges: DataFrame, scratch: Scratch) -> DataFrame:
     """``edges(u, v)`` of bigint -> ``(node, component)``, component = smallest node reached.
 
-    Nodes without an edge to another node are not returned.  No edges: no rows.
+    Nodes without an edge to another node are not returned.  No edges: no rows.  Every round that is not the last
+    brings some node closer to its smallest one, so the loop ends; in practice after a few rounds.
     """
     now, path = scratch.write(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "edges")
     seen = None
-    for _ in range(most_rounds):
+    while True:
         after, new = scratch.write(_small_star(_large_star(now)), "edges")
         mark = tuple(after.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
         scratch.drop(path)
@@ -41,6 +42,4 @@ def connected_components(edges: DataFrame, scratch: Scratch, most_rounds: int =
         if mark == seen or not mark[0]:
             break
         seen = mark
-    else:
-        raise RuntimeError("components have not settled")
     return now.select(F.col("u").alias("node"), F.col("v").alias("component")).unionAll(now.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())

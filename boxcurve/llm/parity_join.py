@@ -23,8 +23,9 @@ Each document is the set of 64-bit hashes of its distinct word n-grams.
   Pairs that pass are checked on the whole sets.
 
 Nulls: a null text is an empty text; an empty text has no set and is linked with nothing;
-a null id keeps its row.  Repeated rows and ties are rows of the same node.  Columns other
-than id and text are ignored.
+a null id keeps its row.  Repeated rows and ties are rows of the same node.  Very long texts are read whole.
+Columns other than id and text are ignored, whatever their names.  An empty table gives no rows.  Shingles, and the names of
+sets, are 64-bit hashes: results are exact but for accidents of these.
 """
 
 from __future__ import annotations
@@ -48,6 +49,14 @@ SLACK = 1.5
 SKETCH_WORDS = 16
 #: Rounds of further pivots before components meet in full.
 PIVOT_ROUNDS = 1
+#: Rows of a written table that are broadcast; more are joined with a shuffle, whose large partitions adaptive execution splits.
+MOST_BROADCAST = 200_000
+#: Nodes of a bucket that one task takes on one side when components meet.
+SIDE = 1000
+
+
+def _small(written: DataFrame) -> DataFrame:
+    return F.broadcast(written) if written.count() <= MOST_BROADCAST else written
 
 
 def shingle_sets(chunk: tk.Chunk, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -241,20 +250,23 @@ def _verified(pairs: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
     return both.where(F.when(passes, common * (n + d) >= (size_a + size_b) * n).otherwise(False)).select("a", "b")
 
 
-def _labelled(buckets: DataFrame, near: DataFrame) -> DataFrame:
-    """Rows (key, node, c) of the buckets that hold several components."""
-    named = buckets.select("key", "node").join(near.withColumnRenamed("component", "c"), "node", "left").select("key", "node", F.coalesce("c", "node").alias("c"))
+def _labelled(buckets: DataFrame, near: DataFrame, scratch: Scratch) -> DataFrame:
+    """Rows (key, node, c, held) of the buckets that hold several components."""
+    named = buckets.select("key", "node").join(_small(near).withColumnRenamed("component", "c"), "node", "left").select("key", "node", F.coalesce("c", "node").alias("c"))
     split = named.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1"), F.count("*").alias("held")).where("c0 < c1 and held > 2")
-    return named.join(split.select("key"), "key")
+    return named.join(_small(scratch.keep(split.select("key", "held"), "split")), "key")
 
 
 def _across(open_: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
-    """Pairs of nodes of different components that share a bucket and whose sketches allow a link."""
+    """Pairs of nodes of different components that share a bucket and whose sketches allow a link.
+
+    One side of a bucket is dealt out to tasks of ``SIDE`` nodes, each of which meets the other side.
+    """
     sketched = sets.select("node", F.size("tokens").cast("long").alias("size"), *(F.col("sketch")[i].alias(f"w{i}") for i in range(SKETCH_WORDS)))
-    rows = open_.join(sketched, "node")
-    side = lambda x: rows.select("key", *(F.col(c).alias(f"{c}_{x}") for c in ("node", "c", "size", *(f"w{i}" for i in range(SKETCH_WORDS)))))
+    rows = open_.withColumn("parts", F.ceil(F.col("held") / SIDE).cast("int")).join(sketched, "node")
+    side = lambda x, salt: rows.select("key", salt.alias("salt"), *(F.col(c).alias(f"{c}_{x}") for c in ("node", "c", "size", *(f"w{i}" for i in range(SKETCH_WORDS)))))
     words = lambda x: [F.col(f"w{i}_{x}") for i in range(SKETCH_WORDS)]
-    met = side("a").join(side("b"), "key")
+    met = side("a", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")).join(side("b", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))), ["key", "salt"])
     return met.where((F.col("node_a") > F.col("node_b")) & (F.col("c_a") != F.col("c_b")) & _near(F.col("size_a"), F.col("size_b"), words("a"), words("b"), t)).select(F.col("node_a").alias("a"), F.col("node_b").alias("b")).distinct()
 
 
@@ -284,8 +296,8 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     keys = chosen.join(holders, "block", "left").select("sizes", "body", "places", "answers").mapInArrow(_chooser(n, t, slices), "key bigint, node bigint")
     keys = scratch.keep(keys, "keys")
 
-    ends = keys.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
-    buckets = scratch.keep(keys.join(ends, "key").distinct(), "buckets")
+    ends = scratch.keep(keys.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high"), "ends")
+    buckets = scratch.keep(keys.join(_small(ends), "key").distinct(), "buckets")
     stars = scratch.keep(_pairs(buckets, "low", "high"), "stars")
 
     wanted = stands.join(buckets.select("node").distinct(), "node").groupBy("block").agg(F.collect_list("place").alias("places"))
@@ -294,16 +306,16 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     scratch.drop(chosen_path)
 
     links = scratch.keep(_verified(stars, sets, t), "links")
-    joined = lambda links: connected_components(links.select(F.col("a").alias("u"), F.col("b").alias("v")), scratch)
+    joined = lambda links: scratch.keep(connected_components(links.select(F.col("a").alias("u"), F.col("b").alias("v")), scratch), "near")
     near = joined(links)
     for turn in range(PIVOT_ROUNDS + 1):
-        open_ = scratch.keep(_labelled(buckets, near), "open")
+        open_ = scratch.keep(_labelled(buckets, near, scratch), "open")
         if not open_.take(1):
             break
         if turn < PIVOT_ROUNDS:  # one other pivot for each bucket, drawn by hash, so that the buckets of a group have many
             drawn = F.struct(F.xxhash64("node", "key", F.lit(turn)).alias("h"), "node", "c")
-            pivots = open_.groupBy("key").agg(F.min(drawn).alias("p")).select("key", F.col("p.node").alias("pivot"), F.col("p.c").alias("pc"))
-            pairs = _pairs(open_.join(pivots, "key").where("c <> pc"), "pivot")
+            pivots = scratch.keep(open_.groupBy("key").agg(F.min(drawn).alias("p")).select("key", F.col("p.node").alias("pivot"), F.col("p.c").alias("pc")), "pivots")
+            pairs = _pairs(open_.join(_small(pivots), "key").where("c <> pc"), "pivot")
         else:
             pairs = _across(open_, sets, t)
         fresh = scratch.keep(pairs.join(stars, ["a", "b"], "left_anti"), "pairs")

@@ -14,7 +14,7 @@
 
 Copies are combined inside a block before anything is sent, so a passage that a third of
 all documents hold is one entry a block.  Nulls: a null text has no words; rows with a
-null id come back unchanged and are the source of nothing.  Rows with equal ids do not
+null id (or the id 2^63 - 1, which stands for null) come back unchanged and are the source of nothing.  Rows with equal ids do not
 make each other's words repeats.  An empty table gives no rows.
 """
 
