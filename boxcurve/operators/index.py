@@ -23,7 +23,7 @@ from .grid import BOX, GridSpec, quantize
 
 #: Positions that one block of the equi-join spans.
 BLOCK = 128
-#: Fences are held by the driver and sent with tasks; beyond this many, build with larger shards.
+#: Fences are held by the driver and sent with tasks; an index that would need more gets larger shards.
 MOST_SHARDS = 200_000
 ROWS_PER_SHARD = 2_000_000
 
@@ -80,13 +80,13 @@ def build(boxes: DataFrame, spec: GridSpec, curve: str = "hilbert", path: str |
     spark = boxes.sparkSession
     scratch = Scratch(spark, "index")
     path = path or f"{scratch.root}/index-{uuid.uuid4().hex[:8]}"
-    made = keyed(boxes.select("id", *BOX), spec, curve)
+    # written once: the source is counted, sampled for ranges and sorted, and need not be made three times
+    made, made_path = scratch.write(keyed(boxes.select("id", *BOX), spec, curve), "keyed")
     if shards is None:
-        shards = max(1, -(-boxes.count() // rows_per_shard))
-    if shards > MOST_SHARDS:
-        raise ValueError(f"{shards} shards; at most {MOST_SHARDS}: raise rows_per_shard")
-    placed = add_positions(made, ["key_hi", "key_lo", "id"], partitions=shards, scratch=scratch, shard="shard")
+        shards = max(1, -(-made.count() // rows_per_shard))
+    placed = add_positions(made, ["key_hi", "key_lo", "id"], partitions=min(shards, MOST_SHARDS), scratch=scratch, shard="shard")
     placed.withColumn("block", F.expr(f"pos div {BLOCK}")).write.mode("overwrite").partitionBy("shard").parquet(f"{path}/rows")
+    scratch.drop(made_path)
     return finish(spark, path, curve, spec)
 
 
