@@ -611,11 +611,12 @@ def sql_probe(spark, sf_dir):
     one.rows.createOrReplaceTempView("box_index_v")
     probe.locate(one, one.keyed(wl.region_queries(spark), probe.Q_BOX)).createOrReplaceTempView("placed_v")
     return spark.sql(
-        """with pool as (select q.qid, i.id, (i.xmin - q_xmin) * (i.xmin - q_xmin) + (i.ymin - q_ymin) * (i.ymin - q_ymin) + (i.xmax - q_xmax) * (i.xmax - q_xmax) + (i.ymax - q_ymax) * (i.ymax - q_ymax) as dist2
-                         from placed_v q join box_index_v i on i.pos >= q.place - :r and i.pos < q.place + :r),
+        """with asked as (select *, explode(sequence(greatest(place - :r, 0L) div :b, (place + :r - 1) div :b)) as block from placed_v),
+                pool as (select q.qid, i.id, (i.xmin - q_xmin) * (i.xmin - q_xmin) + (i.ymin - q_ymin) * (i.ymin - q_ymin) + (i.xmax - q_xmax) * (i.xmax - q_xmax) + (i.ymax - q_ymax) * (i.ymax - q_ymax) as dist2
+                         from asked q join box_index_v i on i.block = q.block where i.pos >= q.place - :r and i.pos < q.place + :r),
                 best as (select *, row_number() over (partition by qid order by dist2, id) as rnk from pool)
            select qid, id, dist2, rnk from best where rnk <= :k and exists (select 1 from placed_v p where p.qid = best.qid)""",
-        args={"r": 20, "k": 5},
+        args={"r": 20, "k": 5, "b": index.BLOCK},
     )
 
 

@@ -7,12 +7,14 @@ cannot change the answer, so ``per_probe_keep`` only moves work.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.measures import dist2
 from .index import BoxIndex
-from .probe import Q_BOX, halves_of, locate, ranked, scan, topk
+from .probe import Q_BOX, halves_of, locate, ranked, scan, topk_of, without_self
 
 #: North-east, south-east, south-west, north-west.
 SHIFTS = ((0, 0), (1, 1), (1, -1), (-1, -1), (-1, 1))
@@ -30,14 +32,16 @@ def boxes(queries: DataFrame, p: float, by: str = "q_") -> DataFrame:
 D_BOX = ("d_xmin", "d_ymin", "d_xmax", "d_ymax")
 
 
-def _pool(index: BoxIndex, queries: DataFrame, k: int, p: float, rows: int, per_probe_keep: str, trim_by: str) -> DataFrame:
+def _pool(index: BoxIndex, queries: DataFrame, k: int, p: float, rows: int, per_probe_keep: str, trim_by: str, include_self: bool) -> DataFrame:
     before, after = halves_of(rows)
+    more = int(not include_self)
     probes = locate(index, index.keyed(boxes(queries, p) if p else boxes(queries, 0).where("probe_id = 0"), D_BOX))
-    span = F.struct((F.col("place") - before).alias("lo"), (F.col("place") + after).alias("hi"), F.col("place").alias("place"))
+    span = F.struct((F.col("place") - before - more).alias("lo"), (F.col("place") + after + more).alias("hi"), F.col("place").alias("place"))
+    kept = (lambda found: found) if include_self else (lambda found: without_self(found, before, after))
     if trim_by == "original" and per_probe_keep == "topk":
         # scans of one query that overlap are read once
-        return scan(index, probes.groupBy("qid", *Q_BOX).agg(F.sort_array(F.collect_set(span)).alias("spans"))).withColumn("dist2", dist2()).drop("spans", "pos")
-    apart = scan(index, probes.select("qid", *Q_BOX, "probe_id", *D_BOX, F.array(span).alias("spans"))).withColumns({"dist2": dist2(), "own2": dist2("d_")})
+        return kept(scan(index, probes.groupBy("qid", *Q_BOX).agg(F.sort_array(F.collect_set(span)).alias("spans")))).withColumn("dist2", dist2()).drop("spans", "pos")
+    apart = kept(scan(index, probes.select("qid", *Q_BOX, "probe_id", *D_BOX, F.array(span).alias("spans")))).withColumns({"dist2": dist2(), "own2": dist2("d_")})
     if per_probe_keep == "topk":
         w = Window.partitionBy("qid", "probe_id").orderBy("own2" if trim_by == "own" else "dist2", "id")
         apart = apart.withColumn("own_rank", F.row_number().over(w)).where(F.col("own_rank") <= k)
@@ -49,21 +53,13 @@ def topk_batch(index: BoxIndex, queries: DataFrame, k: int, p: float, scan_facto
     if per_probe_keep not in ("topk", "all") or trim_by not in ("original", "own"):
         raise ValueError("per_probe_keep is topk or all; trim_by is original or own")
     r = rows if rows is not None else scan_factor * k
-    pool = _pool(index, queries, k, p, r, per_probe_keep, trim_by)
-    for d in index.deltas:
-        pool = pool.unionByName(_pool(d, queries, k, p, r, per_probe_keep, trim_by))
-    if not include_self:
-        pool = pool.where("id <> qid")
+    pool = reduce(DataFrame.unionByName, [_pool(one, queries, k, p, r, per_probe_keep, trim_by, include_self) for one in (index, *index.deltas)])
     return ranked(pool, k).select("qid", "id", "dist2", F.sqrt("dist2").alias("dist"), "rnk")
 
 
-def topk_single(index: BoxIndex, box, k: int, p: float, scan_factor: int = 2) -> DataFrame:
-    """One query box: five bounded reads, pooled by distance to the original."""
+def topk_single(index: BoxIndex, box, k: int, p: float, scan_factor: int = 2, *, rows: int | None = None, skip_id: int | None = None) -> DataFrame:
+    """One query box: five scans in one bounded read, pooled by distance to the original."""
     x0, y0, x1, y1 = box
     dx, dy = (x1 - x0) * p / 100.0, (y1 - y0) * p / 100.0
-    pool = None
-    for sx, sy in SHIFTS:
-        one = topk(index, (x0 + sx * dx, y0 + sy * dy, x1 + sx * dx, y1 + sy * dy), scan_factor * k, rows=scan_factor * k).drop("dist2", "dist", "rnk")
-        pool = one if pool is None else pool.unionByName(one)
-    named = pool.dropDuplicates(["id"]).select("*", *(F.lit(v).alias(q) for v, q in zip(box, Q_BOX, strict=True))).withColumn("dist2", dist2())
-    return named.orderBy("dist2", "id").limit(k).withColumn("rnk", F.row_number().over(Window.orderBy("dist2", "id"))).select("id", "xmin", "ymin", "xmax", "ymax", "dist2", F.sqrt("dist2").alias("dist"), "rnk")
+    moved = [(x0 + sx * dx, y0 + sy * dy, x1 + sx * dx, y1 + sy * dy) for sx, sy in SHIFTS]
+    return topk_of(index, moved, box, k, rows if rows is not None else scan_factor * k, skip_id)

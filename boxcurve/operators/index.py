@@ -1,8 +1,8 @@
 """The box index: boxes sorted by (curve key, id) in Parquet shards, with dense positions.
 
 ``rows/`` holds one directory a shard (a run of the order), so a literal shard number prunes
-partitions; ``blocks/`` holds the first key of every run of ``BLOCK`` positions.  The
-driver keeps one fence for each shard.  Appends go to ``deltas``, each an index of its own,
+partitions; ``blocks/`` holds, by shard, the first key of every run of ``BLOCK`` positions.  The
+driver keeps one fence for each shard, and the block starts of the shards it has probed last.  Appends go to ``deltas``, each an index of its own,
 until ``compact`` merges them.
 """
 
@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import json
 import uuid
+from bisect import bisect_left, bisect_right
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -26,6 +27,10 @@ BLOCK = 128
 #: Fences are held by the driver and sent with tasks; an index that would need more gets larger shards.
 MOST_SHARDS = 200_000
 ROWS_PER_SHARD = 2_000_000
+#: Block starts that the driver keeps of the shards it has probed (16 bytes each).
+MOST_STARTS = 2_000_000
+#: Keys in numpy, compared as pairs.
+KEY = np.dtype([("hi", "i8"), ("lo", "i8")])
 
 
 @dataclass
@@ -37,6 +42,8 @@ class BoxIndex:
     n: int
     fences: list[dict]
     deltas: list[BoxIndex] = field(default_factory=list)
+    #: block starts of the shards that were probed last: shard -> (block numbers, keys)
+    held: dict[int, tuple[np.ndarray, np.ndarray]] = field(default_factory=dict, repr=False, compare=False)
 
     @property
     def rows(self) -> DataFrame:
@@ -69,6 +76,34 @@ class BoxIndex:
         return max(lo - 1, 0)
 
 
+    def starts(self, shard: int) -> tuple[np.ndarray, np.ndarray]:
+        """Block numbers of a shard and the key each starts with; the last few shards are kept."""
+        if shard not in self.held:
+            got = self.blocks.where(F.col("shard") == shard).select("block", "key_hi", "key_lo").toArrow().sort_by("block")
+            keys = np.empty(got.num_rows, KEY)
+            keys["hi"], keys["lo"] = got["key_hi"].to_numpy(), got["key_lo"].to_numpy()
+            while self.held and sum(len(b) for b, _ in self.held.values()) + got.num_rows > MOST_STARTS:
+                del self.held[next(iter(self.held))]
+            self.held[shard] = (got["block"].to_numpy(), keys)
+        return self.held[shard]
+
+    def shards_of(self, first: int, end: int) -> list[int]:
+        """Places in the fence list of the shards that hold positions from ``first`` up to ``end``."""
+        edges = [f["first"] for f in self.fences]
+        return [i for i in range(max(bisect_right(edges, first) - 1, 0), bisect_left(edges, end)) if edges[i] + self.fences[i]["rows"] > first]
+
+    def bounds(self, key: tuple[int, int]) -> tuple[int, int]:
+        """The least and the greatest number of rows that can have a smaller key: a block apart at most."""
+        if not self.fences:
+            return 0, 0
+        fence = self.fences[self.shard_before(key)]
+        blocks, keys = self.starts(fence["shard"])
+        at = int(np.searchsorted(keys, np.array(key, KEY), "left")) - 1
+        if at < 0:
+            return fence["first"], fence["first"]
+        return max(int(blocks[at]) * BLOCK, fence["first"]) + 1, min((int(blocks[at]) + 1) * BLOCK, fence["first"] + fence["rows"])
+
+
 def keyed(df: DataFrame, spec: GridSpec, curve: str, box: tuple[str, ...] = BOX) -> DataFrame:
     if curve == "primelog":
         return with_key(df, curve, spec.order, box)
@@ -94,7 +129,8 @@ def finish(spark: SparkSession, path: str, curve: str, spec: GridSpec) -> BoxInd
     """Blocks, fences and the description of an index whose rows are written."""
     rows = spark.read.parquet(f"{path}/rows")
     first = F.min(F.struct("pos", "key_hi", "key_lo"))
-    rows.groupBy("shard", "block").agg(first.alias("f")).select("shard", "block", "f.key_hi", "f.key_lo").write.mode("overwrite").parquet(f"{path}/blocks")
+    starts = rows.groupBy("shard", "block").agg(first.alias("f")).select("shard", "block", "f.key_hi", "f.key_lo")
+    starts.repartition("shard").sortWithinPartitions("shard", "block").write.mode("overwrite").partitionBy("shard").parquet(f"{path}/blocks")
     key = F.struct("key_hi", "key_lo", "id")
     got = rows.groupBy("shard").agg(
         F.min(key).alias("a"), F.max(key).alias("b"), F.min("pos").alias("first"), F.count("*").alias("rows"), F.min("xmin").alias("x0"), F.min("ymin").alias("y0"), F.max("xmax").alias("x1"), F.max("ymax").alias("y1")

@@ -6,9 +6,11 @@ floor(r/2) are before; at the ends of the order a scan is shorter, never wrapped
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.measures import dist2
@@ -26,36 +28,61 @@ def halves_of(rows: int) -> tuple[int, int]:
 
 
 def topk(index: BoxIndex, box, k: int, scan_factor: int = 2, *, rows: int | None = None, skip_id: int | None = None) -> DataFrame:
-    """One query box: id, box, dist2, dist, rnk.  Reads only the shards that hold the scan."""
-    before, after = halves_of(rows if rows is not None else scan_factor * k)
-    parts = []
-    for one in (index, *index.deltas):
-        hi, lo = one.key(box)
-        at, need = one.shard_before((hi, lo)), before
-        shards = {at, min(at + 1, len(one.fences) - 1)}
-        for step, need in ((-1, before), (1, after)):
-            j = at + (step > 0)
-            while need > 0 and 0 <= j < len(one.fences):
-                shards.add(j)
-                # the shard of the place itself counts as nothing: how much of it lies on this side is unknown
-                need -= one.fences[j]["rows"] if j != at and j != at + 1 else 0
-                j += step
-        numbers = [one.fences[j]["shard"] for j in sorted(shards)]
-        table = one.rows.where(F.col("shard").isin(numbers)).select("id", *BOX, "key_hi", "key_lo")
-        below = (F.col("key_hi") < hi) | ((F.col("key_hi") == hi) & (F.col("key_lo") < lo))
-        if skip_id is not None:
-            table = table.where(F.col("id") != skip_id)
-        lower = table.where((F.col("key_hi") <= hi) & below).orderBy(F.desc("key_hi"), F.desc("key_lo"), F.desc("id")).limit(before)
-        upper = table.where((F.col("key_hi") >= hi) & ~below).orderBy("key_hi", "key_lo", "id").limit(after)
-        parts.append(lower.unionByName(upper))
-    pool = parts[0]
-    for p in parts[1:]:
-        pool = pool.unionByName(p)
+    """One query box: id, box, dist2, dist, rnk.  Reads the rows of the scan and at most a block more."""
+    return topk_of(index, [box], box, k, rows if rows is not None else scan_factor * k, skip_id)
+
+
+def topk_of(index: BoxIndex, probes: list, box, k: int, rows: int, skip_id: int | None = None) -> DataFrame:
+    """The scans of some probe boxes, pooled and ranked by the distance to ``box``: one read, in which scans that overlap are read once."""
+    pool = reduce(DataFrame.unionByName, [_near(one, probes, rows, skip_id) for one in (index, *index.deltas)])
     boxed = pool.select("id", *BOX, *(F.lit(v).alias(q) for v, q in zip(box, Q_BOX, strict=True)))
     best = boxed.withColumn("dist2", dist2()).orderBy("dist2", "id").limit(k)
     return best.withColumn("rnk", F.row_number().over(Window.orderBy("dist2", "id"))).select("id", *BOX, "dist2", F.sqrt("dist2").alias("dist"), "rnk")
 
 
+def _near(one: BoxIndex, probes: list, rows: int, skip_id: int | None) -> DataFrame:
+    """Stored rows in the scan of any of the probes.
+
+    Block starts on the driver bound each place to a block, which gives literal ranges of positions and keys
+    for the read; the places themselves come from the rows read (about ``rows`` for each probe).
+    """
+    before, after = halves_of(rows)
+    more = int(skip_id is not None)
+    keys = list(dict.fromkeys(one.key(p) for p in probes))
+    bounds = [one.bounds(key) for key in keys]
+    spans: list[list[int]] = []
+    for lo, hi in sorted((low - 1 - before - more, high + after + more) for low, high in bounds):
+        if spans and lo <= spans[-1][1]:
+            spans[-1][1] = max(spans[-1][1], hi)
+        else:
+            spans.append([lo, hi])
+    table = one.rows.select("shard", "id", *BOX, "pos", "key_hi", "key_lo")
+    if not one.fences:
+        return table.select("id", *BOX)
+    within = []
+    for lo, hi in spans:
+        shards = one.shards_of(lo, hi)
+        low, high = one.fences[shards[0]]["min_hi"], one.fences[shards[-1]]["max_hi"]
+        within.append(F.col("shard").isin([one.fences[i]["shard"] for i in shards]) & (F.col("pos") >= lo) & (F.col("pos") < hi) & (F.col("key_hi") >= low) & (F.col("key_hi") <= high))
+    read = table.where(reduce(lambda a, b: a | b, within))
+    whole = Window.partitionBy(F.lit(0))  # a bounded number of rows
+    below = lambda key: (F.col("key_hi") < key[0]) | ((F.col("key_hi") == key[0]) & (F.col("key_lo") < key[1]))
+    named = read.withColumns({f"place{i}": F.coalesce(F.max(F.when(below(key), F.col("pos"))).over(whole) + 1, F.lit(bounds[i][0])) for i, key in enumerate(keys)})
+    if skip_id is not None:
+        named = named.withColumn("self", F.max(F.when(F.col("id") == skip_id, F.col("pos"))).over(whole)).where(F.col("id") != skip_id)
+    hit = reduce(lambda a, b: a | b, [_in_scan(F.col("pos"), F.col(f"place{i}"), before, after, F.col("self") if more else None) for i in range(len(keys))])
+    return named.where(hit).select("id", *BOX)
+
+
+def _in_scan(pos: Column, place: Column, before: int, after: int, own: Column | None) -> Column:
+    """Whether a position lies in the scan around a place; a stored query box, which is left out, makes room for one more row on its side."""
+    low, high = place - before, place + after
+    if own is not None:
+        high = high + F.when((own >= place) & (own < high), 1).otherwise(0)
+        low = low - F.when((own < place) & (own >= low), 1).otherwise(0)
+    return (pos >= low) & (pos < high)
+
+
 def _small(df: DataFrame) -> DataFrame:
     """A hint where the row count has been checked."""
     return F.broadcast(df) if df.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST else df
@@ -97,16 +124,25 @@ def scan(index: BoxIndex, spans: DataFrame) -> DataFrame:
     dense, so no block is larger than another.
     """
     pieces = spans.withColumn("block", F.explode(F.expr(f"array_distinct(flatten(transform(spans, s -> if(s.hi > s.lo, sequence(greatest(s.lo, 0L) div {BLOCK}, (s.hi - 1) div {BLOCK}), cast(array() as array<bigint>)))))")))
-    where = index.blocks.select("block", "shard").distinct()
-    aimed = pieces.join(where, "block")
+    first = np.array([f["first"] for f in index.fences], np.int64)
+    numbers = np.array([f["shard"] for f in index.fences], np.int32)
+
+    @F.pandas_udf("array<int>")
+    def shards_of(block: pd.Series) -> pd.Series:
+        """Shards that hold rows of a block: one, or more where shards meet."""
+        lo = np.maximum(np.searchsorted(first, block.to_numpy() * BLOCK, "right") - 1, 0)
+        hi = np.maximum(np.searchsorted(first, (block.to_numpy() + 1) * BLOCK, "left"), lo + 1)
+        return pd.Series([numbers[a:b] for a, b in zip(lo, hi, strict=True)])
+
+    aimed = pieces.withColumn("shard", F.explode(shards_of("block")))
     stored = index.rows.select("shard", "block", "id", *BOX, "pos")
     hit = stored.join(_small(aimed), ["shard", "block"]).where(F.exists("spans", lambda s: (F.col("pos") >= s["lo"]) & (F.col("pos") < s["hi"])))
     return hit.drop("shard", "block")
 
 
-def _spans(located: DataFrame, rows: int) -> DataFrame:
+def _spans(located: DataFrame, rows: int, more: int = 0) -> DataFrame:
     before, after = halves_of(rows)
-    made = F.struct((F.col("place") - before).alias("lo"), (F.col("place") + after).alias("hi"), F.col("place").alias("place"))
+    made = F.struct((F.col("place") - before - more).alias("lo"), (F.col("place") + after + more).alias("hi"), F.col("place").alias("place"))
     return located.groupBy("qid", *Q_BOX).agg(F.sort_array(F.collect_set(made)).alias("spans"))
 
 
@@ -115,9 +151,18 @@ def as_queries(boxes: DataFrame, qid: str = "id") -> DataFrame:
     return boxes.select(F.col(qid).alias("qid"), *(F.col(c).alias(q) for c, q in zip(BOX, Q_BOX, strict=True)))
 
 
-def candidates(index: BoxIndex, queries: DataFrame, rows: int) -> DataFrame:
+def without_self(found: DataFrame, before: int, after: int) -> DataFrame:
+    """Of ``found(qid, id, pos, spans)``, scanned one row wider on both sides, what remains of the scans without the stored query box."""
+    named = found.withColumn("own", F.max(F.when(F.col("id") == F.col("qid"), F.col("pos"))).over(Window.partitionBy("qid"))).where("id <> qid")
+    none = F.lit(-1 << 62)
+    return named.where(F.exists("spans", lambda s: _in_scan(F.col("pos"), s["place"], before, after, F.coalesce("own", none)))).drop("own")
+
+
+def candidates(index: BoxIndex, queries: DataFrame, rows: int, include_self: bool = True) -> DataFrame:
     """Every scanned row: qid, q_box, id, box, rel (its position less the query's), dist2."""
-    found = scan(index, _spans(locate(index, index.keyed(queries, Q_BOX)), rows))
+    found = scan(index, _spans(locate(index, index.keyed(queries, Q_BOX)), rows, int(not include_self)))
+    if not include_self:
+        found = without_self(found, *halves_of(rows))
     return found.withColumn("rel", F.col("pos") - F.col("spans")[0]["place"]).withColumn("dist2", dist2()).drop("spans", "pos")
 
 
@@ -130,11 +175,7 @@ def ranked(pool: DataFrame, k: int) -> DataFrame:
 def topk_batch(index: BoxIndex, queries: DataFrame, k: int, scan_factor: int = 2, *, rows: int | None = None, include_self: bool = True) -> DataFrame:
     """qid, id, dist2, dist, rnk for every query of ``queries(qid, q_box)``."""
     r = rows if rows is not None else scan_factor * k
-    pool = candidates(index, queries, r)
-    for d in index.deltas:
-        pool = pool.unionByName(candidates(d, queries, r))
-    if not include_self:
-        pool = pool.where("id <> qid")
+    pool = reduce(DataFrame.unionByName, [candidates(one, queries, r, include_self) for one in (index, *index.deltas)])
     return ranked(pool, k).select("qid", "id", "dist2", F.sqrt("dist2").alias("dist"), "rnk")
 
 

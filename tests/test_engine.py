@@ -43,6 +43,38 @@ def test_batch_equals_single(spark, micro, micro_index):
         assert sorted(batch[m[0]]) == sorted(single)
 
 
+@pytest.mark.parametrize("k, rows", [(5, 5), (3, 4), (2, 9)])
+def test_batch_equals_single_without_self(micro, micro_index, k, rows):
+    """The stored query box makes room for another row, also among equal keys, with and without displaced probes."""
+    asked = probe.as_queries(micro)
+    for batch, single in (
+        (probe.topk_batch(micro_index, asked, k, rows=rows, include_self=False), lambda m: probe.topk(micro_index, m[1:], k, rows=rows, skip_id=m[0])),
+        (displace.topk_batch(micro_index, asked, k, 30, rows=rows, include_self=False), lambda m: displace.topk_single(micro_index, m[1:], k, 30, rows=rows, skip_id=m[0])),
+        (displace.topk_batch(micro_index, asked, k, 30, rows=rows), lambda m: displace.topk_single(micro_index, m[1:], k, 30, rows=rows)),
+    ):
+        found = {m[0]: [] for m in MICRO}
+        for r in batch.collect():
+            found[r["qid"]].append((r["rnk"], r["id"], r["dist2"]))
+        for m in MICRO:
+            assert sorted(found[m[0]]) == sorted((r["rnk"], r["id"], r["dist2"]) for r in single(m).collect())
+    got = probe.topk_batch(micro_index, asked, 5, rows=5, include_self=False).groupBy("qid").count().collect()
+    assert min(r["count"] for r in got) >= 2 and max(r["count"] for r in got) == 5
+
+
+def test_single_reads_little(spark, sf):
+    """A probe of a large shard asks for the positions of its scan and a block more."""
+    one = index.build(wl.box_set(spark, sf, "pseudo"), GridSpec.identity(10), "hilbert", shards=1)
+    for box in ((205, 905, 212, 915), (0, 0, 0, 0), (900, 900, 900, 900)):
+        low, high = one.bounds(one.key(box))
+        assert 0 <= high - low <= index.BLOCK and low <= one.rows.where((F.col("key_hi") < one.key(box)[0]) | ((F.col("key_hi") == one.key(box)[0]) & (F.col("key_lo") < one.key(box)[1]))).count() <= high
+    spark.conf.set("spark.sql.maxMetadataStringLength", "2000")
+    try:
+        pushed = shape.pushed_filters(probe.topk(one, (205, 905, 212, 915), 5))
+    finally:
+        spark.conf.unset("spark.sql.maxMetadataStringLength")
+    assert "GreaterThanOrEqual(pos," in pushed and "LessThan(pos," in pushed
+
+
 def test_exact_methods_agree(spark, sf):
     boxes, asked = wl.box_set(spark, sf, "order"), wl.drawn(wl.box_set(spark, sf, "order"), 40)
     key = lambda d: sorted((r["qid"], r["rnk"], r["id"], r["dist2"]) for r in d.collect())
