@@ -18,7 +18,9 @@ def operators(df: DataFrame) -> Counter:
 
 
 def pushed_filters(df: DataFrame) -> str:
-    return " ".join(re.findall(r"PushedFilters: \[[^\]]*\]|PartitionFilters: \[[^\]]*\]", plan_text(df)))
+    """What the scans filter by themselves; the formatted plan does not shorten it."""
+    mode = df.sparkSession.sparkContext._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted")
+    return " ".join(re.findall(r"PushedFilters: \[[^\]]*\]|PartitionFilters: \[[^\]]*\]", df._jdf.queryExecution().explainString(mode)))
 
 
 def read_columns(df: DataFrame) -> list[str]:
