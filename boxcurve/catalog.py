@@ -43,7 +43,7 @@ def _pseudo(spark: SparkSession, sf_dir: str) -> DataFrame:
 # --- workloads
 for _name in (
     "accuracy_grid_m1 accuracy_grid_m2 accuracy_grid_m2_vector primelog_accuracy mismatch_report distance_error codec_grid key_bytes key_bytes_ladder storage_grid displacement_grid displacement_grid_wide published_rectangle "
-    "shorten_recipe shorten_roundtrip probe_short_keys adaptive_probe adaptive_displacement probe_regions probe_regions_ladder"
+    "shorten_recipe shorten_roundtrip probe_short_keys adaptive_probe adaptive_displacement probe_regions probe_regions_ladder probe_regions_text short_keys_ladder key_generation"
 ).split():
     QUERIES[_name] = getattr(wl, _name)
 
@@ -624,7 +624,7 @@ def sql_probe(spark, sf_dir):
 @query
 def stream_tumbling_extent(spark, sf_dir):
     scratch = Scratch(spark, "stream")
-    return sb.last_batch(sb.drain(sb.tumbling_extent(sb.events_stream(spark, sf_dir)), "update", scratch, "tumbling"), "user_id", "start").select("user_id", "start", *BOX, "n")
+    return sb.last_batch(sb.drain(sb.tumbling_extent(sb.events_stream(spark, sf_dir)), "update", scratch, "tumbling"), "user_id", "start").select("user_id", F.expr("timestampdiff(second, timestamp_ntz'1970-01-01 00:00:00', cast(start as timestamp_ntz))").alias("start_s"), *BOX, "n")
 
 
 @query
@@ -635,12 +635,13 @@ def batch_tumbling_extent(spark, sf_dir):
 @query
 def stream_sliding_extent(spark, sf_dir):
     scratch = Scratch(spark, "stream")
-    return sb.last_batch(sb.drain(sb.sliding_extent(sb.events_stream(spark, sf_dir)), "update", scratch, "sliding"), "user_id", "start").select("user_id", "start", *BOX, "n")
+    return sb.last_batch(sb.drain(sb.sliding_extent(sb.events_stream(spark, sf_dir)), "update", scratch, "sliding"), "user_id", "start").select("user_id", F.expr("timestampdiff(second, timestamp_ntz'1970-01-01 00:00:00', cast(start as timestamp_ntz))").alias("start_s"), *BOX, "n")
 
 
 @query
 def stream_session_boxes(spark, sf_dir):
-    return sb.drain(sb.session_boxes(sb.events_stream(spark, sf_dir)), "append", Scratch(spark, "stream"), "sessions")
+    """Sessions that the watermark has closed by the end of the stream."""
+    return sb.drain(sb.session_boxes(sb.events_stream(spark, sf_dir)), "append", Scratch(spark, "stream"), "sessions").select("user_id", F.expr("timestampdiff(second, timestamp_ntz'1970-01-01 00:00:00', cast(start as timestamp_ntz))").alias("start_s"), *BOX, "n")
 
 
 @query

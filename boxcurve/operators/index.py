@@ -104,6 +104,19 @@ class BoxIndex:
         return max(int(blocks[at]) * BLOCK, fence["first"]) + 1, min((int(blocks[at]) + 1) * BLOCK, fence["first"] + fence["rows"])
 
 
+    def key_near(self, pos: int, above: bool) -> tuple[int, int] | None:
+        """The key that the block of a position starts with; with ``above`` that of the next block, None beyond the last."""
+        at = min(max(pos, 0), max(self.n - 1, 0))
+        (place,) = self.shards_of(at, at + 1)
+        blocks, keys = self.starts(self.fences[place]["shard"])
+        i = int(np.searchsorted(blocks, at // BLOCK, "right")) - 1 + above
+        if i < len(keys):
+            return int(keys[i]["hi"]), int(keys[i]["lo"])
+        if place + 1 == len(self.fences):
+            return None
+        return self.fences[place + 1]["min_hi"], self.fences[place + 1]["min_lo"]
+
+
 def keyed(df: DataFrame, spec: GridSpec, curve: str, box: tuple[str, ...] = BOX) -> DataFrame:
     if curve == "primelog":
         return with_key(df, curve, spec.order, box)

@@ -13,10 +13,19 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Digits that fit BIGINT arithmetic with room for the carry.
+#: Digits that fit BIGINT arithmetic with room for the carry; longer keys are divided as decimals (curve keys have at most 31 digits).
 MOST_DIGITS = 18
 
 
+def _number(key: str, digits: int) -> str:
+    return f"cast({key} as {'bigint' if digits <= MOST_DIGITS else 'decimal(38, 0)'})"
+
+
+def _divided(n: str, divisor: int, digits: int) -> str:
+    """SQL of a number divided and rounded up; six decimals tell every remainder of a divisor below 10^6."""
+    return f"({n} + {divisor - 1}) div {divisor}" if digits <= MOST_DIGITS else f"cast(floor(({n} + {divisor - 1}) / {divisor}) as decimal(38, 0))"
+
+
 def primes() -> Iterator[int]:
     found: list[int] = []
     n = 2
@@ -47,8 +56,8 @@ class Recipe:
 
     def expression(self, key: str) -> str:
         """SQL of the short key of a stored key, of built-in functions."""
-        for action, detail in self.steps:
-            key = f"substring({key}, {len(detail) + 1})" if action == "strip" else f"cast((cast({key} as bigint) + {detail - 1}) div {detail} as string)"
+        for (action, detail), digits in zip(self.steps, (self.width, *self.lengths), strict=False):
+            key = f"substring({key}, {len(detail) + 1})" if action == "strip" else f"cast({_divided(_number(key, digits), detail, digits)} as string)"
         return key
 
     def rows(self) -> list[tuple[int, str, str, int]]:
@@ -70,15 +79,15 @@ def strip_prefix(keys: DataFrame, key: str = "key10") -> tuple[str, DataFrame]:
     return prefix, keys.withColumn(key, F.substring(key, len(prefix) + 1, 64))
 
 
-def _meets(keys: DataFrame, divisor: int) -> bool:
+def _meets(keys: DataFrame, divisor: int, digits: int) -> bool:
     """Whether two different keys of ``keys(shard, n)`` become equal when divided and rounded up."""
     w = Window.partitionBy("shard").orderBy("n")
-    short = lambda c: F.expr(f"({c} + {divisor - 1}) div {divisor}")
+    short = lambda c: F.expr(_divided(c, divisor, digits))
     looked = keys.withColumn("before", F.lag("n").over(w)).groupBy("shard").agg(F.count_if((F.col("before") < F.col("n")) & (short("before") == short("n"))).alias("met"), F.min("n").alias("a"), F.max("n").alias("b"))
     ends = sorted(looked.collect(), key=lambda r: r["a"])  # one row a shard
     if any(r["met"] for r in ends):
         return True
-    return any(x["b"] < y["a"] and -(-x["b"] // divisor) == -(-y["a"] // divisor) for x, y in zip(ends, ends[1:], strict=False))
+    return any(x["b"] < y["a"] and -(-int(x["b"]) // divisor) == -(-int(y["a"]) // divisor) for x, y in zip(ends, ends[1:], strict=False))
 
 
 def fit(keys: DataFrame, *, key: str = "key10", max_primes: int | None = None, max_rounds: int = 20) -> Recipe:
@@ -96,20 +105,18 @@ def fit(keys: DataFrame, *, key: str = "key10", max_primes: int | None = None, m
             steps.append(("strip", prefix))
             low, high = low[len(prefix) :], high[len(prefix) :]
             lengths.append(len(low))
-        if len(low) > MOST_DIGITS:
-            break  # too long to divide: the keys share too little
         shown = Recipe(width, tuple(steps), tuple(lengths)).expression(key)
-        now = keys.select("shard", F.expr(f"cast({shown} as bigint)").alias("n")).cache()
+        now = keys.select("shard", F.expr(_number(shown, len(low))).alias("n")).cache()
         for taken, p in enumerate(primes()):
             if max_primes is not None and taken >= max_primes:
                 break
             a, b = -(-int(low) // p), -(-int(high) // p)
-            if len(str(a)) != len(str(b)) or low[0] == "0" or _meets(now, p):
+            if len(str(a)) != len(str(b)) or low[0] == "0" or _meets(now, p, len(low)):
                 break
             steps.append(("divide", p))
+            fresh = now.withColumn("n", F.expr(_number(_divided("n", p, len(low)), len(str(a))))).cache()
             low, high = str(a), str(b)
             lengths.append(len(low))
-            fresh = now.withColumn("n", F.expr(f"(n + {p - 1}) div {p}")).cache()
             now.unpersist()
             now = fresh
         now.unpersist()

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from .functions import codec
 from .functions import measures as ms
 from .functions.curves import key_long, primelog_native
-from .operators import adaptive, cost, displace, exact, index, probe, shorten
+from .operators import adaptive, cost, displace, exact, index, probe, shorten, textindex
 from .operators.grid import BOX, GridSpec
 from .plans.scratch import Scratch
 from .sources import boxes as bx
@@ -243,9 +243,9 @@ def displacement_grid_wide(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _displacement(spark, sf_dir, q600(spark, sf_dir), SHIFT_KS, (2, 4))
 
 
-def _displacement(spark: SparkSession, sf_dir: str, asked: DataFrame, ks: tuple[int, ...], factors: tuple[int, ...]) -> DataFrame:
+def _displacement(spark: SparkSession, sf_dir: str, asked: DataFrame, ks: tuple[int, ...], factors: tuple[int, ...], real: DataFrame | None = None) -> DataFrame:
     """One scan at the largest width for each p; smaller widths are parts of it (exact, as re-ranking is by the original distance)."""
-    real = truth(spark, sf_dir).select("qid", "id", F.col("rnk").alias("true_rank"))
+    real = (truth(spark, sf_dir) if real is None else real).select("qid", "id", F.col("rnk").alias("true_rank"))
     hilbert = box_index(spark, sf_dir, "order", "hilbert")
     parts = []
     for p in SHIFTS:
@@ -265,16 +265,9 @@ def _displacement(spark: SparkSession, sf_dir: str, asked: DataFrame, ks: tuple[
 
 def published_rectangle(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The published query rectangle on the real-like set: k, rows, p, overlap with the exact answer."""
-    hilbert, stored = box_index(spark, sf_dir, "order", "hilbert"), box_set(spark, sf_dir, "order")
     asked = spark.createDataFrame([(0, *PUBLISHED)], "qid bigint, " + ", ".join(f"{c} double" for c in probe.Q_BOX))
-    real = Scratch(spark, "truth").keep(exact.brute_topk(stored, asked, 160), "published")
-    parts = []
-    for k in (10, 20, 40, 80, 160):
-        for f in (2, 4):
-            for p in SHIFTS:
-                found = displace.topk_batch(hilbert, asked, k, p, f)
-                parts.append(ms.overlap(found, real, k).select(F.lit(k).alias("k"), F.lit(k * f).alias("scan_rows"), F.lit(p).alias("p"), F.round("overlap", 6).alias("overlap")))
-    return reduce(DataFrame.unionByName, parts)
+    real = Scratch(spark, "truth").keep(exact.brute_topk(box_set(spark, sf_dir, "order"), asked, max(SHIFT_KS)), "published")
+    return _displacement(spark, sf_dir, asked, SHIFT_KS, (2, 4), real).withColumnRenamed("avg_overlap", "overlap")
 
 
 def _texts(spark: SparkSession, sf_dir: str, name: str = "order") -> DataFrame:
@@ -319,6 +312,54 @@ def adaptive_displacement(spark: SparkSession, sf_dir: str) -> DataFrame:
     return adaptive.topk_displacement(box_index(spark, sf_dir, "order", "hilbert"), q600(spark, sf_dir), 10)
 
 
+#: The two published indexes.
+TEXT_KEYS = (("zorder", "base2"), ("hilbert", "base10"))
+
+
+def text_index(spark: SparkSession, sf_dir: str, base: index.BoxIndex, name: tuple, codec_name: str, short: shorten.Recipe | None = None) -> textindex.TextIndex:
+    return _once(spark, sf_dir, ("text index", *name, codec_name, short is not None), lambda: textindex.build(base, codec_name, short))
+
+
+def probe_regions_text(spark: SparkSession, sf_dir: str, ks: tuple[int, ...] = (100, 800)) -> DataFrame:
+    """curve, codec, k, qid, id, dist2, rnk: the regions asked of tables of text keys, one for each published index of the pseudo set."""
+    parts = []
+    for curve, c in TEXT_KEYS:
+        table = text_index(spark, sf_dir, box_index(spark, sf_dir, "pseudo", curve), ("pseudo", curve), c)
+        for qid, box in REGIONS.items():
+            for k in ks:
+                parts.append(textindex.topk(table, box, k).select(F.lit(curve).alias("curve"), F.lit(c).alias("codec"), F.lit(k).alias("k"), F.lit(qid).cast("long").alias("qid"), "id", "dist2", "rnk"))
+    return reduce(DataFrame.unionByName, parts)
+
+
+def ladder_recipe(spark: SparkSession, sf_dir: str, n: int, most: int = max(LADDER)) -> shorten.Recipe:
+    rows = ladder_index(spark, sf_dir, n, "hilbert", most).rows
+    return _once(spark, sf_dir, ("ladder recipe", most, n), lambda: shorten.fit(rows.select("shard", codec.encode(ORDERS["pseudo"], "base10").alias("key10"))))
+
+
+def short_keys_ladder(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = LADDER) -> DataFrame:
+    """n, key_bytes, short_bytes, stored_bytes, short_stored_bytes, gain_pct: what shortened keys save on each size of the pseudo ladder, in characters and in three stored copies of the tables."""
+    out = []
+    for n in sizes:
+        one, found = ladder_index(spark, sf_dir, n, "hilbert", max(sizes)), ladder_recipe(spark, sf_dir, n, max(sizes))
+        tables = [text_index(spark, sf_dir, one, ("ladder", max(sizes), n, "hilbert"), "base10", r) for r in (None, found)]
+        kept = [cost.storage(spark, t.path) for t in tables]
+        length = found.lengths[-1] if found.lengths else found.width
+        out.append((one.n, one.n * found.width, one.n * length, *kept, round(100 * (1 - length / found.width), 3)))
+    return spark.createDataFrame(out, "n bigint, key_bytes bigint, short_bytes bigint, stored_bytes bigint, short_stored_bytes bigint, gain_pct double")
+
+
+def key_generation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """curve, n, seconds: how long the keys of the real-like set take to be made, by curve; boxes are read, keys are thrown away."""
+    boxes, spec = box_set(spark, sf_dir, "order"), GridSpec.identity(ORDERS["order"])
+    n = boxes.count()
+    out = []
+    for curve in ("hilbert", "zorder", "primelog"):
+        made = lambda c=curve: index.keyed(boxes.select("id", *BOX), spec, c).select("key_hi", "key_lo")
+        cost.time_build(made)
+        out.append((curve, n, cost.time_probe(made, 3)))
+    return spark.createDataFrame(out, "curve string, n bigint, seconds double")
+
+
 def region_queries(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame([(i, *r) for i, r in REGIONS.items()], "qid bigint, " + ", ".join(f"{c} bigint" for c in probe.Q_BOX))
 

@@ -428,3 +428,149 @@ _oracle("batch_tumbling_extent", "SELECT user_id, (x // 86400) * 86400 + 1704067
 _oracle("batch_session_boxes", "SELECT user_id, xmin, ymin, xmax, ymax, n FROM session_boxes", "session_boxes")
 _oracle("stream_running_box", "SELECT user_id, min(x) AS xmin, min(y) AS ymin, max(x) AS xmax, max(y) AS ymax, count(*) AS n FROM event_points GROUP BY 1", "event_points")
 _oracle("stream_probe", "SELECT qid, id, dist2, rnk FROM res_hilbert", "res_hilbert")
+
+# --- widths and displacements chosen for each query
+_part("wide", f"SELECT f, qid, id, dist2, row_number() OVER (PARTITION BY f, qid ORDER BY dist2, id) rnk FROM scan_order_hilbert SEMI JOIN q600_order USING (qid), (VALUES (2), (4), (8), (16)) ff(f) WHERE rel >= -5 * f AND rel < 5 * f QUALIFY rnk <= 10", "scan_order_hilbert", "q600_order")
+_part("wide_worst", "SELECT qid, max(dist2) FILTER (f = 2) w2, max(dist2) FILTER (f = 4) w4, max(dist2) FILTER (f = 8) w8, count(*) FILTER (f = 4) n4, count(*) FILTER (f = 8) n8 FROM wide GROUP BY qid", "wide")
+_oracle(
+    "adaptive_probe",
+    "SELECT qid, id, dist2, rnk, f * 10 AS rows_scanned FROM wide JOIN (SELECT qid, CASE WHEN NOT (w4 < w2 OR n4 < 10) THEN 4 WHEN NOT (w8 < w4 OR n8 < 10) THEN 8 ELSE 16 END AS last FROM wide_worst) USING (qid) WHERE f = last",
+    "wide",
+    "wide_worst",
+)
+_part("pool_0", "SELECT qid, id, dist2, 0.0::DOUBLE p, rnk FROM moved_best WHERE p = 0", "moved_best")
+_part("going_0", "SELECT DISTINCT qid FROM pool_0", "pool_0")
+for _was, _now in ((0, 5), (5, 10), (10, 20), (20, 40)):
+    _part(
+        f"pool_{_now}",
+        f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY dist2, id) rnk FROM (SELECT qid, id, min(dist2) dist2, min(p) p FROM (SELECT qid, id, dist2, p FROM pool_{_was} UNION ALL SELECT qid, id, dist2, p::DOUBLE FROM moved_best SEMI JOIN going_{_was} USING (qid) WHERE p = {_now}) GROUP BY qid, id)) WHERE rnk <= 10",
+        f"pool_{_was}",
+        f"going_{_was}",
+        "moved_best",
+    )
+    _part(f"going_{_now}", f"SELECT qid FROM going_{_was} JOIN (SELECT qid, max(dist2) a FROM pool_{_now} GROUP BY 1) USING (qid) JOIN (SELECT qid, max(dist2) b FROM pool_{_was} GROUP BY 1) USING (qid) WHERE a < b", f"going_{_was}", f"pool_{_was}", f"pool_{_now}")
+_oracle("adaptive_displacement", "SELECT qid, id, dist2, p, rnk FROM pool_40", "pool_40")
+
+# --- the published rectangle, and all k of the displacement grid
+_PP = "(VALUES (0), (5), (10), (20), (40)) pp(p)"
+_CELLS_WIDE = "(SELECT k, k * f scan_rows FROM (VALUES (10), (20), (40), (80), (160)) a(k), (VALUES (2), (4)) b(f))"
+_part("one_query", "SELECT 0::BIGINT qid, 315815.56::DOUBLE q_xmin, 233211.34::DOUBLE q_ymin, 316222.28::DOUBLE q_xmax, 233565.4::DOUBLE q_ymax")
+for _name, _asked in (("one", "one_query"), ("all", "q600_order")):
+    _part(f"{_name}_truth", f"SELECT qid, id, row_number() OVER (PARTITION BY qid ORDER BY {_D2}, id) rnk FROM {_asked}, order_boxes QUALIFY rnk <= 160", _asked, "order_boxes")
+    _part(f"{_name}_moved", _moved(f"{_asked}, {_PP}", "p") + " WHERE p > 0 OR probe_id = 0", _asked)
+    _chain(f"{_name}_key", f"{_name}_moved", 19, tuple(_edge(f"d_{c}") for c in BOX), "qid, p, probe_id", "hilbert", f"{_name}_moved")
+    _part(f"{_name}_place", f"SELECT m.qid, m.p, coalesce(s.upto, 0) place FROM {_name}_key m ASOF LEFT JOIN steps_hilbert s ON m.key > s.key", f"{_name}_key", "steps_hilbert")
+    _part(f"{_name}_hits", f"SELECT m.qid, m.p, i.id, t.rnk, i.pos - m.place rel FROM {_name}_place m JOIN {_name}_truth t ON t.qid = m.qid JOIN idx_order_hilbert i ON i.id = t.id WHERE i.pos >= m.place - 320 AND i.pos < m.place + 320", f"{_name}_place", f"{_name}_truth", "idx_order_hilbert")
+    _part(
+        f"{_name}_overlap",
+        "SELECT qid, p, k, scan_rows, hits * 100.0::DOUBLE / k overlap FROM (SELECT q.qid, pp.p, c.k, c.scan_rows, count(DISTINCT h.id) FILTER (WHERE h.rnk <= c.k AND h.rel >= -(c.scan_rows // 2) AND h.rel < c.scan_rows - c.scan_rows // 2) hits "
+        f"FROM {_asked} q CROSS JOIN {_PP} CROSS JOIN {_CELLS_WIDE} c LEFT JOIN {_name}_hits h ON h.qid = q.qid AND h.p = pp.p GROUP BY ALL)",
+        _asked,
+        f"{_name}_hits",
+    )
+_oracle("published_rectangle", "SELECT k, scan_rows, p, round(overlap, 6) AS overlap FROM one_overlap", "one_overlap")
+_oracle("displacement_grid_wide", "SELECT k, scan_rows, p, round(avg(overlap), 6) AS avg_overlap FROM all_overlap GROUP BY ALL", "all_overlap")
+
+# --- key shortening: all distinct keys as one list, a step a turn
+_WIDE = "lpad({}::VARCHAR, w, '0')"
+_SHARED = f"(SELECT count(*) FROM range(1, 40) r(i) WHERE i < w AND left({_WIDE.format('list_min(ks)')}, i::INT) = left({_WIDE.format('list_max(ks)')}, i::INT))"
+_PRIMES = "list_filter(range(2, 200), lambda x: len(list_filter(range(2, x), lambda y: x % y = 0)) = 0)"
+
+
+def _recipe(name: str, keys: str, width: int) -> None:
+    """Turns of the recipe: phase s strips a shared prefix, phase p tries the next prime."""
+    _part(f"{name}_start", f"SELECT list_sort(list(DISTINCT key)) ks FROM {keys}", keys)
+    _part(
+        f"{name}_steps",
+        f"""WITH RECURSIVE turn AS (
+          SELECT 0 AS turn, 'input' AS action, '' AS detail, {width} AS w, ks, 's' AS phase, 1 AS pi, {width} AS w0 FROM {name}_start
+          UNION ALL
+          SELECT turn + 1,
+            CASE WHEN phase = 's' AND shared > 0 THEN 'strip' WHEN phase = 'p' AND fits THEN 'divide' END,
+            CASE WHEN phase = 's' THEN left({_WIDE.format('list_min(ks)')}, shared) ELSE p::VARCHAR END,
+            CASE WHEN phase = 's' THEN w - shared WHEN fits THEN length(list_min(qs)::VARCHAR) ELSE w END,
+            CASE WHEN phase = 's' THEN list_transform(ks, lambda x: x % ('1' || repeat('0', w - shared))::HUGEINT) WHEN fits THEN qs ELSE ks END,
+            CASE WHEN phase = 's' OR fits THEN 'p' WHEN w = w0 THEN 'end' ELSE 's' END,
+            CASE WHEN phase = 's' THEN 1 ELSE pi + 1 END,
+            CASE WHEN phase = 's' THEN w ELSE w0 END
+          FROM (SELECT *, length(list_min(qs)::VARCHAR) = length(list_max(qs)::VARCHAR) AND length(list_min(ks)::VARCHAR) = w AND len(list_distinct(qs)) = len(ks) AS fits
+            FROM (SELECT *, {_SHARED} AS shared, list_transform(ks, lambda x: (x + p - 1) // p) AS qs FROM (SELECT turn.*, primes[pi] AS p FROM turn, (SELECT {_PRIMES} AS primes) WHERE phase <> 'end' AND turn < 200))))
+        SELECT * FROM turn""",
+        f"{name}_start",
+    )
+
+
+_recipe("order_short", "key_order_hilbert", 23)
+_recipe("pseudo_short", "key_pseudo_hilbert", 13)
+_oracle(
+    "shorten_recipe",
+    " UNION ALL ".join(f"SELECT '{s}' AS box_set, (row_number() OVER (ORDER BY turn) - 1)::INT AS step, action, detail, w::INT AS key_len FROM {s}_short_steps WHERE action IS NOT NULL" for s in ("order", "pseudo")),
+    "order_short_steps",
+    "pseudo_short_steps",
+)
+_oracle(
+    "shorten_roundtrip",
+    f"SELECT id, {_ten(23)} AS key10, lpad(short::VARCHAR, w, '0') AS short_key FROM key_order_hilbert JOIN (SELECT unnest(a.ks) AS key, unnest(b.ks) AS short, b.w FROM order_short_start a, (SELECT * FROM order_short_steps ORDER BY turn DESC LIMIT 1) b) USING (key)",
+    "key_order_hilbert",
+    "order_short_start",
+    "order_short_steps",
+)
+
+# --- the pseudo ladder, and tables of text keys
+_oracle("key_bytes_ladder", "SELECT curve, codec, n::BIGINT AS n, (n * w)::BIGINT AS key_bytes FROM (VALUES (100000), (200000), (400000), (800000), (1200000)) a(n), (VALUES ('zorder', 'base2', 40), ('hilbert', 'base10', 13)) b(curve, codec, w)")
+_part("lines", "SELECT *, " + _cents("l_extendedprice") + " cents, " + _DAY.format("l_shipdate") + " ship FROM lineitem")
+_part(
+    "ladder_boxes",
+    "SELECT id, xmin, ymin, xmax, ymax FROM (SELECT *, row_number() OVER (ORDER BY r, id, xmin, ymin, xmax, ymax) rn FROM (SELECT r, ('0x' || substr(md5(concat_ws('|', l_orderkey, l_linenumber, l_partkey, l_suppkey, cents, ship)), 1, 15))::BIGINT + r id, "
+    "least(a, b) + 200 xmin, least(c, d) + 900 ymin, greatest(a, b) + 200 xmax, greatest(c, d) + 900 ymax FROM (SELECT *, (l_orderkey + 11 * r) % 41 a, (l_partkey * 7 + 11 * r) % 41 b, (l_suppkey * 13 + l_linenumber * 29 + 11 * r) % 66 c, (l_quantity::BIGINT * 17 + l_orderkey + 11 * r) % 66 d "
+    "FROM lines, (SELECT unnest(range(0, ceil(1200000.0 / (SELECT count(*) FROM lineitem))::BIGINT)) r)))) WHERE rn <= 1200000",
+    "lines",
+)
+_chain("key_ladder", "ladder_boxes", 10, BOX, "id, xmin, ymin, xmax, ymax", "hilbert", "ladder_boxes")
+_part("idx_ladder", "SELECT *, row_number() OVER (ORDER BY key, id) - 1 pos FROM key_ladder", "key_ladder")
+_part("ladder_place", "SELECT qid, q_xmin, q_ymin, q_xmax, q_ymax, (SELECT count(*) FROM idx_ladder i WHERE i.key < r.key) place FROM region_key r", "region_key", "idx_ladder")
+_oracle(
+    "probe_regions_ladder",
+    f"SELECT k, qid, id, dist2, sqrt(dist2::DOUBLE) AS dist, rnk FROM (SELECT k, qid, id, {_D2} dist2, row_number() OVER (PARTITION BY k, qid ORDER BY {_D2}, id) rnk FROM ladder_place r CROSS JOIN (VALUES (100), (200), (400), (800), (1600), (3200), (6400), (12800)) kk(k) JOIN idx_ladder i ON i.pos >= r.place - k AND i.pos < r.place + k) WHERE rnk <= k",
+    "ladder_place",
+    "idx_ladder",
+)
+_chain("region_zkey", "regions", 10, tuple(f"q_{c}" for c in BOX), "qid, q_xmin, q_ymin, q_xmax, q_ymax", "zorder", "regions")
+_part("region_zplace", "SELECT qid, q_xmin, q_ymin, q_xmax, q_ymax, (SELECT count(*) FROM idx_pseudo_zorder i WHERE i.key < r.key) place FROM region_zkey r", "region_zkey", "idx_pseudo_zorder")
+_oracle(
+    "probe_regions_text",
+    " UNION ALL ".join(
+        f"SELECT '{c}' AS curve, '{t}' AS codec, k, qid, id, dist2, rnk FROM (SELECT k, qid, id, {_D2} dist2, row_number() OVER (PARTITION BY k, qid ORDER BY {_D2}, id) rnk FROM {at} r CROSS JOIN (VALUES (100), (800)) kk(k) JOIN idx_pseudo_{c} i ON i.pos >= r.place - k AND i.pos < r.place + k) WHERE rnk <= k"
+        for c, t, at in (("hilbert", "base10", "region_place"), ("zorder", "base2", "region_zplace"))
+    ),
+    "region_place",
+    "region_zplace",
+    "idx_pseudo_hilbert",
+    "idx_pseudo_zorder",
+)
+
+# --- streams
+_oracle("stream_tumbling_extent", "SELECT user_id, (x // 86400) * 86400 + 1704067200 AS start_s, min(x) AS xmin, min(y) AS ymin, max(x) AS xmax, max(y) AS ymax, count(*) AS n FROM event_points GROUP BY 1, 2", "event_points")
+_oracle(
+    "stream_sliding_extent",
+    "SELECT user_id, (x // 86400 - d) * 86400 + 1704067200 AS start_s, min(x) AS xmin, min(y) AS ymin, max(x) AS xmax, max(y) AS ymax, count(*) AS n FROM event_points, (VALUES (0), (1)) s(d) GROUP BY 1, 2",
+    "event_points",
+)
+# a session ends six hours after its last event; the watermark stands a day behind the latest event
+_part(
+    "closed_sessions",
+    "SELECT user_id, min(epoch_us(ts)) // 1000000 start_s, min(x) xmin, min(y) ymin, max(x) xmax, max(y) ymax, count(*) n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) s FROM "
+    "(SELECT *, CASE WHEN epoch_us(ts) - epoch_us(lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id)) < 21600000000 THEN 0 ELSE 1 END fresh FROM event_points)) GROUP BY user_id, s "
+    "HAVING max(epoch_us(ts)) + 21600000000 <= (SELECT max(epoch_us(ts)) FROM event_points) - 86400000000",
+    "event_points",
+)
+_oracle("stream_session_boxes", "SELECT user_id, start_s, xmin, ymin, xmax, ymax, n FROM closed_sessions", "closed_sessions")
+_oracle("stream_index_append", "SELECT count(*) AS n, 0::BIGINT AS faults FROM closed_sessions", "closed_sessions")
+_part("kinds", "SELECT list_sort(list(DISTINCT event_type)) k FROM event_points", "event_points")
+_part("kind_pair", "SELECT CASE WHEN list_contains(k, 'click') THEN 'click' ELSE k[1] END a, CASE WHEN list_contains(k, 'click') THEN CASE WHEN list_contains(k, 'purchase') THEN 'purchase' ELSE k[-1] END ELSE (k || k)[2] END b FROM kinds", "kinds")
+_oracle(
+    "stream_stream_interval",
+    "SELECT a.user_id, least(a.x, b.x) AS xmin, least(a.y, b.y) AS ymin, greatest(a.x, b.x) AS xmax, greatest(a.y, b.y) AS ymax FROM kind_pair k JOIN event_points a ON a.event_type = k.a JOIN event_points b ON b.event_type = k.b AND a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR",
+    "kind_pair",
+    "event_points",
+)

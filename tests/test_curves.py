@@ -71,13 +71,31 @@ def test_shortening_chain(spark):
     recipe = shorten.fit(keys, max_primes=4, max_rounds=1)
     assert recipe.steps[0] == ("strip", "591182") and [d for a, d in recipe.steps[1:]] == [2, 3, 5, 7]
     again = shorten.fit(keys, max_primes=4)
-    assert again.apply_query(low) .startswith("1622637325738") or len(again.apply_query(low)) < 15
+    assert [again.apply_query(x) for x in (low, high)] == ["16226373257387", "33696256565054"]
+    assert [r["short_key"] for r in shorten.apply(keys, again).orderBy("key10").collect()] == ["16226373257387", "33696256565054"]
     short = {r["key10"]: r["short_key"] for r in shorten.apply(keys, recipe).collect()}
     assert short == {low: "316226373257387", high: "333696256565054"}
     assert shorten.common_prefix(short[low], short[high]) == "3"
     assert recipe.apply_query(low) == short[low] and [r[3] for r in recipe.rows()] == [23, 17, 17, 17, 16, 15]
 
 
+def test_shortening_of_long_keys(spark):
+    """Keys that keep more than 18 digits are divided too, exactly."""
+    rng = np.random.default_rng(4)
+    values = sorted({int(a) * 10**12 + int(b) for a, b in zip(rng.integers(3 * 10**10, 66 * 10**9, 400), rng.integers(0, 10**12, 400), strict=True)})
+    values = [v + 10**22 * 3 for v in values]
+    keys = spark.createDataFrame([(i // 150, str(v)) for i, v in enumerate(values)], "shard int, key10 string")
+    recipe = shorten.fit(keys)
+    assert recipe.lengths[0] > shorten.MOST_DIGITS and sum(a == "divide" for a, _ in recipe.steps) >= 3
+    want = {str(v): recipe.apply_query(str(v)) for v in values}
+    got = {r["key10"]: r["short_key"] for r in shorten.apply(keys, recipe).collect()}
+    assert got == want and len(set(got.values())) == len(values) and sorted(got, key=got.get) == sorted(got)
+    now, width = values, 23
+    for (action, detail), n in zip(recipe.steps, recipe.lengths, strict=True):
+        now, width = ([int(str(v).zfill(width)[len(detail) :]) for v in now], n) if action == "strip" else ([-(-v // detail) for v in now], n)
+    assert [str(v).zfill(width) for v in now] == [want[str(v)] for v in values]
+
+
 def test_tree_equals_all_distances():
     rng = np.random.default_rng(3)
     points = rng.integers(0, 30, (500, 4)).astype(float)

@@ -2,8 +2,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from boxcurve import workloads as wl
+from boxcurve.functions import codec
 from boxcurve.functions import measures as ms
-from boxcurve.operators import cost, displace, exact, index, probe, windowq
+from boxcurve.operators import cost, displace, exact, index, probe, shorten, textindex, windowq
 from boxcurve.operators.grid import BOX, GridSpec
 from boxcurve.plans import shape
 from boxcurve.sources import boxes as bx
@@ -71,6 +72,18 @@ def test_single_reads_little(spark, sf):
     assert "GreaterThanOrEqual(pos," in pushed and "LessThan(pos," in pushed
 
 
+def test_text_keys_answer_alike(spark, sf):
+    """Tables of text keys in base 2, base 10 and shortened give the answers of the box index."""
+    one = index.build(wl.box_set(spark, sf, "pseudo"), GridSpec.identity(10), "hilbert", shards=4)
+    recipe = shorten.fit(one.rows.select("shard", codec.encode(10, "base10").alias("key10")))
+    tables = [textindex.build(one, "base2"), textindex.build(one, "base10"), textindex.build(one, "base10", recipe)]
+    for box in (*wl.REGIONS.values(), (0, 0, 0, 0), (1000, 1000, 1000, 1000)):
+        for k in (7, 300):
+            want = [(r["id"], r["dist2"], r["rnk"]) for r in probe.topk(one, box, k).collect()]
+            for table in tables:
+                assert [(r["id"], r["dist2"], r["rnk"]) for r in textindex.topk(table, box, k).collect()] == want
+
+
 def test_exact_methods_agree(spark, sf):
     boxes, asked = wl.box_set(spark, sf, "order"), wl.drawn(wl.box_set(spark, sf, "order"), 40)
     key = lambda d: sorted((r["qid"], r["rnk"], r["id"], r["dist2"]) for r in d.collect())
