@@ -198,6 +198,7 @@ def mix_sources(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     Targets are rounded to a millionth of a word.
     """
     scratch = scratch or Scratch(docs.sparkSession, "mix")
+    before = scratch.count
     sizes, path = scratch.write(measured(docs, id_col=id_col, text_col=text_col, source_col=source_col), "sizes")
     ordered = scratch.keep(in_order(sizes, scratch), "ordered")
     scratch.drop(path)
@@ -210,6 +211,7 @@ def mix_sources(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     key = F.coalesce(F.concat(F.lit("s"), "source"), F.lit("n"))
     plan = scratch.keep(aimed.select(key.alias("key"), "first", F.col("mass").cast("long").alias("source_size"), F.round("target", 6).alias("target"), F.least("rate", F.lit(float(cap))).alias("rate")), "plan")
     held = plan.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length("key")), F.lit(0)).alias("bytes")).first()
+    scratch.sweep(ordered, plan, since=before)
     small = held["n"] <= MOST_BROADCAST and held["bytes"] <= MOST_BROADCAST_BYTES
     placed = ordered.withColumn("key", key).join(F.broadcast(plan) if small else plan, "key")
     return copies_of(placed, cap).select("doc_id", "source", "size", "source_size", "target", "rate", "copies", (F.col("copies") * F.col("size")).alias("taken"))

@@ -280,6 +280,7 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     """One row per row of ``docs``: doc_id, n_shingles, component_id (smallest id reachable by links)."""
     spark, t = docs.sparkSession, Fraction(threshold)
     scratch = scratch or Scratch(spark, "parity")
+    before = scratch.count
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     blocks, blocks_path = scratch.write(texts.mapInArrow(bl.pack, bl.BLOCK_DDL), "blocks")
     named = scratch.keep(blocks.select("block", "ids", "sizes", "body").mapInArrow(_names(n), "doc_id bigint, n_shingles bigint, node bigint, block bigint, place int"), "names")
@@ -322,6 +323,7 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
         links = links.unionAll(scratch.keep(_verified(fresh, sets, t), "links"))
         stars = stars.unionAll(fresh)
         near = joined(links)
+    scratch.sweep(named, near, since=before)
     return component_ids(rows, near)
 
 
