@@ -213,9 +213,13 @@ def fit(train: DataFrame, *, text_col: str = "text", label_col: str = "lang", or
                 yield pa.record_batch([batch.column(0).slice(chunk.lo, chunk.hi - chunk.lo), batch.column(2).slice(chunk.lo, chunk.hi - chunk.lo), pa.array([r.tobytes() for r in x], pa.binary())], names=["label", "at", "x"])
 
     got = sorted(texts.mapInArrow(profile, "label string, at string, x binary").collect(), key=lambda r: (r["label"], r["at"] or "", r["x"]))
-    x = np.array([np.frombuffer(r["x"], np.float32) for r in got]) if got else np.zeros((0, DIMS), np.float32)
-    filled = x.sum(1) > 0
-    return fit_profiles(x[filled], [r["label"] for r, ok in zip(got, filled, strict=True) if ok])
+    rows = [np.frombuffer(r["x"], np.float32) for r in got]
+    labels = [r["label"] for r, x in zip(got, rows, strict=True) if x.any()]
+    x = np.zeros((len(labels), DIMS), np.float32)
+    for i, row in enumerate(r for r in rows if r.any()):
+        x[i] = row
+    del got, rows  # one copy of the sample is enough
+    return fit_profiles(x, labels)
 
 
 def _predictor(model: Model, carry: tuple[str, ...]):
