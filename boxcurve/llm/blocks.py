@@ -1,6 +1,6 @@
 """Texts packed into blocks, and an exchange of hashes for which each block gets answers back.
 
-A block is about 2 MB of text in one row, compressed.  To learn something about hashes
+A block is about 1 MB of text in one row, compressed.  To learn something about hashes
 that other blocks may hold too, each block sends its distinct hashes, sorted and cut into
 slices of the hash space, a few rows of packed bytes; the owner of a slice answers every
 block in the order of its entries.  Copies within a block are combined before they are

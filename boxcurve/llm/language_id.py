@@ -37,7 +37,7 @@ FAMILY_DROP = 0.02
 #: Labels whose counts are broadcast.
 MOST_LABELS = 10_000
 #: Gathered weights that one step of scoring holds.
-GATHERED = 8_000_000
+GATHERED = 2_000_000
 
 
 @dataclass
@@ -226,7 +226,7 @@ def _predictor(model: Model, carry: tuple[str, ...]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids, texts, rest = batch.column(0), batch.column(1), batch.column(2)
-            for chunk in tk.chunks(texts, 1_000_000):
+            for chunk in tk.chunks(texts, 300_000):
                 names = np.array([*model.languages, "und"], object)
                 raw, at = chunk.data.tobytes(), chunk.offsets.tolist()
                 ascii_letters = np.concatenate([[0], np.cumsum(_KEEP[chunk.data] & (chunk.data < 128))])

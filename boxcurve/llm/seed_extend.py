@@ -1,6 +1,6 @@
 """Substring dedup by seed and extend (exact for windows of a fixed number of words, which are compared by 128 bits of hash).
 
-* Blocks: texts are packed into compressed blocks of about 2 MB in the shared folder, so
+* Blocks: texts are packed into compressed blocks of about 1 MB in the shared folder, so
   that later passes move blocks and not rows.
 * Seeds: winnowing over k-word hashes with k + w - 1 = length keeps, of every window of
   ``length`` words, one anchor, chosen by content alone.  Equal windows keep the same
