@@ -187,7 +187,7 @@ def test_regions_by_k_and_size(spark, sf):
         bench.latency(spark, seen, sf, sizes)
     finally:
         wl.cost.time_probe = timed
-    assert len(seen) == 2 * (4 * 8 + 2) + 2 and set(asked) == {25} and "probe_zorder_n3000_r1_k6400" in seen
+    assert len(seen) == 2 * (4 * 8 + 2) + 2 + 4 and set(asked) == {25} and {"probe_zorder_n3000_r1_k6400", "short_keys_hilbert_n9000_r1_k12800", "box_index_hilbert_n9000_r1_k100"} <= set(seen)
 
 
 def test_displacement_of_every_k(spark, sf):
