@@ -10,8 +10,9 @@ by inverse document frequency and scaled to length 1 over each group.
 
 Training reads at most ``sample`` labelled documents (smallest hash of the id first), the
 documented bound.  Nulls: rows with a null label are not learned from; a null text is empty and is scored by the thresholds alone;
-without any label every score is null and everything is kept.  Repeated rows each get a row;
-other columns are ignored; an empty table gives no rows.
+without any label every score is null and everything is kept; a null id keeps its row.  Of ratings of one document the
+lowest counts, of texts with one id the smallest is learned from.  Repeated rows each get a row; ties in score are kept or
+dropped alike; very long and empty texts are scored whole.  Other columns are ignored, whatever their names; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -145,7 +146,9 @@ def fit(docs: DataFrame, graded: DataFrame, *, id_col: str = "doc_id", text_col:
     few = graded.where(F.col(grade_col).isNotNull() & F.col(id_col).isNotNull()).groupBy(F.col(id_col).cast("long").alias("doc_id")).agg(F.min(F.col(grade_col).cast("int")).alias("grade"))
     few = few.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("text is not null")
-    rows = texts.join(F.broadcast(few), "doc_id").select("doc_id", "text", "grade").mapInArrow(_featured, "doc_id bigint, grade int, features binary, values binary").collect()
+    # documents that share an id count once, so what the driver gathers stays within the sample
+    one = texts.join(F.broadcast(few), "doc_id").groupBy("doc_id", "grade").agg(F.min("text").alias("text"))
+    rows = one.select("doc_id", "text", "grade").mapInArrow(_featured, "doc_id bigint, grade int, features binary, values binary").collect()
     rows.sort(key=lambda r: (r["doc_id"], len(r["features"])))
     if not rows:
         return None
