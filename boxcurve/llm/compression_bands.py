@@ -26,7 +26,7 @@ from . import textkit as tk
 class Bands:
     """(from this many bytes on, lowest ratio, highest ratio); the last line that applies holds.
 
-    ``rise`` lets the highest ratio of a whole text grow with each doubling of its bytes from that line on.
+    ``rise`` lets the highest ratio of a whole text grow with each doubling of its bytes beyond the start of the last line.
     """
 
     whole: tuple[tuple[int, float, float], ...] = ((0, 0.0, 99.0), (200, 1.05, 3.0), (500, 1.2, 3.2), (1000, 1.4, 3.5), (4000, 1.5, 4.2), (16000, 1.5, 5.0))
@@ -44,12 +44,17 @@ class Bands:
     def limits(self, table: tuple, sizes: np.ndarray, rise: float = 0.0) -> tuple[np.ndarray, np.ndarray]:
         start = np.array([x[0] for x in table])
         at = np.searchsorted(start, sizes, "right") - 1
-        grown = rise * np.log2(np.maximum(sizes, 1) / np.maximum(start[at], 1))
+        grown = np.where(at == len(start) - 1, rise * np.log2(np.maximum(sizes, 1) / max(start[-1], 1)), 0.0)
         return np.array([x[1] for x in table])[at], np.array([x[2] for x in table])[at] + grown
 
 
-#: Limits for running prose: longer texts repeat more of themselves, about a tenth of a ratio for each doubling.
-PROSE = Bands(whole=((0, 0.0, 99.0), (256, 1.05, 2.0), (512, 1.2, 2.1), (1024, 1.4, 2.2), (4096, 1.5, 2.4)), chunk=((0, 0.0, 99.0), (512, 1.1, 2.6), (2048, 1.3, 3.0)), rise=0.1)
+#: Limits for running prose.  The highest ratios are those of ``fit_ceilings`` on the good documents of sf0.1 whose crc32(doc_id) is even,
+#: to two places; beyond 8 KB, where these are few, the limit rises by a tenth for each doubling.  Other limits are set by hand, wide.
+PROSE = Bands(
+    whole=((0, 0.0, 99.0), (256, 1.05, 1.90), (512, 1.2, 2.08), (1024, 1.4, 2.20), (2048, 1.4, 2.32), (4096, 1.5, 2.46), (8192, 1.5, 2.52)),
+    chunk=((0, 0.0, 99.0), (512, 1.1, 2.6), (2048, 1.3, 3.0)),
+    rise=0.1,
+)
 
 
 def _per_text(mark: np.ndarray, offsets: np.ndarray) -> np.ndarray:
@@ -112,7 +117,7 @@ _COLUMNS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words
 
 
 def _judge(rules: Bands):
-    schema = pa.schema([("doc_id", pa.int64()), *((c, pa.int64()) for c in _COLUMNS), ("base_failed", pa.bool_()), ("kept", pa.bool_()), ("ratio", pa.float64()), ("bad_chunks", pa.float64())])
+    schema = pa.schema([("doc_id", pa.int64()), *((c, pa.int64()) for c in _COLUMNS), ("base_failed", pa.bool_()), ("kept", pa.bool_()), ("ratio", pa.float64()), ("bad_chunks", pa.float64()), ("n_bytes", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         squeeze = zstandard.ZstdCompressor(level=rules.level, write_content_size=False)
@@ -125,7 +130,7 @@ def _judge(rules: Bands):
                 seen = [ratios(raw[a:b], rules, squeeze) for a, b in zip(at[:-1], at[1:], strict=True)]
                 verdict = np.array([x[2] for x in seen], bool)
                 yield pa.record_batch(
-                    [batch.column(0).slice(chunk.lo, chunk.hi - chunk.lo), *(pa.array(counts[c], pa.int64()) for c in _COLUMNS), pa.array(failed), pa.array(~failed & verdict), pa.array([x[0] for x in seen]), pa.array([x[1] for x in seen])],
+                    [batch.column(0).slice(chunk.lo, chunk.hi - chunk.lo), *(pa.array(counts[c], pa.int64()) for c in _COLUMNS), pa.array(failed), pa.array(~failed & verdict), pa.array([x[0] for x in seen]), pa.array([x[1] for x in seen]), pa.array(np.diff(chunk.offsets), pa.int64())],
                     schema=schema,
                 )
 
@@ -133,7 +138,24 @@ def _judge(rules: Bands):
 
 
 def compression_bands(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", rules: Bands | None = None) -> DataFrame:
-    """Per document: doc_id, the base counts, base_failed, kept, ratio, bad_chunks."""
+    """Per document: doc_id, the base counts, base_failed, kept, ratio, bad_chunks, n_bytes."""
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    ddl = f"doc_id bigint, {', '.join(f'{c} bigint' for c in _COLUMNS)}, base_failed boolean, kept boolean, ratio double, bad_chunks double"
+    ddl = f"doc_id bigint, {', '.join(f'{c} bigint' for c in _COLUMNS)}, base_failed boolean, kept boolean, ratio double, bad_chunks double, n_bytes bigint"
     return texts.mapInArrow(_judge(rules or Bands()), ddl)
+
+
+def fit_ceilings(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", margin: float = 1.05, least: int = 20, shortest: int = 256) -> list[tuple[int, float]]:
+    """(from this many bytes on, highest ratio) by doublings, from documents that are known to be good.
+
+    A line's limit is the highest ratio of its documents and of shorter ones, times ``margin``.  Lines of fewer than ``least``
+    documents and texts under ``shortest`` bytes have none; without a document the list is empty.  All documents count; one row
+    a doubling reaches the driver.
+    """
+    seen = compression_bands(docs, id_col=id_col, text_col=text_col).where(F.col("n_bytes") >= shortest)
+    lines = seen.groupBy(F.floor(F.log2("n_bytes")).cast("int").alias("line")).agg(F.max("ratio").alias("high"), F.count("*").alias("held")).collect()  # 32 rows at most
+    out, high = [], 0.0
+    for r in sorted(lines, key=lambda r: r["line"]):
+        high = max(high, r["high"])
+        if r["held"] >= least:
+            out.append((1 << r["line"], high * margin))
+    return out

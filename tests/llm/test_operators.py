@@ -7,6 +7,7 @@ import re
 
 import numpy as np
 import pytest
+import zstandard
 from pyspark.sql import functions as F
 
 from boxcurve.llm import compression_bands as cb
@@ -159,11 +160,44 @@ def test_compression_bands(spark, docs, nothing):
     got = {r["doc_id"]: r for r in cb.compression_bands(more).collect()}
     assert [got[i]["kept"] for i in (1, 2, 3)] == [False, True, False] and got[4]["n_dup_lines"] == 3
     low, high = cb.PROSE.limits(cb.PROSE.whole, np.array([10, 300, 600, 4096, 16384]), cb.PROSE.rise)
-    assert list(low) == [0.0, 1.05, 1.2, 1.5, 1.5] and high[2] == pytest.approx(2.1 + 0.1 * math.log2(600 / 512)) and high[3:] == pytest.approx([2.4, 2.6])
+    assert list(low) == [0.0, 1.05, 1.2, 1.5, 1.5] and high[1:] == pytest.approx([1.9, 2.08, 2.46, 2.62])
     assert not cb.compression_bands(more, rules=cb.PROSE).where("doc_id = 3 and kept").count()
     assert not got[1]["base_failed"] and cb.compression_bands(nothing).count() == 0
 
 
+def test_compression_verdict_and_ceilings(spark, docs, nothing):
+    def judged(text, rules):
+        raw = text.encode()
+        size = lambda x: len(zstandard.ZstdCompressor(level=rules.level, write_content_size=False).compress(x))
+        within = lambda table, n, x, grow=0.0: next((lo <= x <= hi + (grow * math.log2(n / at) if at == table[-1][0] else 0)) for at, lo, hi in reversed(table) if n >= at)
+        parts = [raw[i : i + rules.chunk_bytes] for i in range(0, len(raw), rules.chunk_bytes)]
+        bad = sum(not within(rules.chunk, len(x), len(x) / size(x)) for x in parts)
+        w = WORD.findall(text)
+        grams = [tuple(w[j : j + 3]) for j in range(len(w) - 2)]
+        covered = {k for j, g in enumerate(grams) if grams.count(g) > 1 for k in (j, j + 1, j + 2)}
+        return len(w) >= 50 and 2 * len(covered) <= len(w) and within(rules.whole, len(raw), len(raw) / size(raw), rules.rise) and 2 * bad <= len(parts)
+
+    r = random.Random(7)
+    texts = [prose(i, n) for i, n in enumerate((20, 60, 90, 200, 400, 900, 3000))]
+    texts += [" ".join(r.choice(VOCABULARY[:k]) + str(r.randrange(9)) for _ in range(n)) for k in (2, 5, 20) for n in (60, 300, 2000)]
+    texts += [" ".join("".join(chr(r.randrange(33, 90)) for _ in range(7)) for _ in range(n)) for n in (60, 300, 2000)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    for rules in (cb.PROSE, cb.Bands()):
+        got = {x["doc_id"]: x["kept"] for x in cb.compression_bands(df, rules=rules).collect()}
+        want = {i: bool(judged(t, rules)) for i, t in enumerate(texts)}
+        assert got == want and len(set(want.values())) == 2
+
+    many = spark.createDataFrame([(i, prose(i, 60 + 3 * i)) for i in range(60)] + [(99, None)], "doc_id bigint, text string")
+    sized = [(x["n_bytes"], x["ratio"]) for x in cb.compression_bands(many).collect()]
+    want, high = [], 0.0
+    for line in range(8, 20):
+        mine = [x for n, x in sized if n >> line == 1]
+        high = max([high, *mine])
+        if len(mine) >= 5:
+            want.append((1 << line, pytest.approx(high * 1.05)))
+    assert want and cb.fit_ceilings(many, least=5) == want and cb.fit_ceilings(nothing) == []
+
+
 def test_warc_round_trip_and_salvage(spark):
     big = "<p>" + prose(1, 400) + "</p>"
     rows = [(1, "http://a/1", big, 0), (2, "http://a/2", big, 0), (3, None, "small", 0), (4, "http://a/4", "small", 0), (5, "x", None, 0), (6, "y", "é" * 600, 0), (None, "z", big, 0)]
