@@ -88,6 +88,7 @@ def answered(sent: DataFrame, answer: Callable[[np.ndarray, list[bytes]], np.nda
     """block, answers: what ``answer(hashes, extras)`` says (one uint8 for each hash), gathered by block."""
 
     def of_slice(key: tuple, table: pa.Table) -> pa.Table:
+        tk.release()
         names = table.column("block").to_pylist()
         parts = [np.frombuffer(x, np.uint64) for x in table.column("hashes").to_pylist()]
         said = answer(np.concatenate(parts), table.column("extras").to_pylist()).astype(np.uint8)

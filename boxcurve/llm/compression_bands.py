@@ -141,7 +141,7 @@ def compression_bands(docs: DataFrame, *, id_col: str = "doc_id", text_col: str
     """Per document: doc_id, the base counts, base_failed, kept, ratio, bad_chunks, n_bytes."""
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     ddl = f"doc_id bigint, {', '.join(f'{c} bigint' for c in _COLUMNS)}, base_failed boolean, kept boolean, ratio double, bad_chunks double, n_bytes bigint"
-    return texts.mapInArrow(_judge(rules or Bands()), ddl)
+    return texts.mapInArrow(tk.lean(_judge(rules or Bands())), ddl)
 
 
 def fit_ceilings(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", margin: float = 1.05, least: int = 20, shortest: int = 256) -> list[tuple[int, float]]:

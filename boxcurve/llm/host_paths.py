@@ -25,6 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import textkit as tk
 from .scratch import Scratch
 
 #: Fixed word lists.
@@ -187,7 +188,7 @@ def _voter(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def host_paths(pages: DataFrame, *, url_col: str = "url", html_col: str = "html") -> DataFrame:
     """host, path: the container path that wins each host's vote."""
-    votes = pages.select(F.col(url_col).cast("string"), F.col(html_col).cast("string")).mapInArrow(_voter, "host string, path string, votes bigint")
+    votes = pages.select(F.col(url_col).cast("string"), F.col(html_col).cast("string")).mapInArrow(tk.lean(_voter), "host string, path string, votes bigint")
     total = votes.groupBy("host", "path").agg(F.sum("votes").alias("votes"))
     # the best of each host as one aggregate, so that no host's paths meet in one sorted group
     rank = F.struct(F.col("votes"), F.size(F.split("path", "/")).alias("depth"))
@@ -228,4 +229,4 @@ def extract_main_text(pages: DataFrame, *, id_col: str = "page_id", url_col: str
     else:
         salted = hosted.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(salts)).cast("int"))
         named = salted.join(winners.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))), ["host", "salt"], "left")
-    return named.select("page_id", "url", "html", "path").mapInArrow(_extractor, "page_id bigint, url string, text string, n_chars bigint, path string")
+    return named.select("page_id", "url", "html", "path").mapInArrow(tk.lean(_extractor), "page_id bigint, url string, text string, n_chars bigint, path string")

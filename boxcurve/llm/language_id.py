@@ -212,7 +212,7 @@ def fit(train: DataFrame, *, text_col: str = "text", label_col: str = "lang", or
                 x = profiles(chunk)
                 yield pa.record_batch([batch.column(0).slice(chunk.lo, chunk.hi - chunk.lo), batch.column(2).slice(chunk.lo, chunk.hi - chunk.lo), pa.array([r.tobytes() for r in x], pa.binary())], names=["label", "at", "x"])
 
-    got = sorted(texts.mapInArrow(profile, "label string, at string, x binary").collect(), key=lambda r: (r["label"], r["at"] or "", r["x"]))
+    got = sorted(texts.mapInArrow(tk.lean(profile), "label string, at string, x binary").collect(), key=lambda r: (r["label"], r["at"] or "", r["x"]))
     rows = [np.frombuffer(r["x"], np.float32) for r in got]
     labels = [r["label"] for r, x in zip(got, rows, strict=True) if x.any()]
     x = np.zeros((len(labels), DIMS), np.float32)
@@ -250,7 +250,7 @@ def predict(docs: DataFrame, model: Model, *, id_col: str = "doc_id", text_col:
     others = [c for c in carry if c != "text"]
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.expr(held_out).alias("held_out"), *others)
     kinds = "".join(f", `{c}` {texts.schema[c].dataType.simpleString()}" for c in carry)
-    return texts.mapInArrow(_predictor(model, carry), f"doc_id bigint, held_out boolean, lang_pred string, score double{kinds}")
+    return texts.mapInArrow(tk.lean(_predictor(model, carry)), f"doc_id bigint, held_out boolean, lang_pred string, score double{kinds}")
 
 
 def identify(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", sample: int = 400, carry: tuple[str, ...] = ()) -> DataFrame:

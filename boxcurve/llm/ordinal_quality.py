@@ -148,7 +148,7 @@ def fit(docs: DataFrame, graded: DataFrame, *, id_col: str = "doc_id", text_col:
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("text is not null")
     # documents that share an id count once, so what the driver gathers stays within the sample
     one = texts.join(F.broadcast(few), "doc_id").groupBy("doc_id", "grade").agg(F.min("text").alias("text"))
-    rows = one.select("doc_id", "text", "grade").mapInArrow(_featured, "doc_id bigint, grade int, features binary, values binary").collect()
+    rows = one.select("doc_id", "text", "grade").mapInArrow(tk.lean(_featured), "doc_id bigint, grade int, features binary, values binary").collect()
     rows.sort(key=lambda r: (r["doc_id"], len(r["features"])))
     if not rows:
         return None
@@ -182,7 +182,7 @@ def score(docs: DataFrame, model: Model | None, *, id_col: str = "doc_id", text_
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     if model is None:
         return texts.select("doc_id", F.lit(None).cast("double").alias("expected_grade"), F.lit(None).cast("double").alias("tail_probability"), F.lit(True).alias("kept"))
-    return texts.mapInArrow(_scorer(model, cut), "doc_id bigint, expected_grade double, tail_probability double").withColumn("kept", F.col("tail_probability") >= least)
+    return texts.mapInArrow(tk.lean(_scorer(model, cut)), "doc_id bigint, expected_grade double, tail_probability double").withColumn("kept", F.col("tail_probability") >= least)
 
 
 def grades_of(labels: DataFrame) -> DataFrame:

@@ -276,8 +276,8 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     scratch = scratch or Scratch(spark, "parity")
     before = scratch.count
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    blocks, blocks_path = scratch.write(texts.mapInArrow(bl.pack, bl.BLOCK_DDL), "blocks")
-    named = scratch.keep(blocks.select("block", "ids", "sizes", "body").mapInArrow(_names(n), "doc_id bigint, n_shingles bigint, node bigint, block bigint, place int"), "names")
+    blocks, blocks_path = scratch.write(texts.mapInArrow(tk.lean(bl.pack), bl.BLOCK_DDL), "blocks")
+    named = scratch.keep(blocks.select("block", "ids", "sizes", "body").mapInArrow(tk.lean(_names(n)), "doc_id bigint, n_shingles bigint, node bigint, block bigint, place int"), "names")
     rows = named.select("doc_id", "n_shingles", "node")
     total = named.agg(F.sum("n_shingles")).first()[0] or 0
     slices = int(max(1, total * 9 // 2 // bl.SLICE_BYTES))
@@ -287,8 +287,8 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     places = stands.groupBy("block").agg(F.collect_list("place").alias("places"))
     chosen, chosen_path = scratch.write(blocks.join(places, "block").select("block", "sizes", "body", "places"), "chosen")
     scratch.drop(blocks_path)
-    holders = bl.answered(chosen.mapInArrow(_sender(n, t, slices), bl.ENTRY_DDL), _holders)
-    keys = chosen.join(holders, "block", "left").select("sizes", "body", "places", "answers").mapInArrow(_chooser(n, t, slices), "key bigint, node bigint")
+    holders = bl.answered(chosen.mapInArrow(tk.lean(_sender(n, t, slices)), bl.ENTRY_DDL), _holders)
+    keys = chosen.join(holders, "block", "left").select("sizes", "body", "places", "answers").mapInArrow(tk.lean(_chooser(n, t, slices)), "key bigint, node bigint")
     keys = scratch.keep(keys, "keys")
 
     ends = keys.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
@@ -296,7 +296,7 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     stars = scratch.keep(_pairs(buckets, "low", "high"), "stars")
 
     wanted = stands.join(buckets.select("node").distinct(), "node").groupBy("block").agg(F.collect_list("place").alias("places"))
-    sets = chosen.drop("places").join(wanted, "block").select("sizes", "body", "places").mapInArrow(_setter(n), "node bigint, sketch array<bigint>, tokens array<bigint>")
+    sets = chosen.drop("places").join(wanted, "block").select("sizes", "body", "places").mapInArrow(tk.lean(_setter(n)), "node bigint, sketch array<bigint>, tokens array<bigint>")
     sets = scratch.keep(sets, "sets")
     scratch.drop(chosen_path)
 

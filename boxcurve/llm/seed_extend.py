@@ -177,16 +177,16 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark, "repeats")
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    blocks, blocks_path = scratch.write(texts.mapInArrow(bl.pack, bl.BLOCK_DDL), "blocks")
+    blocks, blocks_path = scratch.write(texts.mapInArrow(tk.lean(bl.pack), bl.BLOCK_DDL), "blocks")
     n_words = blocks.agg(F.sum("n_words")).first()[0] or 0
     seed_slices = int(max(1, n_words * 8 // 4 // bl.SLICE_BYTES))
     slices = int(max(1, n_words * 24 // 2 // bl.SLICE_BYTES))
     bare = blocks.select("block", "ids", "sizes", "body")
-    sent = bare.mapInArrow(_seeder(length, seed_slices), bl.ENTRY_DDL)
+    sent = bare.mapInArrow(tk.lean(_seeder(length, seed_slices)), bl.ENTRY_DDL)
     seeds, seeds_path = scratch.write(bl.answered(sent, _in_other_blocks).withColumnRenamed("answers", "seeds"), "seeds")
     seeded = scratch.keep(bare.join(seeds, "block", "left").select(*_JOINED), "seeded")
     scratch.drop(blocks_path)
     scratch.drop(seeds_path)
-    sent = seeded.mapInArrow(_extender(length, seed_slices, slices), bl.ENTRY_DDL)
+    sent = seeded.mapInArrow(tk.lean(_extender(length, seed_slices, slices)), bl.ENTRY_DDL)
     smaller = scratch.keep(bl.answered(sent, _in_smaller_document).withColumnRenamed("answers", "smaller"), "smaller")
-    return seeded.join(smaller, "block", "left").select(*_JOINED, "smaller").mapInArrow(_remover(length, seed_slices, slices, with_text), _RESULT_DDL)
+    return seeded.join(smaller, "block", "left").select(*_JOINED, "smaller").mapInArrow(tk.lean(_remover(length, seed_slices, slices, with_text)), _RESULT_DDL)

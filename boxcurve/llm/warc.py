@@ -35,6 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import textkit as tk
 from .scratch import Scratch
 
 VERSION = b"WARC/1.1"
@@ -116,7 +117,7 @@ def _archiver(level: int, size: int):
 def archives(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", least_bytes: int = 1000, level: int = 1, archive_bytes: int = 4_000_000) -> DataFrame:
     """Rows (archive, content); no archive is longer than ``archive_bytes`` and one record."""
     rows = with_revisits(pages, id_col=id_col, url_col=url_col, html_col=html_col, least_bytes=least_bytes)
-    return rows.mapInArrow(_archiver(level, archive_bytes), "archive string, content binary")
+    return rows.mapInArrow(tk.lean(_archiver(level, archive_bytes)), "archive string, content binary")
 
 
 class _Bad(Exception):
@@ -310,7 +311,7 @@ def _reader(with_payload: bool):
 def read_archives(files: DataFrame, *, with_payload: bool = True) -> DataFrame:
     """Records and quarantined gaps of rows (archive or path, content)."""
     name = "archive" if "archive" in files.columns else "path"
-    return files.select(F.col(name).alias("archive"), "content").mapInArrow(_reader(with_payload), _DDL)
+    return files.select(F.col(name).alias("archive"), "content").mapInArrow(tk.lean(_reader(with_payload)), _DDL)
 
 
 def round_trip(pages: DataFrame, *, scratch: Scratch | None = None, with_payload: bool = False, **named) -> DataFrame:
