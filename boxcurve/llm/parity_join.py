@@ -143,14 +143,14 @@ class Pieces:
         self.list = np.concatenate([one[1], two[1] + len(size)])
         self.needed, self.set = np.concatenate([needed, needed_below]), np.concatenate([some, some[lower]])
 
-    def join_keys(self, held: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Keys and their sets; ``held`` says how many nodes hold each piece (0: this one alone)."""
+    def join_keys(self, held: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Keys, their sets and ``held``, which says how many nodes hold each piece (0: this one alone)."""
         order = np.lexsort((self.key, held, self.empty, self.list))
         lists = self.list[order]
         first = np.searchsorted(lists, np.arange(len(self.needed)))
         rank = np.arange(len(order)) - first[lists]
         take = order[(rank < self.needed[lists]) & (held[order] > 0)]
-        return self.key[take], self.set[self.list[take]]
+        return self.key[take], self.set[self.list[take]], held[take]
 
 
 def _names(k: int):
@@ -200,8 +200,10 @@ def _chooser(k: int, t: Fraction, slices: int):
             grams, counts = _chosen(sizes, body, places, k)
             found = Pieces(grams, counts, t)
             values, place = np.unique(found.key, return_inverse=True)
-            key, mine = found.join_keys(bl.answers_to(values, answers, slices)[place])
-            yield pa.record_batch([pa.array(tk.signed(key)), pa.array(tk.signed(node_ids(grams, counts)[mine]))], names=["key", "node"])
+            key, mine, held = found.join_keys(bl.answers_to(values, answers, slices)[place])
+            # 1 + log2 of the holders: as many parts as hold about SIDE of them each
+            parts = np.left_shift(1, np.maximum(held.astype(np.int64) - int(np.log2(SIDE)) - 1, 0))
+            yield pa.record_batch([pa.array(tk.signed(key)), pa.array(tk.signed(node_ids(grams, counts)[mine])), pa.array(parts, pa.int64())], names=["key", "node", "parts"])
 
     return run
 
@@ -244,11 +246,18 @@ def _verified(pairs: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
     return both.where(F.when(passes, common * (n + d) >= (size_a + size_b) * n).otherwise(False)).select("a", "b")
 
 
+def _dealt(rows: DataFrame, one: DataFrame) -> DataFrame:
+    """Rows (key, node, parts, ...) with the one row of their key in ``one`` (key, parts, ...); a frequent key is dealt out to its parts."""
+    salted = rows.withColumn("salt", F.pmod(F.xxhash64("node"), F.col("parts")))
+    copies = one.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("parts") - 1))).drop("parts")
+    return salted.join(copies, ["key", "salt"]).drop("salt")
+
+
 def _labelled(buckets: DataFrame, near: DataFrame) -> DataFrame:
-    """Rows (key, node, c, held) of the buckets that hold several components."""
-    named = buckets.select("key", "node").join(near.withColumnRenamed("component", "c"), "node", "left").select("key", "node", F.coalesce("c", "node").alias("c"))
-    split = named.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1"), F.count("*").alias("held")).where("c0 < c1 and held > 2")
-    return named.join(split.select("key", "held"), "key")
+    """Rows (key, node, parts, c, held) of the buckets that hold several components."""
+    named = buckets.select("key", "node", "parts").join(near.withColumnRenamed("component", "c"), "node", "left").select("key", "node", "parts", F.coalesce("c", "node").alias("c"))
+    split = named.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1"), F.count("*").alias("held"), F.max("parts").alias("parts")).where("c0 < c1 and held > 2")
+    return _dealt(named, split.select("key", "held", "parts"))
 
 
 def _across(open_: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
@@ -288,11 +297,11 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
     chosen, chosen_path = scratch.write(blocks.join(places, "block").select("block", "sizes", "body", "places"), "chosen")
     scratch.drop(blocks_path)
     holders = bl.answered(chosen.mapInArrow(tk.lean(_sender(n, t, slices)), bl.ENTRY_DDL), _holders)
-    keys = chosen.join(holders, "block", "left").select("sizes", "body", "places", "answers").mapInArrow(tk.lean(_chooser(n, t, slices)), "key bigint, node bigint")
+    keys = chosen.join(holders, "block", "left").select("sizes", "body", "places", "answers").mapInArrow(tk.lean(_chooser(n, t, slices)), "key bigint, node bigint, parts bigint")
     keys = scratch.keep(keys, "keys")
 
-    ends = keys.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
-    buckets = scratch.keep(keys.join(ends, "key").distinct(), "buckets")
+    ends = keys.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high"), F.max("parts").alias("parts")).where("low < high")
+    buckets = scratch.keep(_dealt(keys, ends).distinct(), "buckets")
     stars = scratch.keep(_pairs(buckets, "low", "high"), "stars")
 
     wanted = stands.join(buckets.select("node").distinct(), "node").groupBy("block").agg(F.collect_list("place").alias("places"))
@@ -309,8 +318,8 @@ def ngram_jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_co
             break
         if turn < PIVOT_ROUNDS:  # one other pivot for each bucket, drawn by hash, so that the buckets of a group have many
             drawn = F.struct(F.xxhash64("node", "key", F.lit(turn)).alias("h"), "node", "c")
-            pivots = open_.groupBy("key").agg(F.min(drawn).alias("p")).select("key", F.col("p.node").alias("pivot"), F.col("p.c").alias("pc"))
-            pairs = _pairs(open_.join(pivots, "key").where("c <> pc"), "pivot")
+            pivots = open_.groupBy("key").agg(F.min(drawn).alias("p"), F.max("parts").alias("parts")).select("key", F.col("p.node").alias("pivot"), F.col("p.c").alias("pc"), "parts")
+            pairs = _pairs(_dealt(open_, pivots).where("c <> pc"), "pivot")
         else:
             pairs = _across(open_, sets, t)
         fresh = scratch.keep(pairs.join(stars, ["a", "b"], "left_anti"), "pairs")

@@ -101,7 +101,7 @@ def test_no_pair_is_missed_at_the_edge():
             counts = np.array([len(a), len(b)])
             found = pj.Pieces(np.concatenate([a, b]), counts, t)
             _, where, held = np.unique(found.key, return_inverse=True, return_counts=True)
-            key, mine = found.join_keys(np.where(held[where] > 1, 1, 0))
+            key, mine, _ = found.join_keys(np.where(held[where] > 1, 1, 0))
             assert set(key[mine == 0].tolist()) & set(key[mine == 1].tolist())
 
 
@@ -141,6 +141,14 @@ def test_substring_dedup(docs, nothing):
     assert se.remove_repeats(nothing).count() == 0
 
 
+def test_frequent_keys_are_dealt_out(spark):
+    parts = {1: 1, 2: 4, 3: 8}
+    rows = spark.createDataFrame([(k, n, parts[k]) for k in parts for n in range(50 * k)], "key bigint, node bigint, parts bigint")
+    one = spark.createDataFrame([(k, 10 * k, p) for k, p in parts.items() if k != 1], "key bigint, held bigint, parts bigint")
+    got = sorted(map(tuple, pj._dealt(rows, one).select("key", "node", "parts", "held").collect()))
+    assert got == [(k, n, parts[k], 10 * k) for k in (2, 3) for n in range(50 * k)]
+
+
 def test_compression_bands(spark, docs, nothing):
     rows = {r["doc_id"]: r for r in cb.compression_bands(docs).where("doc_id is not null").collect()}
     for i, t, *_ in corpus():
