@@ -145,6 +145,36 @@ def test_overlapping_pairs(micro):
     assert got == {(m[0], n[0]) for m in MICRO for n in MICRO if m[0] < n[0] and meets(m, n)}
 
 
+@pytest.mark.parametrize("part", [1, 7, 2048])
+def test_overlapping_pairs_of_odd_boxes(spark, part):
+    """Shared ids, null and inverted boxes, negative cells, crowded cells dealt out to parts: each pair as often as it occurs."""
+    import random
+    from collections import Counter
+
+    r = random.Random(part)
+    rows = [(None, 0, 0, 5, 5), (900, None, 0, 5, 5), (901, 0, 0, None, 3)]
+    for i in range(120):
+        x, y = r.randint(-9, 12), r.randint(-9, 12)
+        rows.append((r.choice([i, i, i, 7]), x, y, x + r.randint(-4, 12), y + r.randint(-4, 12)))
+    whole = [m for m in rows if None not in m]
+    want = Counter((m[0], n[0]) for m in whole for n in whole if m[0] < n[0] and m[1] <= n[3] and n[1] <= m[3] and m[2] <= n[4] and n[2] <= m[4])
+    df = spark.createDataFrame(rows, "id bigint, xmin bigint, ymin bigint, xmax bigint, ymax bigint")
+    assert Counter(tuple(p) for p in windowq.overlapping_pairs(df, 4, 5, part).collect()) == want
+
+
+def test_pairs_of_one_cell_are_many_tasks(spark):
+    """All boxes meet in one cell: no task makes half of the pairs, where tables are too large to broadcast."""
+    n = 5000
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    df = spark.range(n).select("id", *(F.lit(v).cast("bigint").alias(c) for c, v in zip(BOX, (0, 1, 7, 1500), strict=True)))
+    try:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+        made = [r["count"] for r in windowq.overlapping_pairs(df, 4, 400).groupBy(F.spark_partition_id()).count().collect()]
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert sum(made) == n * (n - 1) // 2 and max(made) < sum(made) / 2
+
+
 def test_ladder_of_sizes(spark, sf):
     from boxcurve import workloads as wl
     from boxcurve.sources import boxes as bx
